@@ -5,6 +5,8 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 
 from bitnear.llm.common import table
+from bitnear.llm.near_dedup import near_duplicates
+from bitnear.llm.packing import pack_documents, packing_digest
 from bitnear.llm.token_store import stored_documents
 
 
@@ -12,5 +14,13 @@ def op10_token_store(spark: SparkSession, sf_dir: str) -> DataFrame:
     return stored_documents(table(spark, sf_dir, "documents"))
 
 
-QUERIES = {"op10_token_store": op10_token_store}
+def op5_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return packing_digest(pack_documents(table(spark, sf_dir, "documents")))
+
+
+def op6_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return near_duplicates(table(spark, sf_dir, "documents"))
+
+
+QUERIES = {"op5_packing": op5_packing, "op6_near_dedup": op6_near_dedup, "op10_token_store": op10_token_store}
 ORACLES: dict[str, str] = {}
