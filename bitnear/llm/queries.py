@@ -4,7 +4,10 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
+from bitnear.llm import line_dedup
 from bitnear.llm.common import table
+from bitnear.llm.langid import language_digest
+from bitnear.llm.lm_scoring import score_digest
 from bitnear.llm.near_dedup import near_duplicates
 from bitnear.llm.packing import pack_documents, packing_digest
 from bitnear.llm.token_store import stored_documents
@@ -22,5 +25,18 @@ def op6_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return near_duplicates(table(spark, sf_dir, "documents"))
 
 
-QUERIES = {"op5_packing": op5_packing, "op6_near_dedup": op6_near_dedup, "op10_token_store": op10_token_store}
-ORACLES: dict[str, str] = {}
+def op3_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return line_dedup.line_digest(table(spark, sf_dir, "documents"))
+
+
+def op8_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return language_digest(table(spark, sf_dir, "documents"))
+
+
+def op9_lm_scoring(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return score_digest(table(spark, sf_dir, "documents"))
+
+
+_ALL = [op3_line_dedup, op5_packing, op6_near_dedup, op8_language_id, op9_lm_scoring, op10_token_store]
+QUERIES = {query.__name__: query for query in _ALL}
+ORACLES: dict[str, str] = {"op3_line_dedup": line_dedup.ORACLE}
