@@ -4,12 +4,14 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
-from bitnear.llm import line_dedup
+from bitnear.llm import line_dedup, mixing, topk
+from bitnear.llm.ann import twenty_nearest
 from bitnear.llm.common import table
 from bitnear.llm.langid import language_digest
 from bitnear.llm.lm_scoring import score_digest
 from bitnear.llm.near_dedup import near_duplicates
 from bitnear.llm.packing import pack_documents, packing_digest
+from bitnear.llm.token_counts import count_tokens
 from bitnear.llm.token_store import stored_documents
 
 
@@ -17,6 +19,10 @@ def op10_token_store(spark: SparkSession, sf_dir: str) -> DataFrame:
     return stored_documents(table(spark, sf_dir, "documents"))
 
 
+def op4_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return mixing.mixture(table(spark, sf_dir, "documents"))
+
+
 def op5_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing_digest(pack_documents(table(spark, sf_dir, "documents")))
 
@@ -25,10 +31,22 @@ def op6_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return near_duplicates(table(spark, sf_dir, "documents"))
 
 
+def op1_exact_top_k(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return topk.top_five(table(spark, sf_dir, "embeddings"))
+
+
+def op2_nearest_neighbours(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return twenty_nearest(table(spark, sf_dir, "embeddings"))
+
+
 def op3_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return line_dedup.line_digest(table(spark, sf_dir, "documents"))
 
 
+def op7_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return count_tokens(table(spark, sf_dir, "documents"))
+
+
 def op8_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
     return language_digest(table(spark, sf_dir, "documents"))
 
@@ -37,6 +55,17 @@ def op9_lm_scoring(spark: SparkSession, sf_dir: str) -> DataFrame:
     return score_digest(table(spark, sf_dir, "documents"))
 
 
-_ALL = [op3_line_dedup, op5_packing, op6_near_dedup, op8_language_id, op9_lm_scoring, op10_token_store]
+_ALL = [
+    op1_exact_top_k,
+    op2_nearest_neighbours,
+    op3_line_dedup,
+    op4_mixing,
+    op5_packing,
+    op6_near_dedup,
+    op7_token_counts,
+    op8_language_id,
+    op9_lm_scoring,
+    op10_token_store,
+]
 QUERIES = {query.__name__: query for query in _ALL}
-ORACLES: dict[str, str] = {"op3_line_dedup": line_dedup.ORACLE}
+ORACLES: dict[str, str] = {"op1_exact_top_k": topk.ORACLE, "op3_line_dedup": line_dedup.ORACLE, "op4_mixing": mixing.ORACLE}
