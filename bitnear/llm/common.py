@@ -4,7 +4,9 @@ from __future__ import annotations
 
 import tempfile
 import uuid
+from collections.abc import Iterator
 
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -52,3 +54,10 @@ def ascii_lower(text: Column) -> Column:
 def rows_per_part(n_rows: int, per_part: int) -> int:
     """How many parts hold about ``per_part`` rows each; one at least."""
     return max(1, -(-n_rows // per_part))
+
+
+def slices(batches: Iterator[pa.RecordBatch], rows: int) -> Iterator[pa.RecordBatch]:
+    """The batches in pieces of at most ``rows`` rows: bounds what Python objects are alive at once."""
+    for batch in batches:
+        for lo in range(0, batch.num_rows, rows):
+            yield batch.slice(lo, rows)

@@ -26,7 +26,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from bitnear.llm.common import rows_per_part
+from bitnear.llm.common import rows_per_part, slices
 from bitnear.llm.tokens import codec
 
 PER_SHARD = 1024
@@ -105,20 +105,18 @@ def _cut_full(tokenizer: str | None, end_id: int, shards: int, limits: Limits):
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         enc = codec(tokenizer)
-        for batch in batches:
-            for lo in range(0, batch.num_rows, 256):
-                part = batch.slice(lo, 256)
-                rows: list[tuple] = []
-                for doc_id, ids in zip(part.column(0).to_pylist(), enc.encode(part.column(1).to_pylist()), strict=True):
-                    ids += tail
-                    n = len(ids) // 4
-                    for a in range(0, n, whole):
-                        b = min(n, a + whole)
-                        shard = zlib.crc32(f"{doc_id}:{a}".encode()) % shards
-                        rows.append((shard, b - a == whole, doc_id, a, n, ids[4 * a : 4 * b]))
-                kinds = [pa.int32(), pa.bool_(), pa.int64(), pa.int64(), pa.int64(), pa.binary()]
-                names = ["shard", "is_full", "doc_id", "start", "doc_tokens", "ids"]
-                yield pa.RecordBatch.from_arrays([pa.array(list(c), t) for c, t in zip(zip(*rows, strict=True), kinds, strict=True)], names)
+        for batch in slices(batches, 256):
+            rows: list[tuple] = []
+            for doc_id, ids in zip(batch.column(0).to_pylist(), enc.encode(batch.column(1).to_pylist()), strict=True):
+                ids += tail
+                n = len(ids) // 4
+                for a in range(0, n, whole):
+                    b = min(n, a + whole)
+                    shard = zlib.crc32(f"{doc_id}:{a}".encode()) % shards
+                    rows.append((shard, b - a == whole, doc_id, a, n, ids[4 * a : 4 * b]))
+            kinds = [pa.int32(), pa.bool_(), pa.int64(), pa.int64(), pa.int64(), pa.binary()]
+            names = ["shard", "is_full", "doc_id", "start", "doc_tokens", "ids"]
+            yield pa.RecordBatch.from_arrays([pa.array(list(c), t) for c, t in zip(zip(*rows, strict=True), kinds, strict=True)], names)
 
     return run
 
@@ -145,7 +143,7 @@ def _packed(limits: Limits, cut: bool):
         def batch_of(rows: list[tuple]) -> pa.RecordBatch:
             return pa.RecordBatch.from_arrays([pa.array(list(c), t) for c, t in zip(zip(*rows, strict=True), kinds, strict=True)], names)
 
-        for batch in batches:
+        for batch in slices(batches, 512):
             rows: list[tuple] = []
             for r in batch.to_pylist():
                 if r["shard"] != shard:

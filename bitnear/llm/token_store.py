@@ -4,7 +4,7 @@ Format.  A store is a folder of Parquet files in two partitions:
 
 * ``kind=record``: one row per document, ascending by document id across parts: ``part, seq`` (place), ``doc_id``,
   ``n_tokens``, ``start_in_part``, ``recipe`` (16-byte digests of the document's chunks in order), ``lengths`` (ids
-  per chunk, unsigned 32-bit), ``held`` (digests whose bytes this record brings), ``payload`` (those chunks' ids),
+  per chunk, unsigned 32-bit), ``width`` (bytes per id), ``held`` (digests whose bytes this record brings), ``payload`` (those chunks' ids),
   ``shared`` (those of ``held`` that other documents refer to).
 * ``kind=manifest``: one row per part: ``n_tokens``, ``n_docs`` and the Merkle root over the part's record leaves.
 
@@ -31,16 +31,16 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from bitnear.llm.common import discard, shared_dir, stage
+from bitnear.llm.common import discard, shared_dir, slices, stage
 from bitnear.llm.tokens import codec
 
 WINDOW = 8
-SHORTEST, LONGEST, MEAN = 32, 1024, 128
+SHORTEST, LONGEST, MEAN = 64, 2048, 256
 DIGEST = 16
 END_ID = 1
 RECORD = (
     "kind string, part int, seq long, doc_id long, n_tokens long, start_in_part long, recipe binary, lengths binary, "
-    "held binary, payload binary, shared binary, n_docs long, root binary"
+    "held binary, payload binary, shared binary, width int, n_docs long, root binary"
 )
 
 
@@ -77,34 +77,39 @@ def chunk_ends(ids: np.ndarray, offsets: np.ndarray) -> list[list[int]]:
     return out
 
 
-def _encoded(tokenizer: str | None, end_id: int | None):
+def _encoded(tokenizer: str | None, end_id: int | None, width: int):
     tail = b"" if end_id is None else np.array([end_id], "<u4").tobytes()
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         enc = codec(tokenizer)
-        for batch in batches:
-            for lo in range(0, batch.num_rows, 256):
-                part = batch.slice(lo, 256)
-                ids = [b + tail for b in enc.encode(part.column(1).to_pylist())]
-                flat = np.frombuffer(b"".join(ids), "<u4")
-                offsets = np.concatenate([[0], np.cumsum([len(b) // 4 for b in ids])]).astype(np.int64)
-                digests, lengths = [], []
-                for b, ends in zip(ids, chunk_ends(flat, offsets), strict=True):
-                    bounds = [0, *ends]
-                    digests.append([digest(b[4 * x : 4 * y]) for x, y in zip(bounds, bounds[1:], strict=False)])
-                    lengths.append(np.diff(bounds).astype("<u4").tobytes())
-                yield pa.RecordBatch.from_arrays(
-                    [part.column(0), pa.array(ids, pa.binary()), pa.array(digests, pa.list_(pa.binary())), pa.array(lengths, pa.binary())],
-                    ["doc_id", "ids", "digests", "lengths"],
-                )
+        for batch in slices(batches, 256):
+            ids = [b + tail for b in enc.encode(batch.column(1).to_pylist())]
+            flat = np.frombuffer(b"".join(ids), "<u4")
+            offsets = np.concatenate([[0], np.cumsum([len(b) // 4 for b in ids])]).astype(np.int64)
+            packed = flat.astype(f"<u{width}").tobytes()
+            ids = [packed[width * x : width * y] for x, y in zip(offsets[:-1].tolist(), offsets[1:].tolist(), strict=True)]
+            digests, lengths = [], []
+            for b, ends in zip(ids, chunk_ends(flat, offsets), strict=True):
+                bounds = [0, *ends]
+                digests.append([digest(b[width * x : width * y]) for x, y in zip(bounds, bounds[1:], strict=False)])
+                lengths.append(np.diff(bounds).astype("<u4").tobytes())
+            yield pa.RecordBatch.from_arrays(
+                [batch.column(0), pa.array(ids, pa.binary()), pa.array(digests, pa.list_(pa.binary())), pa.array(lengths, pa.binary())],
+                ["doc_id", "ids", "digests", "lengths"],
+            )
 
     return run
 
 
+def id_width(tokenizer: str | None, end_id: int | None = END_ID) -> int:
+    """Bytes of an id in the store: two where all of the vocabulary and the end id fit, else four."""
+    return 2 if max(codec(tokenizer).tokenizer.get_vocab_size() - 1, end_id or 0) < 1 << 16 else 4
+
+
 def encode_documents(docs: DataFrame, tokenizer: str | None = None, end_id: int | None = END_ID) -> DataFrame:
-    """``doc_id, ids`` (little-endian unsigned 32-bit), ``digests``, ``lengths`` of every whole text."""
+    """``doc_id, ids`` (little-endian, ``id_width`` bytes each), ``digests``, ``lengths`` of every whole text."""
     picked = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
-    return picked.mapInArrow(_encoded(tokenizer, end_id), "doc_id long, ids binary, digests array<binary>, lengths binary")
+    return picked.mapInArrow(_encoded(tokenizer, end_id, id_width(tokenizer, end_id)), "doc_id long, ids binary, digests array<binary>, lengths binary")
 
 
 def _leaf(doc_id: int | None, n_tokens: int, recipe: bytes) -> bytes:
@@ -128,12 +133,12 @@ def _records(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     schema = pa.schema(
         [("kind", pa.string()), ("part", pa.int32()), ("seq", pa.int64()), ("doc_id", pa.int64()), ("n_tokens", pa.int64()), ("start_in_part", pa.int64())]
         + [(c, pa.binary()) for c in ("recipe", "lengths", "held", "payload", "shared")]
-        + [("n_docs", pa.int64()), ("root", pa.binary())]
+        + [("width", pa.int32()), ("n_docs", pa.int64()), ("root", pa.binary())]
     )
     seq = start = 0
     leaves: list[bytes] = []
     note: tuple[int | None, set[bytes], set[bytes]] = (None, set(), set())
-    for batch in batches:
+    for batch in slices(batches, 256):
         rows = []
         for row in batch.to_pylist():
             if row["is_doc"] == 0:
@@ -141,22 +146,24 @@ def _records(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
                 continue
             away, wanted = (note[1], note[2]) if note[0] == row["uid"] else (set(), set())
             ids, at, held, payload, shared = row["ids"], 0, [], [], []
-            for d, n in zip(row["digests"], np.frombuffer(row["lengths"], "<u4").tolist(), strict=True):
+            lengths = np.frombuffer(row["lengths"], "<u4")
+            width = len(ids) // max(1, int(lengths.sum()))
+            for d, n in zip(row["digests"], lengths.tolist(), strict=True):
                 if d not in away:
                     if d in wanted:
                         shared.append(d)
                     away.add(d)  # a second time in this document refers to the first
                     held.append(d)
-                    payload.append(ids[4 * at : 4 * (at + n)])
+                    payload.append(ids[width * at : width * (at + n)])
                 at += n
             recipe = b"".join(row["digests"])
             leaves.append(_leaf(row["doc_id"], at, recipe))
-            rows.append(("record", part, seq, row["doc_id"], at, start, recipe, row["lengths"], b"".join(held), b"".join(payload), b"".join(shared), None, None))
+            rows.append(("record", part, seq, row["doc_id"], at, start, recipe, row["lengths"], b"".join(held), b"".join(payload), b"".join(shared), width, None, None))
             seq, start = seq + 1, start + at
         if rows:
             yield pa.RecordBatch.from_arrays([pa.array(c, f.type) for c, f in zip(zip(*rows, strict=True), schema, strict=True)], schema=schema)
     if leaves:
-        row = ("manifest", part, -1, None, start, None, None, None, None, None, None, len(leaves), merkle_root(leaves))
+        row = ("manifest", part, -1, None, start, None, None, None, None, None, None, None, len(leaves), merkle_root(leaves))
         yield pa.RecordBatch.from_arrays([pa.array([v], f.type) for v, f in zip(row, schema, strict=True)], schema=schema)
 
 
@@ -192,16 +199,16 @@ def _held_chunks(row: dict) -> dict[bytes, bytes]:
     out, at = {}, 0
     sizes = dict(zip(_split(row["recipe"]), np.frombuffer(row["lengths"], "<u4").tolist(), strict=True))
     for d in _split(row["held"]):
-        chunk = row["payload"][at : at + 4 * sizes[d]]
+        chunk = row["payload"][at : at + row["width"] * sizes[d]]
         if digest(chunk) != d:
             raise ValueError(f"chunk {d.hex()} of document {row['doc_id']} is damaged")
         out[d] = chunk
-        at += 4 * sizes[d]
+        at += row["width"] * sizes[d]
     return out
 
 
 def _shared_chunks(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    for batch in batches:
+    for batch in slices(batches, 256):
         found = []
         for row in batch.to_pylist():
             chunks = _held_chunks(row)
@@ -210,7 +217,7 @@ def _shared_chunks(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch
 
 
 def _missing_refs(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    for batch in batches:
+    for batch in slices(batches, 256):
         part, seq, want = [], [], []
         for row in batch.to_pylist():
             gone = set(_split(row["recipe"])) - set(_split(row["held"]))
@@ -221,7 +228,7 @@ def _missing_refs(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]
 
 
 def _restored(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    for batch in batches:
+    for batch in slices(batches, 256):
         cols: dict[str, list] = {c: [] for c in ("part", "seq", "doc_id", "n_tokens", "start_in_part", "ids", "leaf")}
         for row in batch.to_pylist():
             chunks = _held_chunks(row)
@@ -229,7 +236,8 @@ def _restored(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
                 if digest(x["chunk"]) != x["d"]:
                     raise ValueError(f"chunk {x['d'].hex()} is damaged")
                 chunks[x["d"]] = x["chunk"]
-            row["ids"] = b"".join([chunks[d] for d in _split(row["recipe"])])
+            ids = b"".join([chunks[d] for d in _split(row["recipe"])])
+            row["ids"] = np.frombuffer(ids, f"<u{row['width']}").astype("<u4").tobytes()
             row["leaf"] = _leaf(row["doc_id"], row["n_tokens"], row["recipe"])
             for c, values in cols.items():
                 values.append(row[c])
@@ -238,7 +246,7 @@ def _restored(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 
 
 def read_store(spark: SparkSession, path: str) -> DataFrame:
-    """``doc_id, start, ids`` and more of every document, rebuilt from recipes; each chunk is checked by its digest.
+    """``doc_id, start, ids`` (unsigned 32-bit) and more of every document, rebuilt from recipes; each chunk is checked by its digest.
 
     Documents whose chunks all lie in their own record stream through; only the others join the shared chunks.
     """
@@ -283,7 +291,7 @@ def stored_documents(docs: DataFrame, tokenizer: str | None = None) -> DataFrame
     write_store(docs, path, tokenizer)
 
     def crc(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
+        for batch in slices(batches, 256):
             sums = pa.array([zlib.crc32(b) for b in batch.column(3).to_pylist()], pa.int64())
             yield pa.RecordBatch.from_arrays([*batch.columns[:3], sums], ["doc_id", "start", "n_tokens", "ids_crc32"])
 

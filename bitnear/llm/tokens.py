@@ -2,7 +2,8 @@
 
 The word-level tokenizer drops white space and never merges across it, so the ids of a text are the ids of
 its chunks in order.  Every distinct chunk is encoded once per worker and kept as packed little-endian bytes;
-a text is then one ``bytes.join``.  The memo is bounded: it is emptied when it passes ``MEMO_ENTRIES``.
+a text is then one ``bytes.join``.  The memo is bounded: past ``MEMO_ENTRIES`` a new generation begins, which takes over
+from the one before it what is still in use.
 Texts which hold the separators 0x1C-0x1F (white space for Python's ``split`` but not for the tokenizer) are
 encoded whole, as are chunks of more than ``LONG_CHUNK`` characters.
 
@@ -19,7 +20,7 @@ import string
 import unicodedata
 from array import array
 
-MEMO_ENTRIES = 1_000_000
+MEMO_ENTRIES = 250_000
 LONG_CHUNK = 64
 #: Letters whose lower case depends on their place or is more than one letter.
 _FOLDS_ODDLY = re.compile("[\u03a3\u0130]").search
@@ -48,86 +49,86 @@ def _byte_letters() -> list[str]:
     return [chr(b) if b in shown else chr(next(spare)) for b in range(256)]
 
 
+def _packed(ids: list[int]) -> bytes:
+    return array("I", ids).tobytes()
+
+
+class _Memo(dict):
+    """Ids of chunks; one that isn't there is encoded on the way."""
+
+    def __init__(self, tokenizer, older: dict[str, bytes], cores: "_Cores", runs: dict[str, bytes]):
+        super().__init__()
+        self.tokenizer, self.older, self.cores, self.runs = tokenizer, older, cores, runs
+
+    def __missing__(self, chunk: str) -> bytes:
+        if chunk in self.older:
+            ids = self[chunk] = self.older[chunk]
+            return ids
+        letters = chunk.rstrip(string.punctuation)
+        ids = self.cores[letters] if letters.isalpha() else None
+        if ids is None:  # of another make, or its letters need the tokenizer's own steps
+            ids = _packed(self.tokenizer.encode(chunk, add_special_tokens=False).ids)
+        elif len(letters) < len(chunk):
+            run = chunk[len(letters) :]
+            if run not in self.runs:
+                self.runs[run] = _packed(self.tokenizer.encode(run, add_special_tokens=False).ids)
+            ids += self.runs[run]
+        if len(chunk) <= LONG_CHUNK:
+            self[chunk] = ids
+        return ids
+
+
+class _Cores(dict):
+    """Ids of runs of letters; None where case folding or normalisation needs the tokenizer's own steps."""
+
+    def __init__(self, model, older: dict[str, bytes | None], shown: list[str]):
+        super().__init__()
+        self.model, self.older, self.shown = model, older, shown
+
+    def __missing__(self, letters: str) -> bytes | None:
+        if letters in self.older:
+            ids = self.older[letters]
+        elif letters.isascii():
+            ids = _packed([t.id for t in self.model.tokenize(letters.lower())])
+        elif unicodedata.is_normalized("NFC", letters) and not _FOLDS_ODDLY(letters):
+            ids = _packed([t.id for t in self.model.tokenize("".join(map(self.shown.__getitem__, letters.lower().encode())))])
+        else:
+            ids = None
+        if len(letters) <= LONG_CHUNK:
+            self[letters] = ids
+        return ids
+
+
 class ChunkCodec:
     def __init__(self, path: str):
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
         from tokenizers import Tokenizer
 
         self.tokenizer = Tokenizer.from_file(path)
-        self.model = self.tokenizer.model
-        self.memo: dict[str, bytes] = {}
-        self.cores: dict[str, bytes] = {}
-        self.runs: dict[str, bytes] = {"": b""}
-        self.letters = _byte_letters()
-
-    def _run(self, run: str) -> bytes:
-        if run not in self.runs:
-            self.runs[run] = array("I", self.tokenizer.encode(run, add_special_tokens=False).ids).tobytes()
-        return self.runs[run]
-
-    def _letters(self, letters: str) -> bytes | None:
-        """Ids of a run of letters; None where case folding or normalisation needs the tokenizer's own steps."""
-        if letters.isascii():
-            seq = letters
-        elif unicodedata.is_normalized("NFC", letters) and not _FOLDS_ODDLY(letters):
-            seq = "".join(map(self.letters.__getitem__, letters.lower().encode()))
-        else:
-            return None
-        return array("I", [t.id for t in self.model.tokenize(seq.lower() if seq is letters else seq)]).tobytes()
-
-    def _encode_into(self, memo: dict[str, bytes], chunks: list[str]) -> None:
-        """Letters followed by ASCII punctuation are put together from parts; chunks of another make go to the tokenizer."""
-        rest, cores, runs = [], self.cores, self.runs
-        for chunk in chunks:
-            letters = chunk.rstrip(string.punctuation)
-            ids = cores.get(letters)
-            if ids is None:
-                ids = self._letters(letters) if letters.isalpha() else None
-                if ids is None:
-                    rest.append(chunk)
-                    continue
-                cores[letters] = ids
-            if len(letters) == len(chunk):
-                memo[chunk] = ids
-            else:
-                run = chunk[len(letters) :]
-                memo[chunk] = ids + (runs[run] if run in runs else self._run(run))
-        for lo in range(0, len(rest), 4096):
-            part = rest[lo : lo + 4096]
-            for chunk, enc in zip(part, self.tokenizer.encode_batch_fast(part, add_special_tokens=False), strict=True):
-                memo[chunk] = array("I", enc.ids).tobytes()
+        self.cores = _Cores(self.tokenizer.model, {}, _byte_letters())
+        self.memo = _Memo(self.tokenizer, {}, self.cores, {})
+
+    def _next_generation(self) -> None:
+        """What is past its size becomes the older generation, without the one before."""
+        if len(self.cores) > MEMO_ENTRIES // 2:
+            self.cores.older.clear()
+            self.cores = _Cores(self.cores.model, dict(self.cores), self.cores.shown)
+            self.memo.cores = self.cores
+        if len(self.memo) > MEMO_ENTRIES:
+            self.memo.older.clear()
+            self.memo = _Memo(self.tokenizer, dict(self.memo), self.cores, {})
 
     def encode(self, texts: list[str | None]) -> list[bytes]:
         """Ids of each text as little-endian unsigned 32-bit integers; a null text has none."""
-        memo = self.memo
-        if len(memo) > MEMO_ENTRIES:
-            memo.clear()
-            self.runs = {"": b""}
-        if len(self.cores) > MEMO_ENTRIES:
-            self.cores.clear()
-        split = []
-        missing: set[str] = set()
+        self._next_generation()
+        out = []
         for text in texts:
             if not text:
-                split.append([])
-                continue
-            if any(sep in text for sep in "\x1c\x1d\x1e\x1f"):
-                split.append(None)
-                continue
-            words = text.split()
-            split.append(words)
-            missing.update(w for w in words if w not in memo)
-        once: dict[str, bytes] = {}
-        fresh = [w for w in missing if len(w) <= LONG_CHUNK]
-        self._encode_into(memo, fresh)
-        if len(fresh) < len(missing):
-            self._encode_into(once, [w for w in missing if len(w) > LONG_CHUNK])
-        out = []
-        for text, words in zip(texts, split, strict=True):
-            if words is None:
-                out.append(array("I", self.tokenizer.encode(text, add_special_tokens=False).ids).tobytes())
-            elif once:
-                out.append(b"".join([memo[w] if w in memo else once[w] for w in words]))
+                out.append(b"")
+            elif any(sep in text for sep in "\x1c\x1d\x1e\x1f"):
+                out.append(_packed(self.tokenizer.encode(text, add_special_tokens=False).ids))
             else:
-                out.append(b"".join(map(memo.__getitem__, words)))
+                if "<|" not in text and (text.isascii() or (unicodedata.is_normalized("NFC", text) and not _FOLDS_ODDLY(text))):
+                    text = text.lower()  # what the tokenizer does after its special tokens; fewer distinct chunks
+                out.append(b"".join(map(self.memo.__getitem__, text.split())))
         return out
