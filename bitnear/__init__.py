@@ -1,0 +1 @@
+"""Hamming-range selects, joins and nearest neighbours over binary codes, as DataFrame plans."""
