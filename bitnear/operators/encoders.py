@@ -32,9 +32,10 @@ def projection_weights(dims: int, bits: int, seed: int) -> list[list[int]]:
     return [[_md5_number(f"{seed}:{b}:{d}") % 129 - 64 for d in range(dims)] for b in range(bits)]
 
 
-def _dot(q: Column, weights: list[int]) -> Column:
-    w = F.array(*[F.lit(x).cast("long") for x in weights])
-    return F.aggregate(F.zip_with(q, w, lambda x, y: x * y), F.lit(0).cast("long"), lambda s, x: s + F.coalesce(x, F.lit(0)))
+def _dot(q: str, weights: list[int]) -> Column:
+    """Inner product of a quantised column with constants; one parsed expression, as building it node by node is slow."""
+    w = ",".join(f"{x}L" for x in weights)
+    return F.expr(f"aggregate(zip_with(`{q}`, array({w}), (x, y) -> x * y), 0L, (s, x) -> s + coalesce(x, 0L))")
 
 
 def _assembled(bits: list[Column]) -> Column:
@@ -49,7 +50,7 @@ def _assembled(bits: list[Column]) -> Column:
 def encode_projection(df: DataFrame, vec_col: str, bits: int, dims: int, seed: int = 1, out: str = "code") -> DataFrame:
     """Signs of ``bits`` random integer hyperplanes: independent of the data."""
     q = "__quantised"
-    code = _assembled([_dot(F.col(q), w) > 0 for w in projection_weights(dims, bits, seed)])
+    code = _assembled([_dot(q, w) > 0 for w in projection_weights(dims, bits, seed)])
     return df.withColumn(q, quantised(vec_col)).withColumn(out, F.when(F.col(q).isNotNull(), code)).drop(q)
 
 
@@ -73,7 +74,7 @@ class SpectralModel:
     def encode(self, df: DataFrame, vec_col: str, out: str = "code") -> DataFrame:
         q, ys = "__quantised", "__projected"
         distinct = list(dict.fromkeys(self.directions))
-        projected = df.withColumn(q, quantised(vec_col)).withColumn(ys, F.array(*[_dot(F.col(q), list(w)) for w in distinct]))
+        projected = df.withColumn(q, quantised(vec_col)).withColumn(ys, F.array(*[_dot(q, list(w)) for w in distinct]))
         code = _assembled([self.bit(F.col(ys)[distinct.index(w)], k) for k, w in enumerate(self.directions)])
         return projected.withColumn(out, F.when(F.col(q).isNotNull(), code)).drop(q, ys)
 
@@ -101,7 +102,7 @@ def fit_spectral(sample: DataFrame, vec_col: str, bits: int, scale: int = 64) ->
     axes = axes * np.sign(axes[np.abs(axes).argmax(axis=0), np.arange(axes.shape[1])])
     directions = [tuple(int(x) for x in np.floor(axes[:, k] * scale + 0.5)) for k in range(axes.shape[1])]
     q = sample.where(F.col(vec_col).isNotNull()).withColumn("__q", quantised(vec_col))
-    spans = q.agg(*[f(_dot(F.col("__q"), list(w))).alias(f"{name}{k}") for k, w in enumerate(directions) for name, f in (("low", F.min), ("high", F.max))]).first()
+    spans = q.agg(*[f(_dot("__q", list(w))).alias(f"{name}{k}") for k, w in enumerate(directions) for name, f in (("low", F.min), ("high", F.max))]).first()
     lows = [spans[f"low{k}"] for k in range(len(directions))]
     ranges = [max(1, spans[f"high{k}"] - spans[f"low{k}"]) for k in range(len(directions))]
     chosen = sorted((m / ranges[k], m, k) for k in range(len(directions)) for m in range(1, bits + 1))[:bits]
@@ -141,7 +142,7 @@ def encode_text(df: DataFrame, text_col: str, bits: int, shingle: int = 1, out:
         own = F.transform(units, lambda s: F.conv(F.substring(F.md5(F.concat(F.lit(salt), s)), 1, 15), 16, 10).cast("long"))
         df = df.withColumn(f"{hashes}{lo}", own)
         for k in range(lo, hi):
-            votes = F.size(F.filter(f"{hashes}{lo}", lambda h: F.shiftrightunsigned(h, 59 - (k - lo)).bitwiseAND(1) == 1))
+            votes = F.expr(f"size(filter({hashes}{lo}, h -> shiftrightunsigned(h, {59 - (k - lo)}) & 1 = 1))")
             code = code.bitwiseOR(F.when(2 * votes > F.col(n), lit(1 << (bits - 1 - k))).otherwise(F.lit(0).cast("long")))
     return df.withColumn(out, F.when(F.col(n) > 0, code)).drop(units, n, *[f"{hashes}{lo}" for lo, _ in parts])
 
