@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+from dataclasses import replace
+
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -30,9 +32,7 @@ def _queries(s: DataFrame) -> DataFrame:
 
 
 def _sent(index: CodeIndex) -> CodeIndex:
-    from dataclasses import replace
-
-    return replace(index, edges=F.broadcast(index.edges), roots=F.broadcast(index.roots))
+    return replace(index, edges=F.broadcast(index.edges))
 
 
 def pattern_join(r: DataFrame, s: DataFrame, bits: int, h: int, mode: str = "auto", attach: str = "auto", parts: int = 1, sample_size: int = 10_000, window: int = 8, max_depth: int = 2, cap: int = BROADCAST_BYTES, index: CodeIndex | None = None) -> DataFrame:
@@ -55,12 +55,12 @@ def pattern_join(r: DataFrame, s: DataFrame, bits: int, h: int, mode: str = "aut
     rows = r.where("code is not null").select(F.col("id").alias("r_id"), F.col("code").alias("r_code"))
     if mode == "leafy":
         rows = F.broadcast(rows)
-        found = select_codes(_sent(index), queries, h, verify=False)
+        found = select_codes(_sent(index), queries, h, verify=False, send="roots")
     elif mode == "leafless":
-        found = select_codes(_sent(index), queries, h, verify=False)
+        found = select_codes(_sent(index), queries, h, verify=False, send="roots")
         rows = F.broadcast(rows) if attach == "broadcast" else rows.hint("shuffle_hash") if attach == "shuffle" else rows
     elif mode == "sharded":
-        frontier = seed(index, queries, h)
+        frontier = seed(index, queries, h, send=None)
         found = None
         for step in range(index.depth):
             done = frontier.where(F.col("mask") == lit(full_mask(bits))).select("query_id", F.col("value").alias("code"), "dist")
@@ -78,7 +78,7 @@ def pattern_join(r: DataFrame, s: DataFrame, bits: int, h: int, mode: str = "aut
 def index_join(r: DataFrame, s: DataFrame, bits: int, h: int, index: CodeIndex | None = None) -> DataFrame:
     """The centralised join: one index on R, one search per row of S."""
     index = index or build_pattern(r, bits)
-    found = select_codes(index, _queries(s), h, verify=False)
+    found = select_codes(index, _queries(s), h, verify=False, send="roots")
     rows = r.where("code is not null").select(F.col("id").alias("r_id"), F.col("code").alias("code"))
     return found.join(rows, "code").join(s.select(F.col("id").alias("s_id"), F.col("code").alias("query_id")), "query_id").select("r_id", "s_id", "dist")
 

@@ -25,6 +25,6 @@ def scale_up(df: DataFrame, id_col: str, cols: list[str], factor: int, successor
     shift = rows.agg((F.coalesce(F.max("id"), F.lit(-1)) + 1).alias("shift"))
     copies = ranked.withColumn("copy", F.explode(F.sequence(F.lit(0), F.lit(factor - 1)))).select("dim", F.col("value").alias("old"), "copy", F.least(F.col("place") + F.col("copy"), "last").alias("target"))
     mapped = copies.join(ranked.select("dim", F.col("place").alias("target"), F.col("value").alias("new")), ["dim", "target"]).select("dim", "old", "copy", "new")
-    shifted = long.join(mapped, (long["dim"] == mapped["dim"]) & (long["value"] == mapped["old"])).select("id", long["dim"], "copy", "new")
+    shifted = long.join(mapped.withColumnRenamed("old", "value"), ["dim", "value"]).select("id", "dim", "copy", "new")
     wide = shifted.groupBy("id", "copy").agg(*[F.max(F.when(F.col("dim") == c, F.col("new"))).alias(c) for c in cols])
     return wide.crossJoin(F.broadcast(shift)).select((F.col("id") + F.col("copy") * F.col("shift")).alias("id"), "copy", *cols)

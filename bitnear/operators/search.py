@@ -22,9 +22,17 @@ def check_threshold(h: int) -> None:
         raise ValueError("the threshold is 0 or more")
 
 
-def seed(index: CodeIndex, queries: DataFrame, h: int) -> DataFrame:
-    """Queries against the roots; the smaller side is sent to the other by Spark's own choice."""
+def seed(index: CodeIndex, queries: DataFrame, h: int, send: str | None = "queries") -> DataFrame:
+    """Queries against the roots.
+
+    ``send`` names the side to broadcast: a stated batch of queries, the roots of an index of checked size (for
+    streams and joins), or neither.
+    """
     roots = index.roots.select("node_id", "mask", "value")
+    if send == "queries":
+        queries = F.broadcast(queries)
+    elif send == "roots":
+        roots = F.broadcast(roots)
     near = pattern_distance("q", "mask", "value")
     return queries.select(F.col("query_id"), F.col("code").alias("q")).where("q is not null").join(roots, near <= h, "inner").withColumn("dist", near)
 
@@ -37,33 +45,33 @@ def expand(index: CodeIndex, frontier: DataFrame, h: int) -> DataFrame:
     return met.where(dist <= h).select("query_id", "q", F.col("child_id").alias("node_id"), F.col("mask").bitwiseOR(F.col("c_mask")).alias("mask"), F.col("value").bitwiseOR(F.col("c_value")).alias("value"), dist.alias("dist"))
 
 
-def levels(index: CodeIndex, queries: DataFrame, h: int) -> list[DataFrame]:
+def levels(index: CodeIndex, queries: DataFrame, h: int, send: str | None = "queries") -> list[DataFrame]:
     """The frontier after each step."""
     check_threshold(h)
-    out = [seed(index, queries, h)]
+    out = [seed(index, queries, h, send)]
     for _ in range(index.depth - 1):
         out.append(expand(index, out[-1].where(F.col("mask") != lit(full_mask(index.bits))), h))
     return out
 
 
-def select_codes(index: CodeIndex, queries: DataFrame, h: int, verify: bool = True) -> DataFrame:
+def select_codes(index: CodeIndex, queries: DataFrame, h: int, verify: bool = True, send: str | None = "queries") -> DataFrame:
     """``query_id, code, dist``: qualifying codes, without row ids.
 
     ``verify=False`` leaves spurious walks in, for a caller who joins with the rows' codes anyway.
     """
     whole = None
-    for frontier in levels(index, queries, h):
+    for frontier in levels(index, queries, h, send):
         done = frontier.where(F.col("mask") == lit(full_mask(index.bits))).select("query_id", F.col("value").alias("code"), "dist")
         whole = done if whole is None else whole.unionByName(done)
     whole = whole.distinct()
     return whole.join(index.codes, "code", "left_semi").select("query_id", "code", "dist") if verify else whole
 
 
-def select_batch(index: CodeIndex, queries: DataFrame, h: int) -> DataFrame:
+def select_batch(index: CodeIndex, queries: DataFrame, h: int, send: str | None = "queries") -> DataFrame:
     """``query_id, id, dist`` of all rows within ``h`` bits of each query ``(query_id, code)``."""
     if not index.leafy:
         raise ValueError("a leafless index answers with codes only")
-    return select_codes(index, queries, h, verify=False).join(index.leaves, "code").select("query_id", "id", "dist")
+    return select_codes(index, queries, h, verify=False, send=send).join(index.leaves, "code").select("query_id", "id", "dist")
 
 
 def trace(index: CodeIndex, queries: DataFrame, h: int) -> DataFrame:

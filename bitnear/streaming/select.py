@@ -27,7 +27,7 @@ def coded_events(events: DataFrame, bits: int = 32) -> DataFrame:
 
 def stream_select(stream: DataFrame, index: CodeIndex, h: int) -> DataFrame:
     """``query_id, id, dist`` for every stream row ``(query_id, code)``: stateless joins with the static index."""
-    return select_batch(index, stream, h)
+    return select_batch(index, stream, h, send="roots")
 
 
 def window_counts(matches: DataFrame, width: str = "1 hour", late: str = "1 hour") -> DataFrame:

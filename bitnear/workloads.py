@@ -391,8 +391,8 @@ _changed("compact", lambda m, c: m.delete(c.where("id % 7 = 0").select("id")).in
 # --- partitions
 
 _SAMPLE = "sampled AS (SELECT id, code FROM codes ORDER BY md5('s:' || id), id LIMIT 100)"
-_PIVOTS = f"""ranked AS (SELECT {_gray_rank_sql('code', 16)} AS r, row_number() OVER (ORDER BY {_gray_rank_sql('code', 16)}) - 1 AS at FROM sampled),
-pivots AS (SELECT DISTINCT r FROM ranked WHERE at IN (25, 50, 75))"""
+_PIVOTS = f"""ranked AS (SELECT {_gray_rank_sql('code', 16)} AS r, row_number() OVER (ORDER BY {_gray_rank_sql('code', 16)}) - 1 AS nth FROM sampled),
+pivots AS (SELECT DISTINCT r FROM ranked WHERE nth IN (25, 50, 75))"""
 _PARTS = f"parts AS (SELECT c.id, c.code, (SELECT count(*) FROM pivots p WHERE p.r <= {_gray_rank_sql('c.code', 16)})::INTEGER AS part_id FROM codes c)"
 
 
