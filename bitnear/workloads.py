@@ -412,6 +412,24 @@ def partition_skew(spark, sf_dir):
     return partition.partition_skew(assign_partition(spark, sf_dir))
 
 
+@registered("sampling_sweep")
+def sampling_sweep(spark, sf_dir):
+    """Balance of Gray ranges and recall of the approximate join's codes, by the size of the sample they are learned on."""
+    df = load(spark, sf_dir, "embeddings", ["vec_id", "embedding"])
+    v = vectors(spark, sf_dir)
+    some = _some(v)
+    exact = knn.scan_knn(v, some, K)
+    out = None
+    for size in (25, 100, 400):
+        model = encoders.fit_spectral(partition.sample_rows(df, "vec_id", size, "fit"), "embedding", 32)
+        coded = model.encode(df, "embedding").select(F.col("vec_id").alias("id"), "code", encoders.quantised("embedding").alias("q"))
+        skew = partition.partition_skew(partition.assign_partition(coded, partition.gray_pivots(partition.sample_rows(coded, "id", size), 8)))
+        found = knn.hamming_knn(coded, coded.join(some.select("id"), "id"), K, 32)
+        row = skew.crossJoin(knn.precision_recall(found, exact)).select(F.lit(size).alias("sample"), "parts", "skew", "precision", "recall")
+        out = row if out is None else out.unionByName(row)
+    return out
+
+
 # --- nearest neighbours
 
 _D2 = "CAST(list_sum(list_transform(range(1, 65), lambda i: (a.q[i] - v.q[i]) * (a.q[i] - v.q[i]))) AS BIGINT)"
