@@ -1,10 +1,9 @@
 """Line deduplication with a pair of Bloom filters and exact confirmation.
 
-1. Every task sets the hashes of its lines in a once-filter; hashes that come again go into a twice-filter.  Two such
-   pairs merge without their lines: the twice-filter of the union is what either has twice or both have once.  Pairs
-   are merged in two levels, by segment, so no task reads more than a square root of all pairs of its segment.
-2. The merged twice-filter has a fixed greatest size (``MOST_BITS``, 8 MB) and is broadcast.  A line that it doesn't
-   hold is certainly in one document only.  Past the filter's capacity more lines are suspected; results stay exact.
+1. Every task sets the hashes of its lines in a once-seen filter; hashes that come again go into a twice-seen one; the
+   tasks' pairs are merged (:mod:`bitnear.llm.bloom`).
+2. The merged twice-filter has a fixed greatest size (8 MB) and is broadcast.  A line that it doesn't hold is certainly
+   in one document only.  Past the filter's capacity more lines are suspected; results stay exact.
 3. Suspected lines alone shuffle, by their full key, once per task and key; least and greatest doc_id confirm a repeat
    and choose the first document.
 4. What each document loses returns as a list of 128-bit digests, by doc_id, and the text is put together anew.
@@ -16,8 +15,6 @@ other than text and n_chars pass through whatever their names; n_chars, where pr
 
 from __future__ import annotations
 
-import math
-import zlib
 from collections.abc import Iterator
 
 import numpy as np
@@ -26,12 +23,10 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from bitnear.llm import bloom
 from bitnear.llm.common import BLANKS, slices, stage
 
 SHORTEST = 10
-SEGMENTS = 64
-LEAST_BITS, MOST_BITS = 1 << 16, 1 << 26
-PROBES = 4
 #: Expected lines per document, for the filter's size only.
 LINES_PER_DOC = 16
 _STRIP = BLANKS.encode()
@@ -46,69 +41,17 @@ def line_keys(text: bytes) -> list[bytes]:
     return out
 
 
-def _places(hashes: np.ndarray, bits: int) -> np.ndarray:
-    """PROBES places in the filter for each hash."""
-    step = (hashes >> np.uint64(32)) | np.uint64(1)
-    return ((hashes[None, :] + np.arange(PROBES, dtype=np.uint64)[:, None] * step[None, :]) & np.uint64(bits - 1)).astype(np.int64)
-
-
-def _filters(bits: int):
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        from pyspark import TaskContext
-
-        once, twice, seen = np.zeros(bits, bool), np.zeros(bits, bool), False
-        for batch in slices(batches, 512):
-            hashes: list[int] = []
-            for text in batch.column(0).to_pylist():
-                if text:
-                    hashes.extend(map(xxhash.xxh3_64_intdigest, set(line_keys(text)) - {b""}))
-            if not hashes:
-                continue
-            seen = True
-            found, counts = np.unique(np.array(hashes, np.uint64), return_counts=True)
-            places = _places(found, bits)
-            again = once[places].all(axis=0) | (counts > 1)
-            twice[places[:, again]] = True
-            once[places] = True
-        if seen:
-            rows = [
-                (k, TaskContext.get().partitionId(), *(zlib.compress(np.packbits(x).tobytes(), 1) for x in (once[a:b], twice[a:b])))
-                for k, a, b in ((k, k * bits // SEGMENTS, (k + 1) * bits // SEGMENTS) for k in range(SEGMENTS))
-            ]
-            kinds = [pa.int32(), pa.int32(), pa.binary(), pa.binary()]
-            yield pa.RecordBatch.from_arrays([pa.array(list(c), t) for c, t in zip(zip(*rows, strict=True), kinds, strict=True)], ["segment", "slot", "once", "twice"])
-
-    return run
-
-
-def _merged(key, pdf):
-    import pandas as pd
-
-    once = twice = None
-    for o, t in zip(pdf["once"], pdf["twice"], strict=True):
-        o, t = (np.frombuffer(zlib.decompress(x), np.uint8) for x in (o, t))
-        if once is None:
-            once, twice = o.copy(), t.copy()
-        else:
-            twice |= t | (once & o)
-            once |= o
-    return pd.DataFrame({"segment": [key[0]], "slot": [0], "once": [zlib.compress(once.tobytes(), 1)], "twice": [zlib.compress(twice.tobytes(), 1)]})
-
-
-def twice_filter(texts: DataFrame, bits: int) -> bytes:
-    """The merged twice-filter over a one-column DataFrame of binary texts; at most MOST_BITS bits."""
-    schema = "segment int, slot int, once binary, twice binary"
-    pairs = texts.mapInArrow(_filters(bits), schema)
-    fan = max(2, math.isqrt(texts.sparkSession.sparkContext.defaultParallelism * 16))
-    level = pairs.groupBy("segment", F.pmod("slot", F.lit(fan)).alias("slot")).applyInPandas(_merged, schema)
-    rows = level.groupBy("segment").applyInPandas(_merged, schema).select("segment", "twice").collect()  # SEGMENTS rows
-    found = {r["segment"]: zlib.decompress(r["twice"]) for r in rows}
-    return b"".join(found.get(k, bytes(bits // SEGMENTS // 8)) for k in range(SEGMENTS))
+def _line_hashes(batch: pa.RecordBatch) -> np.ndarray:
+    """Hashes of the distinct keys of each text."""
+    hashes: list[int] = []
+    for text in batch.column(0).to_pylist():
+        if text:
+            hashes.extend(map(xxhash.xxh3_64_intdigest, set(line_keys(text)) - {b""}))
+    return np.array(hashes, np.uint64)
 
 
 def _suspects(shared, bits: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        twice = np.frombuffer(shared.value, np.uint8)
         for batch in slices(batches, 2048):
             where: dict[bytes, list[int]] = {}
             for doc_id, text in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
@@ -119,8 +62,7 @@ def _suspects(shared, bits: int):
             keys = list(where)
             if not keys:
                 continue
-            places = _places(np.fromiter(map(xxhash.xxh3_64_intdigest, keys), np.uint64, len(keys)), bits)
-            held = ((twice[places >> 3] >> (7 - (places & 7)).astype(np.uint8)) & 1).all(axis=0)
+            held = bloom.holds(shared.value, np.fromiter(map(xxhash.xxh3_64_intdigest, keys), np.uint64, len(keys)), bits)
             keys = [keys[i] for i in np.flatnonzero(held).tolist()]
             docs = [where[k] for k in keys]
             yield pa.RecordBatch.from_arrays(
@@ -141,8 +83,8 @@ def repeated_lines(docs: DataFrame) -> DataFrame:
     """``doc_id, drops``: digests of the keys whose lines each document loses (documents that lose none are absent)."""
     spark = docs.sparkSession
     picked = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").cast("binary").alias("text")).where("doc_id is not null")
-    bits = min(MOST_BITS, max(LEAST_BITS, 1 << (8 * LINES_PER_DOC * max(1, docs.count()) - 1).bit_length()))
-    shared = spark.sparkContext.broadcast(twice_filter(picked.select("text"), bits))
+    bits = bloom.size_for(LINES_PER_DOC * docs.count())
+    shared = spark.sparkContext.broadcast(bloom.build(picked.select("text"), bits, _line_hashes))
     suspects, _ = stage(picked.mapInArrow(_suspects(shared, bits), "key binary, digest binary, docs array<long>, least long, most long"), "suspect-lines")
     firsts = suspects.groupBy("key").agg(F.min("least").alias("first"), F.max("most").alias("last")).where("first < last").select("key", "first")
     lost = suspects.join(firsts, "key").select("digest", "first", F.explode("docs").alias("doc_id")).where("doc_id != first")

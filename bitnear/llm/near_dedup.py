@@ -5,13 +5,14 @@ odds of about 1 in 18 million per pair of sets; nothing else is approximate once
 
 1. Documents with equal sets form a class, named by its smallest doc_id; only representatives go on, so exact copies
    cost one row each however many there are.
-2. ``SAMPLES`` MinHash samples, banded; two sets at the threshold miss every band with odds (1 - t^r)^b = 5e-6.
-3. In every bucket each member is paired with one centre only, never with all members.
-4. Pairs whose odd sketches (parity bitmaps of the samples; the ones of the XOR estimate the difference) are clearly
-   too far apart go; the cut lies over five standard deviations beyond the threshold.
-5. What is left is confirmed on full sets, from whole texts.
-6. Connected components over confirmed links.  Buckets whose members are by then in one component are done.  In the
-   others, pairs across components are compared by sketch inside tasks, block by block, and plausible ones confirmed.
+2. ``SAMPLES`` MinHash samples, banded; two sets at the threshold miss every band with odds (1 - t^r)^b = 5e-6.  A
+   twice-seen Bloom filter of bounded size holds the band keys, and only keys it knows are exploded and shuffled.
+3. Buckets with the same members, which near copies give by the dozen, are one.  A bucket is a grid of cells of two
+   blocks of at most ``BLOCK`` members; every two members meet in some cell, and no cell grows with the bucket.
+4. In a cell, pairs whose odd sketches (parity bitmaps of the samples; the ones of the XOR estimate the difference) are
+   clearly too far apart go; the cut lies over five standard deviations beyond the threshold.  What is left is confirmed
+   on full sets, but for pairs that confirmed links connect already: a cell returns fewer links than it has members.
+5. Connected components over the links of all cells.
 
 Edge cases: a text with fewer than five words has one shingle, the whole sequence; null or wordless texts have an
 empty set, link with nothing and are kept; rows without doc_id take no part; repeated rows count once for linking.
@@ -24,11 +25,13 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute
 import xxhash
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from bitnear.llm.common import discard, stage
+from bitnear.llm import bloom
+from bitnear.llm.common import discard, slices, stage
 
 WORDS = 5
 PERCENT = 75
@@ -37,10 +40,8 @@ SAMPLES = ROWS * BANDS
 SKETCH_BITS = 512
 #: Most ones in the XOR of two sketches that go on: expected 57 at a similarity of 0.75, 101 at 0.5.
 MOST_ONES = 100
-BLOCK = 1024
-#: Rounds of pairing with a centre before what is left open in a bucket is compared within tasks.
-CENTRE_ROUNDS = 2
-_MEMO_WORDS = 500_000
+BLOCK = 512
+_MEMO_WORDS = 100_000
 
 
 def _constants(n: int, seed: int) -> np.ndarray:
@@ -114,59 +115,25 @@ def estimated_similarity(ones: float) -> float:
 
 
 def _signatures(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    for batch in batches:
-        for lo in range(0, batch.num_rows, 1000):
-            part = batch.slice(lo, 1000)
-            counts, prints, bands, sketches = [], [], [], []
-            for text in part.column(1).to_pylist():
-                shingles = shingle_set(text)
-                counts.append(len(shingles))
-                if not len(shingles):
-                    prints.append(None)
-                    bands.append([])
-                    sketches.append([])
-                    continue
-                samples = min_hashes(shingles)
-                prints.append(hashlib.blake2b(shingles.tobytes(), digest_size=16).digest())
-                bands.append(band_keys(samples))
-                sketches.append(odd_sketch(samples))
-            long_list = pa.list_(pa.int64())
-            yield pa.RecordBatch.from_arrays(
-                [part.column(0), pa.array(counts, pa.int64()), pa.array(prints, pa.binary()), pa.array(bands, long_list), pa.array(sketches, long_list)],
-                ["doc_id", "n_shingles", "print", "bands", "sketch"],
-            )
-
-
-def _ones(a: Column | str, b: Column | str) -> Column:
-    """Ones of the XOR of two sketches."""
-    return F.aggregate(F.zip_with(a, b, lambda x, y: F.bit_count(x.bitwiseXOR(y)).cast("int")), F.lit(0), lambda s, x: s + x)
-
-
-def _confirmed(percent: int):
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        last: tuple[int | None, np.ndarray | None] = (None, None)
-        for batch in batches:
-            a, b, hub_text, text = (batch.column(k) for k in range(4))
-            keep = []
-            for k in range(batch.num_rows):
-                hub = a[k].as_py()
-                if last[0] != hub:
-                    last = (hub, shingle_set(hub_text[k].as_py()))
-                other = shingle_set(text[k].as_py())
-                both = len(np.intersect1d(last[1], other, assume_unique=True))
-                keep.append(100 * both >= percent * (len(last[1]) + len(other) - both))
-            mask = pa.array(keep, pa.bool_())
-            yield pa.RecordBatch.from_arrays([a.filter(mask), b.filter(mask)], ["a", "b"])
-
-    return run
-
-
-def _confirm(pairs: DataFrame, texts: DataFrame, percent: int) -> DataFrame:
-    """The pairs (a, b) whose full sets reach the threshold."""
-    hubs = texts.select(F.col("doc_id").alias("a"), F.col("text").alias("hub_text"))
-    others = texts.select(F.col("doc_id").alias("b"), "text")
-    routed = pairs.join(others, "b").join(hubs, "a").select("a", "b", "hub_text", "text")
-    return routed.mapInArrow(_confirmed(percent), "a long, b long")
+    for part in slices(batches, 1000):
+        counts, prints, bands, sketches = [], [], [], []
+        for text in part.column(1).to_pylist():
+            shingles = shingle_set(text)
+            counts.append(len(shingles))
+            if not len(shingles):
+                prints.append(None)
+                bands.append([])
+                sketches.append([])
+                continue
+            samples = min_hashes(shingles)
+            prints.append(hashlib.blake2b(shingles.tobytes(), digest_size=16).digest())
+            bands.append(band_keys(samples))
+            sketches.append(odd_sketch(samples))
+        long_list = pa.list_(pa.int64())
+        yield pa.RecordBatch.from_arrays(
+            [part.column(0), pa.array(counts, pa.int64()), pa.array(prints, pa.binary()), pa.array(bands, long_list), pa.array(sketches, long_list)],
+            ["doc_id", "n_shingles", "print", "bands", "sketch"],
+        )
 
 
 def components(links: DataFrame) -> tuple[DataFrame, str]:
@@ -192,68 +159,115 @@ def components(links: DataFrame) -> tuple[DataFrame, str]:
             return labels, at
 
 
-def _cross_pairs(key, pdf):
-    """Plausible pairs across components between two blocks of one bucket."""
-    import pandas as pd
+def linked(sets: list[np.ndarray], sketches: np.ndarray, left: np.ndarray, right: np.ndarray, percent: int) -> list[tuple[int, int]]:
+    """Confirmed links between places in ``left`` and ``right``, but for those that earlier ones make needless."""
+    sketches = np.ascontiguousarray(sketches).view(np.uint64)  # counts of ones are of absolute values in signed words
+    sizes = np.array([len(x) for x in sets])
+    words, flat = np.unique(np.concatenate(sets), return_inverse=True)
+    begins = np.concatenate([[0], np.cumsum(sizes)])
+    group = np.arange(len(sets))
+    mark = np.zeros(len(words), np.int64)
+    out = []
+    same_side = np.array_equal(left, right)
+    for k, i in enumerate(left.tolist()):
+        others = right[k + 1 :] if same_side else right
+        others = others[group[others] != group[i]]
+        small, large = np.minimum(sizes[others], sizes[i]), np.maximum(sizes[others], sizes[i])
+        others = others[100 * small >= percent * large]
+        ones = np.bitwise_count(sketches[others] ^ sketches[i]).sum(axis=1, dtype=np.int64)
+        others = others[ones <= MOST_ONES]
+        if not len(others):
+            continue
+        mark[flat[begins[i] : begins[i + 1]]] = 1
+        for lo in range(0, len(others), 64):
+            some = others[lo : lo + 64]
+            some = some[group[some] != group[i]]
+            if not len(some):
+                continue
+            places = np.concatenate([flat[begins[j] : begins[j + 1]] for j in some.tolist()])
+            both = np.add.reduceat(mark[places], np.concatenate([[0], np.cumsum(sizes[some])[:-1]]))
+            for j in some[100 * both >= percent * (sizes[i] + sizes[some] - both)].tolist():
+                if group[j] != group[i]:
+                    group[group == group[j]] = group[i]
+                    out.append((i, j))
+        mark[flat[begins[i] : begins[i + 1]]] = 0
+    return out
+
+
+def _cell(percent: int):
+    def run(key, pdf):
+        import pandas as pd
+
+        ids, block = pdf["doc"].to_numpy(), pdf["block"].to_numpy()
+        sets = [shingle_set(text) for text in pdf["text"]]
+        sketches = np.stack(pdf["sketch"].to_numpy()).astype(np.int64)
+        links = linked(sets, sketches, np.flatnonzero(block == key[1]), np.flatnonzero(block == key[2]), percent)
+        return pd.DataFrame({"a": [ids[i] for i, _ in links], "b": [ids[j] for _, j in links]}, dtype="int64")
 
-    sketches = np.stack(pdf["sketch"].to_numpy()).astype(np.int64)
-    ids, comp, block = (pdf[c].to_numpy() for c in ("doc", "component", "block"))
-    left, right = np.flatnonzero(block == key[1]), np.flatnonzero(block == key[2])
-    a_out, b_out = [], []
-    for lo in range(0, len(left), 256):
-        rows = left[lo : lo + 256]
-        ones = np.zeros((len(rows), len(right)), np.int32)
-        for w in range(sketches.shape[1]):
-            ones += np.bitwise_count(sketches[rows, w][:, None] ^ sketches[right, w][None, :])
-        i, j = np.nonzero((ones <= MOST_ONES) & (comp[rows][:, None] != comp[right][None, :]))
-        a_out.append(ids[rows[i]])
-        b_out.append(ids[right[j]])
-    a, b = np.concatenate(a_out), np.concatenate(b_out)
-    return pd.DataFrame({"a": np.minimum(a, b), "b": np.maximum(a, b)}).drop_duplicates()
+    return run
+
+
+def _band_hashes(batch: pa.RecordBatch) -> np.ndarray:
+    return batch.column(0).flatten().to_numpy(zero_copy_only=False).view(np.uint64)
+
+
+def _repeated_bands(shared, bits: int):
+    """(doc_id, bucket) for the bands that the filter has twice."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in slices(batches, 2048):
+            bands = batch.column(1)
+            flat = bands.flatten().to_numpy(zero_copy_only=False)
+            held = bloom.holds(shared.value, flat.view(np.uint64), bits)
+            docs = np.repeat(batch.column(0).to_numpy(zero_copy_only=False), pa.compute.list_value_length(bands).to_numpy(zero_copy_only=False))
+            yield pa.RecordBatch.from_arrays([pa.array(docs[held], pa.int64()), pa.array(flat[held], pa.int64())], ["doc", "bucket"])
+
+    return run
+
+
+def _id_hashes(ids: np.ndarray) -> np.ndarray:
+    return _mix(ids.astype(np.int64).view(np.uint64) + np.uint64(0x9E3779B97F4A7C15))
+
+
+def _with_ids(shared, bits: int):
+    """Rows (doc_id, text) whose id the filter has."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            held = bloom.holds(shared.value, _id_hashes(batch.column(0).to_numpy(zero_copy_only=False)), bits)
+            yield batch.filter(pa.array(held))
+
+    return run
 
 
 def near_duplicates(docs: DataFrame, percent: int = PERCENT) -> DataFrame:
     """``doc_id, n_shingles, component_id, kept`` of every document; a component keeps its smallest doc_id."""
+    spark = docs.sparkSession
     picked = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
     signed, _ = stage(picked.mapInArrow(_signatures, "doc_id long, n_shingles long, print binary, bands array<long>, sketch array<long>"), "signatures")
-    classes = signed.where("print is not null and doc_id is not null").groupBy("print").agg(F.min("doc_id").alias("class_id"))
-    classes, _ = stage(classes, "classes")
-    # first(): rows of one doc_id and one print are equal
-    reps = signed.join(classes, "print").where("doc_id = class_id").groupBy("doc_id").agg(F.first("bands").alias("bands"), F.first("sketch").alias("sketch"))
-    in_bucket = reps.select(F.col("doc_id").alias("doc"), F.explode("bands").alias("bucket"))
-    hubs = in_bucket.groupBy("bucket").agg(F.min("doc").alias("centre"), F.count(F.lit(1)).alias("members")).where("members > 1")
-    shared, _ = stage(in_bucket.join(hubs, "bucket"), "buckets")  # only documents that meet another
-    sketches, _ = stage(signed.join(shared.select(F.col("doc").alias("doc_id")).distinct(), "doc_id", "left_semi").groupBy("doc_id").agg(F.first("sketch").alias("sketch")), "sketches")
-    texts = picked.join(sketches.select("doc_id"), "doc_id", "left_semi").groupBy("doc_id").agg(F.first("text").alias("text"))
-    texts, _ = stage(texts, "texts")
-
-    def plausible(pairs: DataFrame) -> DataFrame:
-        a = sketches.select(F.col("doc_id").alias("a"), F.col("sketch").alias("sketch_a"))
-        b = sketches.select(F.col("doc_id").alias("b"), F.col("sketch").alias("sketch_b"))
-        return pairs.join(b, "b").join(a, "a").where(_ones("sketch_a", "sketch_b") <= MOST_ONES).select("a", "b")
-
-    pairs = shared.where("doc != centre").select(F.col("centre").alias("a"), F.col("doc").alias("b")).distinct()
-    links, _ = stage(_confirm(plausible(pairs), texts, percent), "confirmed")
+    usable = signed.where("print is not null and doc_id is not null")
+    classes, _ = stage(usable.groupBy("print").agg(F.min("doc_id").alias("class_id")), "classes")
+
+    bits = bloom.size_for(BANDS * signed.count())
+    shared = spark.sparkContext.broadcast(bloom.build(usable.select("bands"), bits, _band_hashes))
+    met = usable.select("doc_id", "bands").mapInArrow(_repeated_bands(shared, bits), "doc long, bucket long")
+    in_bucket, _ = stage(met.join(classes.select(F.col("class_id").alias("doc")), "doc", "left_semi").distinct(), "buckets")
+    members = [F.count(F.lit(1)).alias("n"), F.bit_xor(F.xxhash64("doc")).alias("x"), F.bit_xor(F.xxhash64(F.lit(1), "doc")).alias("y")]
+    chosen = in_bucket.groupBy("bucket").agg(*members).where("n > 1").groupBy("n", "x", "y").agg(F.min("bucket").alias("bucket"))
+    blocks = F.ceil(F.col("n") / BLOCK).cast("int")
+    own = in_bucket.join(chosen.select("bucket", blocks.alias("blocks")), "bucket").withColumn("block", F.pmod(F.xxhash64("doc"), F.col("blocks")).cast("int"))
+    rows, _ = stage(own, "shared-buckets")
+
+    met_ids = rows.select(F.col("doc").alias("doc_id")).distinct()
+    id_bits = bloom.size_for(signed.count())
+    known = spark.sparkContext.broadcast(bloom.build(met_ids, id_bits, lambda batch: _id_hashes(batch.column(0).to_numpy(zero_copy_only=False)), "once"))
+    texts = picked.where("doc_id is not null").mapInArrow(_with_ids(known, id_bits), "doc_id long, text string")
+    full = texts.join(signed.select("doc_id", "sketch"), "doc_id").join(met_ids, "doc_id", "left_semi").groupBy("doc_id").agg(F.first("text").alias("text"), F.first("sketch").alias("sketch"))
+    grid = rows.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1))).select("bucket", F.least("block", "other").alias("lo"), F.greatest("block", "other").alias("hi"), "doc", "block")
+    cells = grid.join(full.withColumnRenamed("doc_id", "doc"), "doc").groupBy("bucket", "lo", "hi")
+    links, _ = stage(cells.applyInPandas(_cell(percent), "a long, b long").distinct(), "confirmed")
     groups, _ = components(links)
-    for turn in range(CENTRE_ROUNDS):
-        known = shared.where("members > 2").join(groups.withColumnRenamed("node", "doc"), "doc", "left").withColumn("component", F.coalesce("component", "doc"))
-        per_bucket = known.groupBy("bucket").agg(F.min("component").alias("least"), F.max("component").alias("most"), F.min_by(F.struct("doc", "component"), F.xxhash64(F.lit(turn), "doc")).alias("next"), F.count(F.lit(1)).alias("n"))
-        open_rows, _ = stage(known.select("bucket", "doc", "component").join(per_bucket.where("least != most"), "bucket"), "open-buckets")
-        if open_rows.isEmpty():
-            break
-        if turn < CENTRE_ROUNDS - 1:
-            across = open_rows.where("component != next.component")
-            again = across.select(F.least("next.doc", "doc").alias("a"), F.greatest("next.doc", "doc").alias("b")).distinct().join(pairs, ["a", "b"], "left_anti")
-        else:
-            blocks = F.greatest(F.lit(1), F.ceil(F.col("n") / BLOCK)).cast("int")
-            own = open_rows.withColumn("blocks", blocks).withColumn("block", F.pmod(F.xxhash64("doc"), F.col("blocks")).cast("int"))
-            grid = own.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
-            grid = grid.select("bucket", F.least("block", "other").alias("lo"), F.greatest("block", "other").alias("hi"), "doc", "component", "block")
-            grid = grid.join(sketches.withColumnRenamed("doc_id", "doc"), "doc")
-            again = grid.groupBy("bucket", "lo", "hi").applyInPandas(_cross_pairs, "a long, b long").distinct().join(pairs, ["a", "b"], "left_anti")
-        more, _ = stage(_confirm(plausible(again), texts, percent), "confirmed")
-        links = links.unionByName(more)
-        groups, _ = components(links)
+
     named = signed.select("doc_id", "n_shingles", "print").join(classes, "print", "left").join(groups.withColumnRenamed("node", "class_id"), "class_id", "left")
     component = F.coalesce("component", "class_id", "doc_id")
     return named.select("doc_id", "n_shingles", F.when(F.col("doc_id").isNotNull(), component).alias("component_id")).withColumn("kept", F.coalesce(F.col("doc_id") == F.col("component_id"), F.lit(True)))
