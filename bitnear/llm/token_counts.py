@@ -28,7 +28,7 @@ from bitnear.llm.common import slices
 
 MARK = "▁"
 UNKNOWN_SCORE = -20.0
-MEMO_ENTRIES = 250_000
+MEMO_ENTRIES = 150_000
 LONGEST_STORED = 64
 _COUNTERS: dict[str, "TokenCounter"] = {}
 
