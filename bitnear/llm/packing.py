@@ -121,9 +121,10 @@ def _cut_full(tokenizer: str | None, end_id: int, shards: int, limits: Limits):
     return run
 
 
-def _packed(limits: Limits, cut: bool):
-    kinds = [pa.int64()] * 7 + [pa.binary()]
-    names = ["sequence_id", "offset", "doc_id", "start", "length", "doc_tokens", "n_loss", "ids"]
+def _packed(limits: Limits, cut: bool, digest: bool):
+    """Places pieces; with ``digest`` the ids leave as their crc32, so that no second worker has to read them."""
+    kinds = [pa.int64()] * 7 + [pa.int64() if digest else pa.binary()]
+    names = ["sequence_id", "offset", "doc_id", "start", "length", "doc_tokens", "n_loss", "ids_crc32" if digest else "ids"]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         shard, serial, rest = None, 0, []
@@ -141,6 +142,8 @@ def _packed(limits: Limits, cut: bool):
             return out
 
         def batch_of(rows: list[tuple]) -> pa.RecordBatch:
+            if digest:
+                rows = [(*row[:-1], zlib.crc32(row[-1])) for row in rows]
             return pa.RecordBatch.from_arrays([pa.array(list(c), t) for c, t in zip(zip(*rows, strict=True), kinds, strict=True)], names)
 
         for batch in slices(batches, 512):
@@ -163,25 +166,19 @@ def _packed(limits: Limits, cut: bool):
     return run
 
 
-def pack_documents(docs: DataFrame, tokenizer: str | None = None, end_id: int = 1, limits: Limits = Limits(), cut: bool = True, per_shard: int = PER_SHARD) -> DataFrame:
+def pack_documents(docs: DataFrame, tokenizer: str | None = None, end_id: int = 1, limits: Limits = Limits(), cut: bool = True, per_shard: int = PER_SHARD, digest: bool = False) -> DataFrame:
     """Pieces of every whole text, placed: ``sequence_id, offset, doc_id, start, length, doc_tokens, n_loss, ids``.
 
-    ``ids`` are the piece's ids, little-endian unsigned 32-bit; every token of a document bears loss.
+    ``ids`` are the piece's ids, little-endian unsigned 32-bit; ``digest`` gives their ``ids_crc32`` instead.  Every token
+    of a document bears loss.
     """
     picked = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
     shards = rows_per_part(picked.count(), per_shard)
     pieces = picked.mapInArrow(_cut_full(tokenizer, end_id, shards, limits), "shard int, is_full boolean, doc_id long, start long, doc_tokens long, ids binary")
     dealt = pieces.repartition("shard").sortWithinPartitions("shard", F.desc("is_full"), "doc_id", "start", "ids")
-    return dealt.mapInArrow(_packed(limits, cut), PIECES)
+    return dealt.mapInArrow(_packed(limits, cut, digest), PIECES.replace("ids binary", "ids_crc32 long") if digest else PIECES)
 
 
-def packing_digest(pieces: DataFrame) -> DataFrame:
-    """The pieces with the crc32 of their ids in place of the ids."""
-
-    def crc(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            sums = pa.array([zlib.crc32(b) for b in batch.column(6).to_pylist()], pa.int64())
-            yield pa.RecordBatch.from_arrays([*batch.columns[:6], sums], ["doc_id", "start", "length", "doc_tokens", "sequence_id", "offset", "ids_crc32"])
-
-    kept = pieces.select("doc_id", "start", "length", "doc_tokens", "sequence_id", "offset", "ids")
-    return kept.mapInArrow(crc, "doc_id long, start long, length long, doc_tokens long, sequence_id long, offset long, ids_crc32 long")
+def packed_digest(docs: DataFrame) -> DataFrame:
+    """``doc_id, start, length, ids_crc32, doc_tokens, sequence_id, offset`` of every piece."""
+    return pack_documents(docs, digest=True).select("doc_id", "start", "length", "ids_crc32", "doc_tokens", "sequence_id", "offset")

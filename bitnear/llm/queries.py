@@ -4,13 +4,12 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
-from bitnear.llm import line_dedup, mixing, topk
+from bitnear.llm import line_dedup, mixing, near_dedup, topk
 from bitnear.llm.ann import twenty_nearest
 from bitnear.llm.common import table
 from bitnear.llm.langid import language_digest
 from bitnear.llm.lm_scoring import score_digest
-from bitnear.llm.near_dedup import near_duplicates
-from bitnear.llm.packing import pack_documents, packing_digest
+from bitnear.llm.packing import packed_digest
 from bitnear.llm.token_counts import count_tokens
 from bitnear.llm.token_store import stored_documents
 
@@ -24,11 +23,11 @@ def op4_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op5_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return packing_digest(pack_documents(table(spark, sf_dir, "documents")))
+    return packed_digest(table(spark, sf_dir, "documents"))
 
 
 def op6_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return near_duplicates(table(spark, sf_dir, "documents"))
+    return near_dedup.near_duplicates(table(spark, sf_dir, "documents"))
 
 
 def op1_exact_top_k(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -68,4 +67,4 @@ _ALL = [
     op10_token_store,
 ]
 QUERIES = {query.__name__: query for query in _ALL}
-ORACLES: dict[str, str] = {"op1_exact_top_k": topk.ORACLE, "op3_line_dedup": line_dedup.ORACLE, "op4_mixing": mixing.ORACLE}
+ORACLES: dict[str, str] = {"op1_exact_top_k": topk.ORACLE, "op3_line_dedup": line_dedup.ORACLE, "op4_mixing": mixing.ORACLE, "op6_near_dedup": near_dedup.ORACLE}

@@ -15,7 +15,7 @@ from bitnear.llm.langid import UNKNOWN, fit, identify
 from bitnear.llm.line_dedup import dedup_lines
 from bitnear.llm.mixing import mix
 from bitnear.llm.near_dedup import near_duplicates
-from bitnear.llm.packing import pack_documents, packing_digest
+from bitnear.llm.packing import packed_digest
 
 #: A language must hold this share of the probability, or the document is rejected.
 LEAST_SCORE = 0.5
@@ -58,7 +58,7 @@ def mix_sources(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 def pack(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Places all tokens into training sequences."""
-    return packing_digest(pack_documents(docs))
+    return packed_digest(docs)
 
 
 STAGES = [

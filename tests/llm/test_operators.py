@@ -30,6 +30,15 @@ def test_chunked_ids_are_the_tokenizers(odd_docs):
     assert [b + np.array([1], "<u4").tobytes() for b in codec().encode(texts)] == whole_ids(texts)
 
 
+def test_random_texts_have_the_tokenizers_ids():
+    import random
+
+    rng = random.Random(1)
+    pool = "abcXYZ019 _-.,'\u2019\xe9\xc9e\u0301\xdf\u03a3\u0391\xb2\xbd\u2167\u4e00\u65e5\u0661\xa0\x85\t\u0130tsde 'll're'd#<|>\xaa\xba\u200d\u01c5\ufb01"
+    texts = ["".join(rng.choice(pool) for _ in range(rng.randint(0, 60))) for _ in range(3000)]
+    assert [b + np.array([1], "<u4").tobytes() for b in codec().encode(texts)] == whole_ids(texts)
+
+
 def test_store_round_trip(spark, odd_docs, tmp_path):
     path = str(tmp_path / "store")
     token_store.write_store(odd_docs, path)
