@@ -25,6 +25,7 @@ import hashlib
 import uuid
 import zlib
 from collections.abc import Iterator
+from functools import partial
 
 import numpy as np
 import pyarrow as pa
@@ -227,9 +228,12 @@ def _missing_refs(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]
         yield pa.RecordBatch.from_arrays([pa.array(part, pa.int32()), pa.array(seq, pa.int64()), pa.array(want, pa.binary())], ["part", "seq", "d"])
 
 
-def _restored(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+_RESTORED = "part int, seq long, doc_id long, n_tokens long, start_in_part long, ids binary, ids_crc32 long, leaf binary"
+
+
+def _restored(with_ids: bool, batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     for batch in slices(batches, 256):
-        cols: dict[str, list] = {c: [] for c in ("part", "seq", "doc_id", "n_tokens", "start_in_part", "ids", "leaf")}
+        cols: dict[str, list] = {c.split()[0]: [] for c in _RESTORED.split(", ")}
         for row in batch.to_pylist():
             chunks = _held_chunks(row)
             for x in row.get("found") or ():
@@ -237,17 +241,19 @@ def _restored(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
                     raise ValueError(f"chunk {x['d'].hex()} is damaged")
                 chunks[x["d"]] = x["chunk"]
             ids = b"".join([chunks[d] for d in _split(row["recipe"])])
-            row["ids"] = np.frombuffer(ids, f"<u{row['width']}").astype("<u4").tobytes()
+            ids = np.frombuffer(ids, f"<u{row['width']}").astype("<u4").tobytes()
+            row["ids"], row["ids_crc32"] = ids if with_ids else None, zlib.crc32(ids)
             row["leaf"] = _leaf(row["doc_id"], row["n_tokens"], row["recipe"])
             for c, values in cols.items():
                 values.append(row[c])
-        kinds = [pa.int32(), pa.int64(), pa.int64(), pa.int64(), pa.int64(), pa.binary(), pa.binary()]
+        kinds = [pa.int32(), pa.int64(), pa.int64(), pa.int64(), pa.int64(), pa.binary(), pa.int64(), pa.binary()]
         yield pa.RecordBatch.from_arrays([pa.array(v, t) for v, t in zip(cols.values(), kinds, strict=True)], list(cols))
 
 
-def read_store(spark: SparkSession, path: str) -> DataFrame:
+def read_store(spark: SparkSession, path: str, with_ids: bool = True) -> DataFrame:
     """``doc_id, start, ids`` (unsigned 32-bit) and more of every document, rebuilt from recipes; each chunk is checked by its digest.
 
+    ``with_ids=False`` leaves the ids themselves out (null); ``ids_crc32`` and ``leaf`` are of the rebuilt ids in any case.
     Documents whose chunks all lie in their own record stream through; only the others join the shared chunks.
     """
     records = spark.read.schema(RECORD).parquet(path).where("kind = 'record'").drop("kind", "n_docs", "root")
@@ -256,12 +262,12 @@ def read_store(spark: SparkSession, path: str) -> DataFrame:
         bases.append((row["part"], total))
         total += row["n_tokens"]
     whole = records.where(F.length("recipe") == F.length("held"))
-    partial = records.where(F.length("recipe") != F.length("held"))
-    refs = partial.select("part", "seq", "doc_id", "recipe", "held").mapInArrow(_missing_refs, "part int, seq long, d binary")
+    incomplete = records.where(F.length("recipe") != F.length("held"))
+    refs = incomplete.select("part", "seq", "doc_id", "recipe", "held").mapInArrow(_missing_refs, "part int, seq long, d binary")
     chunks = records.where(F.length("shared") > 0).mapInArrow(_shared_chunks, "d binary, chunk binary")
     found = refs.join(chunks, "d").groupBy("part", "seq").agg(F.collect_list(F.struct("d", "chunk")).alias("found"))
-    kinds = "part int, seq long, doc_id long, n_tokens long, start_in_part long, ids binary, leaf binary"
-    rebuilt = whole.mapInArrow(_restored, kinds).unionByName(partial.join(found, ["part", "seq"], "left").mapInArrow(_restored, kinds))
+    restore = partial(_restored, with_ids)
+    rebuilt = whole.mapInArrow(restore, _RESTORED).unionByName(incomplete.join(found, ["part", "seq"], "left").mapInArrow(restore, _RESTORED))
     base = spark.createDataFrame(bases, "part int, base long")
     return rebuilt.join(F.broadcast(base), "part").withColumn("start", F.col("base") + F.col("start_in_part")).drop("base")
 
@@ -273,7 +279,7 @@ def manifest(spark: SparkSession, path: str) -> DataFrame:
 
 def damaged_parts(spark: SparkSession, path: str) -> DataFrame:
     """Parts whose Merkle root does not follow from their records; none in a sound store."""
-    leaves = read_store(spark, path).select("part", "seq", "leaf")
+    leaves = read_store(spark, path, with_ids=False).select("part", "seq", "leaf")
 
     def roots(key, pdf):
         import pandas as pd
@@ -290,9 +296,4 @@ def stored_documents(docs: DataFrame, tokenizer: str | None = None) -> DataFrame
     path = f"{shared_dir(spark)}/token-store-{uuid.uuid4().hex}"
     write_store(docs, path, tokenizer)
 
-    def crc(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in slices(batches, 256):
-            sums = pa.array([zlib.crc32(b) for b in batch.column(3).to_pylist()], pa.int64())
-            yield pa.RecordBatch.from_arrays([*batch.columns[:3], sums], ["doc_id", "start", "n_tokens", "ids_crc32"])
-
-    return read_store(spark, path).select("doc_id", "start", "n_tokens", "ids").mapInArrow(crc, "doc_id long, start long, n_tokens long, ids_crc32 long")
+    return read_store(spark, path, with_ids=False).select("doc_id", "start", "n_tokens", "ids_crc32")

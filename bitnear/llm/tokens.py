@@ -1,29 +1,32 @@
-"""Encoding whole texts with a public tokenizer file, memoised by white-space chunk.
-
-The word-level tokenizer drops white space and never merges across it, so the ids of a text are the ids of
-its chunks in order.  Every distinct chunk is encoded once per worker and kept as packed little-endian bytes;
-a text is then one ``bytes.join``.  The memo is bounded: past ``MEMO_ENTRIES`` a new generation begins, which takes over
-from the one before it what is still in use.
-Texts which hold the separators 0x1C-0x1F (white space for Python's ``split`` but not for the tokenizer) are
-encoded whole, as are chunks of more than ``LONG_CHUNK`` characters.
-
-A chunk that is letters plus trailing ASCII punctuation - nearly all of them - skips the regular expressions of the
-tokenizer's first steps: its lower-cased letters go to the merge model directly and the punctuation run, which the
-tokenizer always separates from letters, is looked up.  Everything else takes the tokenizer's own path.
+"""Encoding whole texts with a public tokenizer file, memoised by pre-token.
+
+The word-level tokenizer normalises and lower-cases a text, cuts it into pre-tokens by a pattern, drops the white space
+between them and merges inside each.  Here the pattern, read from the tokenizer's file, runs over the text, and every
+distinct pre-token goes to the merge model once per worker; its ids are kept as packed little-endian bytes, and a text
+is one ``bytes.join``.  The memo is bounded: past ``MEMO_ENTRIES`` a new generation begins, which takes over from the
+one before it what is still in use.
+
+Texts whose normalisation or folding depends on more than single characters, texts that may hold special tokens, and the
+separators 0x1C-0x1F, on which libraries disagree whether they are white space, take the tokenizer's own path.
 """
 
 from __future__ import annotations
 
+import json
 import os
 import re
-import string
 import unicodedata
 from array import array
 
-MEMO_ENTRIES = 250_000
-LONG_CHUNK = 64
+import regex
+
+MEMO_ENTRIES = 200_000
+LONGEST_KEPT = 64
 #: Letters whose lower case depends on their place or is more than one letter.
 _FOLDS_ODDLY = re.compile("[\u03a3\u0130]").search
+_SEPARATORS = re.compile("[\x1c-\x1f]").search
+#: Numbers besides 0-9, which the plain module files under letters or elsewhere.
+_OTHER_NUMBERS = regex.compile(r"[^\P{N}0-9]").search
 _CODECS: dict[str, "ChunkCodec"] = {}
 
 
@@ -54,48 +57,19 @@ def _packed(ids: list[int]) -> bytes:
 
 
 class _Memo(dict):
-    """Ids of chunks; one that isn't there is encoded on the way."""
-
-    def __init__(self, tokenizer, older: dict[str, bytes], cores: "_Cores", runs: dict[str, bytes]):
-        super().__init__()
-        self.tokenizer, self.older, self.cores, self.runs = tokenizer, older, cores, runs
-
-    def __missing__(self, chunk: str) -> bytes:
-        if chunk in self.older:
-            ids = self[chunk] = self.older[chunk]
-            return ids
-        letters = chunk.rstrip(string.punctuation)
-        ids = self.cores[letters] if letters.isalpha() else None
-        if ids is None:  # of another make, or its letters need the tokenizer's own steps
-            ids = _packed(self.tokenizer.encode(chunk, add_special_tokens=False).ids)
-        elif len(letters) < len(chunk):
-            run = chunk[len(letters) :]
-            if run not in self.runs:
-                self.runs[run] = _packed(self.tokenizer.encode(run, add_special_tokens=False).ids)
-            ids += self.runs[run]
-        if len(chunk) <= LONG_CHUNK:
-            self[chunk] = ids
-        return ids
+    """Ids of pre-tokens; one that isn't there is encoded on the way."""
 
-
-class _Cores(dict):
-    """Ids of runs of letters; None where case folding or normalisation needs the tokenizer's own steps."""
-
-    def __init__(self, model, older: dict[str, bytes | None], shown: list[str]):
+    def __init__(self, model, older: dict[str, bytes]):
         super().__init__()
-        self.model, self.older, self.shown = model, older, shown
-
-    def __missing__(self, letters: str) -> bytes | None:
-        if letters in self.older:
-            ids = self.older[letters]
-        elif letters.isascii():
-            ids = _packed([t.id for t in self.model.tokenize(letters.lower())])
-        elif unicodedata.is_normalized("NFC", letters) and not _FOLDS_ODDLY(letters):
-            ids = _packed([t.id for t in self.model.tokenize("".join(map(self.shown.__getitem__, letters.lower().encode())))])
-        else:
-            ids = None
-        if len(letters) <= LONG_CHUNK:
-            self[letters] = ids
+        self.model, self.older, self.shown = model, older, _byte_letters()
+
+    def __missing__(self, piece: str) -> bytes:
+        ids = self.older.get(piece)
+        if ids is None:
+            seq = piece if piece.isascii() and piece.isalnum() else "".join(map(self.shown.__getitem__, piece.encode()))
+            ids = _packed([t.id for t in self.model.tokenize(seq)])
+        if len(piece) <= LONGEST_KEPT:
+            self[piece] = ids
         return ids
 
 
@@ -105,30 +79,30 @@ class ChunkCodec:
         from tokenizers import Tokenizer
 
         self.tokenizer = Tokenizer.from_file(path)
-        self.cores = _Cores(self.tokenizer.model, {}, _byte_letters())
-        self.memo = _Memo(self.tokenizer, {}, self.cores, {})
-
-    def _next_generation(self) -> None:
-        """What is past its size becomes the older generation, without the one before."""
-        if len(self.cores) > MEMO_ENTRIES // 2:
-            self.cores.older.clear()
-            self.cores = _Cores(self.cores.model, dict(self.cores), self.cores.shown)
-            self.memo.cores = self.cores
-        if len(self.memo) > MEMO_ENTRIES:
-            self.memo.older.clear()
-            self.memo = _Memo(self.tokenizer, dict(self.memo), self.cores, {})
+        with open(path, encoding="utf-8") as f:  # on the worker's own disk, with the library
+            steps = json.load(f)["pre_tokenizer"]["pretokenizers"]
+        pattern = next(x["pattern"]["Regex"] for x in steps if x["type"] == "Split")
+        self.pieces = regex.compile(pattern).findall
+        # the same pattern for the plain module, which is faster; letters first: nothing else begins with one
+        parts = sorted(pattern.split("|"), key=lambda x: x != r"[\p{L}]+")
+        ascii_forms = {r"[\p{L}]+": "[a-z]+", r"[\p{N}]": "[0-9]", r"[^\s\p{L}\p{N}]+": r"[^\sa-z0-9]+"}
+        wide_forms = {r"[\p{L}]+": r"[^\W\d_]+", r"[\p{N}]": "[0-9]", r"[^\s\p{L}\p{N}]+": r"(?:[^\s\w]|_)+"}
+        self.ascii_pieces = re.compile("|".join(ascii_forms.get(x, x) for x in parts), re.ASCII).findall
+        self.wide_pieces = re.compile("|".join(wide_forms.get(x, x) for x in parts)).findall
+        self.memo = _Memo(self.tokenizer.model, {})
 
     def encode(self, texts: list[str | None]) -> list[bytes]:
         """Ids of each text as little-endian unsigned 32-bit integers; a null text has none."""
-        self._next_generation()
+        if len(self.memo) > MEMO_ENTRIES:
+            self.memo.older.clear()
+            self.memo = _Memo(self.tokenizer.model, dict(self.memo))
         out = []
         for text in texts:
             if not text:
                 out.append(b"")
-            elif any(sep in text for sep in "\x1c\x1d\x1e\x1f"):
+            elif "<|" in text or _SEPARATORS(text) or not (text.isascii() or (unicodedata.is_normalized("NFC", text) and not _FOLDS_ODDLY(text))):
                 out.append(_packed(self.tokenizer.encode(text, add_special_tokens=False).ids))
             else:
-                if "<|" not in text and (text.isascii() or (unicodedata.is_normalized("NFC", text) and not _FOLDS_ODDLY(text))):
-                    text = text.lower()  # what the tokenizer does after its special tokens; fewer distinct chunks
-                out.append(b"".join(map(self.memo.__getitem__, text.split())))
+                find = self.ascii_pieces if text.isascii() else self.pieces if _OTHER_NUMBERS(text) else self.wide_pieces
+                out.append(b"".join(map(self.memo.__getitem__, find(text.lower()))))
         return out
