@@ -1,14 +1,18 @@
 """Language-model scores of whole texts, learned from all training documents.
 
 Tokens are words with A-Z lower-cased, known by 64-bit hashes (two of a thousand million words share one with odds of
-2 %), and one end per document.  Counting shuffles (hash, count), once per task and distinct word.
+2 %), and one end per document.  An n-gram is known by a 64-bit hash of its words' hashes.
 
-Two thresholds are shares of all training tokens, so what passes them is bounded by their inverses at any size:
+Every word counts, and every pair and triple seen ``LEAST`` times in training is kept, at any size: nothing of the model
+is broadcast or collected.  Documents are staged in chunks of about ``CHUNK`` tokens.  A chunk asks the shards (ranges of
+n-gram hashes, as many as the tokens need) for what its texts hold, in two rounds:
 
-* words of at least ``COMMON`` of the tokens (at most 2^20) are broadcast with their counts.  All other tokens of a
-  document shuffle to the count table by hash, so no hash there is hot;
-* n-grams of at least ``KEPT`` of the tokens (at most 2^17 a level) enter the trie.  A frequent n-gram consists of
-  frequent n-grams: pairs are counted between frequent words only, triples over frequent pairs only, exactly.
+* its own training counts go out, the counts over all training documents come back;
+* what follows a kept context is summed up; of the chunks that hold an n-gram, the one that its shard calls the owner
+  reports it, so it counts once.
+
+A key goes to its shard once per chunk, however often it occurs, so no hash is hot.  The trie of a chunk has the kept
+n-grams of its texts with the counts and back-off weights of the whole model.
 
 Score of a token: the n-gram model where it knows the context, else the smoothed unigram (count + 1) / (N + V + 1).
 
@@ -23,17 +27,18 @@ from collections.abc import Iterator
 import numpy as np
 import pyarrow as pa
 import xxhash
+from pyspark import TaskContext
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from bitnear.llm.common import slices, stage
-from bitnear.llm.ngram_trie import NgramTrie, build
+from bitnear.llm.common import rows_per_part, slices, stage
+from bitnear.llm.ngram_trie import build
 
 FOLDS, HELD_OUT = 7, 2
-COMMON = 2.0**-20
-KEPT = 2.0**-17
 LEAST = 2
-_FLUSH = 1_000_000
+DISCOUNT = 0.75
+CHUNK = 1_000_000
+SHARD_TOKENS = 1_500_000
 _MEMO_WORDS = 100_000
 
 
@@ -46,7 +51,8 @@ class _WordHashes(dict):
 
 
 _HASHES = _WordHashes()
-END = xxhash.xxh3_64_intdigest(b"") - (1 << 63)
+#: Before each text; no word holds a blank.
+START = xxhash.xxh3_64_intdigest(b" ") - (1 << 63)
 
 
 def held_out(doc_id: Column) -> Column:
@@ -65,173 +71,272 @@ def token_hashes(texts: list[str | None]) -> tuple[np.ndarray, np.ndarray]:
     return np.fromiter(map(_HASHES.__getitem__, words), np.int64, len(words)), np.array(begins, np.int64)
 
 
-class _Sums:
-    """Counts by key, kept as sorted arrays and given out when they are many."""
-
-    def __init__(self):
-        self.parts: list[tuple[np.ndarray, np.ndarray]] = []
-        self.size = 0
+def _packed(values: np.ndarray) -> bytes:
+    """64-bit integers by byte planes, compressed."""
+    raw = np.ascontiguousarray(values).view(np.uint8).reshape(-1, 8).T.tobytes()
+    return len(raw).to_bytes(8, "little") + pa.compress(raw, codec="zstd", asbytes=True)
 
-    def add(self, keys: np.ndarray) -> None:
-        found = np.unique(keys, return_counts=True)
-        self.parts.append(found)
-        self.size += len(found[0])
-        if self.size > 2 * _FLUSH:
-            self.parts = [self.merged()]
-            self.size = len(self.parts[0][0])
 
-    def merged(self) -> tuple[np.ndarray, np.ndarray]:
-        keys = np.concatenate([k for k, _ in self.parts]) if self.parts else np.zeros(0, np.int64)
-        counts = np.concatenate([c for _, c in self.parts]) if self.parts else np.zeros(0, np.int64)
-        found, at = np.unique(keys, return_inverse=True)
-        return found, np.bincount(at, counts, len(found)).astype(np.int64)
+def _unpacked(raw: bytes, kind=np.int64) -> np.ndarray:
+    size = int.from_bytes(raw[:8], "little")
+    if not size:
+        return np.zeros(0, kind)
+    planes = np.frombuffer(pa.decompress(raw[8:], size, codec="zstd", asbytes=True), np.uint8)
+    return np.ascontiguousarray(planes.reshape(8, -1).T).reshape(-1).view(kind)
 
-    def give(self, least: int) -> Iterator[pa.RecordBatch]:
-        """All sums as record batches if there are at least so many."""
-        if self.size and self.size >= least:
-            keys, counts = self.merged()
-            self.parts, self.size = [], 0
-            for lo in range(0, len(keys), 100_000):
-                yield pa.RecordBatch.from_arrays([pa.array(keys[lo : lo + 100_000]), pa.array(counts[lo : lo + 100_000])], ["key", "n"])
 
+def _packed_keys(keys: np.ndarray) -> bytes:
+    return _packed(np.diff(keys, prepend=np.uint64(0)))
 
-def _counted(keys_of):
-    """Sums of the keys that ``keys_of`` finds in lists of texts; several keys sets may come back."""
 
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        sums = _Sums()
-        for batch in slices(batches, 512):
-            sums.add(keys_of(batch.column(0).to_pylist()))
-            yield from sums.give(_FLUSH)
-        yield from sums.give(1)
-
-    return run
+def _unpacked_keys(raw: bytes) -> np.ndarray:
+    return np.cumsum(_unpacked(raw, np.uint64), dtype=np.uint64)
 
 
-def _total(texts: DataFrame, keys_of) -> DataFrame:
-    return texts.mapInArrow(_counted(keys_of), "key long, n long").groupBy("key").agg(F.sum("n").alias("n"))
+_CHUNKS = "chunk long, n_train long, docs binary, trains binary, begins binary, words binary, tokens binary"
 
 
-def _words_of(texts: list[str | None], hashes: np.ndarray, numbers: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """n-gram word of each token (-1: none) with a 0 before each text, and where the zeros are."""
-    found, begins = token_hashes(texts)
-    at = np.minimum(np.searchsorted(hashes, found), len(hashes) - 1)
-    words = np.where(hashes[at] == found, numbers[at], -1) if len(hashes) else np.full(len(found), -1)
-    return np.insert(words, begins[:-1], 0), begins[:-1] + np.arange(len(begins) - 1)
+def _chunked(tokens: int):
+    """Texts as numbers into the rising word hashes of their chunk, which has about so many tokens."""
 
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        context = TaskContext.get()
+        number = (context.partitionId() if context else 0) << 32
+        parts: list[tuple] = []
+
+        def give() -> pa.RecordBatch:
+            words, numbers = np.unique(np.concatenate([p[3] for p in parts]), return_inverse=True)
+            lengths, trains = np.concatenate([p[2] for p in parts]), np.concatenate([p[1] for p in parts])
+            docs = pa.concat_arrays([p[0] for p in parts])
+            known = docs.is_valid().to_numpy(zero_copy_only=False).astype(np.int64)
+            ids = np.concatenate([docs.fill_null(0).to_numpy(zero_copy_only=False), known])
+            columns = [_packed(a.astype(np.int64)) for a in (ids, trains, np.concatenate([[0], np.cumsum(lengths)]), np.diff(words, prepend=0), numbers)]
+            return pa.RecordBatch.from_pylist([dict(zip(("docs", "trains", "begins", "words", "tokens"), columns), chunk=number, n_train=int(lengths[trains].sum()))], pa.schema([("chunk", pa.int64()), ("n_train", pa.int64()), *((c, pa.binary()) for c in ("docs", "trains", "begins", "words", "tokens"))]))
+
+        size = 0
+        for batch in slices(batches, 64):
+            found, begins = token_hashes(batch.column(1).to_pylist())
+            parts.append((batch.column(0), batch.column(2).to_numpy(zero_copy_only=False).astype(bool), np.diff(begins), found))
+            size += len(found)
+            if size >= tokens:
+                yield give()
+                parts, size, number = [], 0, number + 1
+        if parts:
+            yield give()
 
-def _pair_keys(shared):
-    def keys(texts: list[str | None]) -> np.ndarray:
-        hashes, numbers, n_words = shared.value
-        words, zeros = _words_of(texts, hashes, numbers)
-        ok = (words[:-1] >= 0) & (words[1:] >= 0)
-        ok[zeros[1:] - 1] = False
-        return words[:-1][ok] * n_words + words[1:][ok]
-
-    return keys
-
+    return run
 
-def _triple_keys(shared):
-    def keys(texts: list[str | None]) -> np.ndarray:
-        hashes, numbers, n_words, pairs = shared.value
-        words, zeros = _words_of(texts, hashes, numbers)
-        code = words[:-1] * n_words + words[1:]
-        at = np.minimum(np.searchsorted(pairs, code), max(0, len(pairs) - 1))
-        ok = (words[:-1] >= 0) & (words[1:] >= 0) & (pairs[at] == code if len(pairs) else False)
-        ok[zeros[1:] - 1] = False
-        ok3 = ok[:-1] & ok[1:]
-        return code[:-1][ok3] * n_words + words[2:][ok3]
 
-    return keys
+def _mixed(a: np.ndarray, b: np.ndarray, order: int) -> np.ndarray:
+    """Hashes of n-grams from those of their contexts and last words."""
+    x = a.view(np.uint64) * np.uint64(0x9E3779B97F4A7C15) ^ (b.view(np.uint64) + np.uint64(0xD1B54A32D192ED03 * order & (1 << 64) - 1))
+    for shift, factor in ((29, 0xBF58476D1CE4E5B9), (32, 0x94D049BB133111EB)):
+        x = (x ^ (x >> np.uint64(shift))) * np.uint64(factor)
+    return x ^ (x >> np.uint64(31))
+
+
+class _Chunk:
+    """The texts of a chunk and the n-grams in them.
+
+    ``seq`` holds word numbers with a start before each text.  By order (1, 2, 3): ``ends``, the places in ``seq`` where
+    an n-gram ends; ``keys``, its rising distinct hashes; ``of``, the key's number by place (-1: none).
+    """
+
+    def __init__(self, row: dict):
+        ids = _unpacked(row["docs"])
+        self.docs = pa.array(ids[: len(ids) // 2], mask=ids[len(ids) // 2 :] == 0)
+        self.trains = _unpacked(row["trains"]).astype(bool)
+        self.begins = _unpacked(row["begins"])
+        words = np.concatenate([np.cumsum(_unpacked(row["words"])), [START]])
+        self.starts = self.begins[:-1] + np.arange(len(self.trains))
+        self.seq = np.insert(_unpacked(row["tokens"]), self.begins[:-1], len(words) - 1)
+        self.is_start = np.zeros(len(self.seq), bool)
+        self.is_start[self.starts] = True
+        counted = np.repeat(self.trains, np.diff(self.begins) + 1)
+        hashes = words[self.seq]
+        one = _mixed(words, np.zeros(len(words), np.int64), 1)
+        two = _mixed(hashes[:-1], hashes[1:], 2)
+        three = _mixed(two[:-1].view(np.int64), hashes[2:], 3)
+        rising = np.argsort(one)
+        rank = np.empty(len(one), np.int64)
+        rank[rising] = np.arange(len(one))
+        self.keys, self.of = [one[rising]], [rank[self.seq]]
+        self.counts = [np.bincount(self.of[0], counted, len(one)).astype(np.int64)]
+        for order, found in ((2, two), (3, three)):
+            ends = np.arange(order - 1, len(self.seq))
+            inside = np.ones(len(ends), bool)
+            for back in range(order - 1):
+                inside &= ~self.is_start[ends - back]
+            keys, number = np.unique(found[inside], return_inverse=True)
+            of = np.full(len(self.seq), -1, np.int64)
+            of[ends[inside]] = number
+            self.keys.append(keys)
+            self.of.append(of)
+            self.counts.append(np.bincount(number, counted[ends[inside]], len(keys)).astype(np.int64))
+        sizes = np.cumsum([0, *map(len, self.keys)])
+        every = np.concatenate(self.keys)
+        self.order = np.argsort(every, kind="stable")
+        self.sorted = every[self.order]
+        self.cuts = sizes[1:-1]
+
+    def by_order(self, values: np.ndarray) -> list[np.ndarray]:
+        """Values in the order of ``sorted`` dealt to words, pairs, triples."""
+        out = np.empty_like(values)
+        out[self.order] = values
+        return np.split(out, self.cuts)
+
+    def context_of(self, order: int) -> np.ndarray:
+        """Number of the context (of the order below) by n-gram of this order."""
+        at = np.flatnonzero(self.of[order - 1] >= 0)
+        out = np.empty(len(self.keys[order - 1]), np.int64)
+        out[self.of[order - 1][at]] = self.of[order - 2][at - 1]
+        return out
+
+    def last_of(self, order: int) -> np.ndarray:
+        """Number of the n-gram without its first word."""
+        at = np.flatnonzero(self.of[order - 1] >= 0)
+        out = np.empty(len(self.keys[order - 1]), np.int64)
+        out[self.of[order - 1][at]] = self.of[order - 2][at]
+        return out
+
+
+_ASKS = "shard long, chunk long, keys binary, a binary, b binary, owned long"
+_SAYS = "chunk long, round int, shard long, a binary, b binary, owned long"
+
+
+def _asks(chunk: int, keys: np.ndarray, a: np.ndarray, b: np.ndarray, shards: int, owned: int) -> Iterator[tuple]:
+    shard = ((keys >> np.uint64(32)) * np.uint64(shards) >> np.uint64(32)).astype(np.int64)
+    found, begin = np.unique(shard, return_index=True)
+    for k, (s, lo, hi) in enumerate(zip(found, begin, [*begin[1:], len(keys)])):
+        yield int(s), chunk, _packed_keys(keys[lo:hi]), _packed(a[lo:hi]), _packed(b[lo:hi]), 0 if k else owned
+
+
+def _batch(rows: list[tuple], names: list[str], kinds: list) -> pa.RecordBatch:
+    columns = list(zip(*rows)) if rows else [()] * len(names)
+    return pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(columns, kinds)], names)
+
+
+def _ask_batch(rows: list[tuple]) -> pa.RecordBatch:
+    return _batch(rows, ["shard", "chunk", "keys", "a", "b", "owned"], [pa.int64(), pa.int64(), pa.binary(), pa.binary(), pa.binary(), pa.int64()])
+
+
+def _first_asks(shards: int):
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in slices(batches, 1):
+            row = batch.to_pylist()[0]
+            chunk = _Chunk(row)
+            counts = np.concatenate(chunk.counts)[chunk.order]
+            yield _ask_batch(list(_asks(row["chunk"], chunk.sorted, counts, np.zeros(0, np.int64), shards, 0)))
 
+    return run
 
-def _collected(counts: DataFrame, least: float) -> tuple[np.ndarray, np.ndarray]:
-    """Keys in rising order and counts of what reaches the threshold (its inverse bounds how many)."""
-    table = counts.where(F.col("n") >= least).toArrow()
-    keys, n = table.column("key").to_numpy(), table.column("n").to_numpy()
-    order = np.argsort(keys)
-    return keys[order], n[order]
 
+def _answered(round_: int):
+    """Sums of the asked keys over all chunks, in the order in which each chunk asked."""
 
-class LanguageModel:
-    """What was learned: the count table (distributed), totals, common words and the trie (both bounded)."""
+    def run(asks: pa.Table) -> pa.Table:
+        rows = sorted(asks.to_pylist(), key=lambda r: r["chunk"])
+        keys = [_unpacked_keys(r["keys"]) for r in rows]
+        found, first, number = np.unique(np.concatenate(keys), return_index=True, return_inverse=True)
+        cuts = np.cumsum([len(k) for k in keys])[:-1]
+        sums = [np.bincount(number, np.concatenate([_unpacked(r[c]) for r in rows]), len(found)).astype(np.int64)[number] for c in ("a", "b")[:round_]]
+        if round_ == 1:
+            owner = np.zeros(len(number), np.int64)
+            owner[first] = sums[0][first] >= LEAST
+            sums.append(owner)
+        said = [(r["chunk"], round_, r["shard"], _packed(a), _packed(b), r["owned"]) for r, a, b in zip(rows, *(np.split(s, cuts) for s in sums))]
+        return pa.Table.from_batches([_batch(said, ["chunk", "round", "shard", "a", "b", "owned"], [pa.int64(), pa.int32(), pa.int64(), pa.binary(), pa.binary(), pa.int64()])])
 
-    def __init__(self, train: DataFrame):
-        spark = train.sparkSession
-        texts = train.select(F.col("text").cast("string").alias("text"))
-        self.counts, _ = stage(_total(texts, lambda rows: token_hashes(rows)[0]), "word-counts")
-        total = self.counts.agg(F.coalesce(F.sum("n"), F.lit(0)).alias("n"), F.count(F.lit(1)).alias("v")).first()
-        self.n, self.v = int(total["n"]), int(total["v"])
-        self.common, self.common_counts = _collected(self.counts, max(1.0, COMMON * self.n))
-        least = max(float(LEAST), KEPT * self.n)
-        frequent = np.flatnonzero(self.common_counts >= least)
-        numbers = np.arange(1, len(frequent) + 1)
-        n_words = len(frequent) + 1
-        self.word_of_common = np.full(len(self.common), -1, np.int64)
-        self.word_of_common[frequent] = numbers
-        lookup = (self.common[frequent], numbers, n_words)
-        shared = spark.sparkContext.broadcast(lookup)
-        pairs = _collected(_total(texts, _pair_keys(shared)), least)
-        shared = spark.sparkContext.broadcast((*lookup, pairs[0]))
-        triples = _collected(_total(texts, _triple_keys(shared)), least)
-        docs = int(self.common_counts[self.common == END].sum())
-        context_count = np.concatenate([[docs], np.where(self.common[frequent] == END, 1, self.common_counts[frequent])])
-        unigram = np.concatenate([[0.0], self.log_base(self.common_counts[frequent])])
-        self.trie = build(n_words, context_count, unigram, pairs, triples).to_bytes()
+    return run
 
-    def log_base(self, counts: np.ndarray) -> np.ndarray:
-        return np.log10((counts + 1) / (self.n + self.v + 1))
 
+def _said(answers: pa.Table, round_: int) -> list[np.ndarray]:
+    rows = sorted((r for r in answers.to_pylist() if r["round"] == round_), key=lambda r: r["shard"])
+    return [np.concatenate([np.zeros(0, np.int64), *(_unpacked(r[c]) for r in rows)]) for c in ("a", "b")]
+
+
+def _contexts(chunk: _Chunk, n: list[np.ndarray]) -> np.ndarray:
+    """Which of the chunk's keys, as sorted, are words or pairs that can be a kept context."""
+    kept = np.concatenate([n[0] >= LEAST, n[1] >= LEAST, np.zeros(len(n[2]), bool)])
+    return kept[chunk.order]
+
+
+def _second_asks(shards: int):
+    def run(chunks: pa.Table, answers: pa.Table) -> pa.Table:
+        row = chunks.to_pylist()[0]
+        chunk = _Chunk(row)
+        total, owner = _said(answers, 1)
+        n, own = chunk.by_order(total), chunk.by_order(owner)
+        sums, types = [], []
+        for order in (2, 3):
+            mine = (n[order - 1] >= LEAST) & (own[order - 1] > 0)
+            context, size = chunk.context_of(order)[mine], len(n[order - 2])
+            sums.append(np.bincount(context, n[order - 1][mine], size).astype(np.int64))
+            types.append(np.bincount(context, minlength=size).astype(np.int64))
+        rest = np.zeros(len(n[2]), np.int64)
+        wanted = _contexts(chunk, n)
+        a, b = (np.concatenate([*v, rest])[chunk.order][wanted] for v in (sums, types))
+        start = _mixed(np.array([START]), np.zeros(1, np.int64), 1)[0]
+        owned = int((((own[0] > 0) | ((n[0] == 1) & (chunk.counts[0] == 1))) & (chunk.keys[0] != start)).sum())
+        asks = list(_asks(row["chunk"], chunk.sorted[wanted], a, b, shards, owned))
+        nothing = _packed(np.zeros(0, np.int64))
+        return pa.Table.from_batches([_ask_batch(asks or [(0, row["chunk"], nothing, nothing, nothing, owned)])])
 
-_TRIES: dict[int, NgramTrie] = {}
+    return run
 
 
-def _scored(shared):
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        common, base, word_of, raw = shared.value
-        trie = NgramTrie.mapped(raw)
-        for batch in slices(batches, 512):
-            found, begins = token_hashes(batch.column(1).to_pylist())
-            at = np.minimum(np.searchsorted(common, found), max(0, len(common) - 1))
-            is_common = common[at] == found if len(common) else np.zeros(len(found), bool)
-            unigram = np.where(is_common, base[at], 0.0) if len(common) else np.zeros(len(found))
-            words = np.where(is_common, word_of[at], -1) if len(common) else np.full(len(found), -1)
-            first = np.zeros(len(found), bool)
-            first[begins[:-1]] = True
-            scores = trie.score(words, unigram, first)
-            rare = np.flatnonzero(~is_common)
-            offsets = np.searchsorted(rare, begins).astype(np.int32)
-            arrays = [
-                batch.column(0),
-                pa.array(np.diff(begins)),
-                pa.array(np.add.reduceat(is_common.astype(np.int64), begins[:-1])),
-                pa.array(np.add.reduceat(unigram, begins[:-1])),
-                pa.array(np.add.reduceat(scores, begins[:-1])),
-                pa.ListArray.from_arrays(pa.array(offsets), pa.array(found[rare])),
-            ]
-            yield pa.RecordBatch.from_arrays(arrays, ["doc_id", "n_tokens", "n_common", "base", "lm", "rare"])
+def _scored(n_tokens: int, n_words: int):
+    names = ["doc_id", "n_tokens", "n_known", "base_score", "score"]
+
+    def run(chunks: pa.Table, answers: pa.Table) -> pa.Table:
+        chunk = _Chunk(chunks.to_pylist()[0])
+        total, _ = _said(answers, 1)
+        n = chunk.by_order(total)
+        taken = np.zeros(len(chunk.sorted))
+        sums, types = _said(answers, 2)
+        taken[_contexts(chunk, n)] = sums - DISCOUNT * types
+        taken = chunk.by_order(taken)
+        unigram = np.log10((n[0] + 1) / (n_tokens + n_words + 1))
+        kept2, kept3 = np.flatnonzero(n[1] >= LEAST), np.flatnonzero(n[2] >= LEAST)
+        size = len(n[0])
+        codes = chunk.context_of(2)[kept2] * size + chunk.last_of(2)[kept2]
+        rising = np.argsort(codes)
+        place = np.full(len(n[1]), -1, np.int64)
+        place[kept2[rising]] = np.arange(len(kept2))
+        context, inner = place[chunk.context_of(3)[kept3]], place[chunk.last_of(3)[kept3]]
+        trie = build(size, n[0], unigram, (codes[rising], n[1][kept2[rising]]), (context, inner, n[2][kept3]), taken[0], taken[1][kept2[rising]], DISCOUNT)
+        words = chunk.of[0][~chunk.is_start]
+        pairs, triples = trie.score(chunk.context_of(2), chunk.last_of(2), unigram, chunk.context_of(3), chunk.last_of(3))
+        at, deep = chunk.of[1][~chunk.is_start], chunk.of[2][~chunk.is_start]
+        scores = pairs[at]
+        scores[deep >= 0] = triples[deep[deep >= 0]]
+        sums_of = lambda v: pa.array(np.add.reduceat(v, chunk.begins[:-1]))
+        columns = [chunk.docs, pa.array(np.diff(chunk.begins)), sums_of((n[0][words] > 0).astype(np.int64)), sums_of(unigram[words]), sums_of(scores)]
+        return pa.Table.from_arrays(columns, names)
 
     return run
 
 
-def score_documents(docs: DataFrame, model: LanguageModel) -> DataFrame:
-    """``doc_id, n_tokens, n_known, base_score, score`` of every whole text; ``score`` is the model's log10 probability."""
-    common_base = model.log_base(model.common_counts)
-    shared = docs.sparkSession.sparkContext.broadcast((model.common, common_base, model.word_of_common, model.trie))
-    picked = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
-    rows = picked.mapInArrow(_scored(shared), "doc_id long, n_tokens long, n_common long, base double, lm double, rare array<long>")
-    rows, _ = stage(rows.withColumn("row", F.monotonically_increasing_id()), "scored")
-    rare = rows.select("row", F.explode("rare").alias("key"))
-    own = model.counts.where(F.col("n") < max(1.0, COMMON * model.n))
-    log_base = F.log10((F.coalesce("n", F.lit(0)) + F.lit(1)) / F.lit(float(model.n + model.v + 1)))
-    sums = rare.join(own, "key", "left").groupBy("row").agg(F.sum(log_base).alias("rare_base"), F.count("n").alias("rare_known"))
-    joined = rows.drop("rare").join(sums, "row", "left")
-    more = F.coalesce("rare_base", F.lit(0.0))
-    return joined.select("doc_id", "n_tokens", (F.col("n_common") + F.coalesce("rare_known", F.lit(0))).alias("n_known"), (F.col("base") + more).alias("base_score"), (F.col("lm") + more).alias("score"))
+def score_documents(docs: DataFrame, trains: Column) -> DataFrame:
+    """``doc_id, n_tokens, n_known, train_tokens, base_score, score`` of every whole text.
+
+    ``score`` is the log10 probability under the model of the documents for which ``trains`` holds.
+    """
+    picked = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"), trains.alias("trains"))
+    chunks, _ = stage(picked.mapInArrow(_chunked(CHUNK), _CHUNKS), "chunks")
+    n_tokens = int(chunks.agg(F.coalesce(F.sum("n_train"), F.lit(0))).first()[0])
+    shards = rows_per_part(n_tokens, SHARD_TOKENS)
+    asks = chunks.mapInArrow(_first_asks(shards), _ASKS)
+    first, _ = stage(asks.groupBy("shard").applyInArrow(_answered(1), _SAYS), "counts")
+    asks = chunks.groupBy("chunk").cogroup(first.groupBy("chunk")).applyInArrow(_second_asks(shards), _ASKS)
+    second, _ = stage(asks.groupBy("shard").applyInArrow(_answered(2), _SAYS), "contexts")
+    n_words = int(second.agg(F.coalesce(F.sum("owned"), F.lit(0))).first()[0])
+    said = first.unionByName(second).groupBy("chunk")
+    scored = chunks.groupBy("chunk").cogroup(said).applyInArrow(_scored(n_tokens, n_words), "doc_id long, n_tokens long, n_known long, base_score double, score double")
+    return scored.withColumn("train_tokens", F.lit(n_tokens).cast("long"))
 
 
 def score_digest(docs: DataFrame) -> DataFrame:
     """Learns from documents outside the held-out fold and scores all."""
-    model = LanguageModel(docs.where(~held_out(F.col("doc_id"))))
-    scored = score_documents(docs, model)
-    return scored.select("doc_id", held_out(F.col("doc_id")).alias("held_out"), "n_tokens", "n_known", F.lit(model.n).cast("long").alias("train_tokens"), "base_score", "score")
+    scored = score_documents(docs, ~held_out(F.col("doc_id")))
+    return scored.select("doc_id", held_out(F.col("doc_id")).alias("held_out"), "n_tokens", "n_known", "train_tokens", "base_score", "score")

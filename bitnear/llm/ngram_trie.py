@@ -4,18 +4,11 @@ Level 2 holds, per word, its kept successors; level 3, per kept word pair, its k
 nodes of a level form one rising sequence (node number times span, plus word), coded by Elias and Fano: low bits
 packed, high bits in unary.  Pointers from nodes to their ranges are a second such sequence.  A word of level 3 is
 written relative to its context: as its rank among the successors of the word before it, which level 2 has in any case.
-Probabilities and back-off weights are 8-bit codes into per-level tables of 256 values.
-
-A trie is one block of bytes; workers map it into memory from a file that has no name any more.
+Probabilities and back-off weights are 16-bit codes on one fixed grid.
 """
 
 from __future__ import annotations
 
-import json
-import mmap
-import os
-import tempfile
-
 import numpy as np
 
 _ONE = np.uint64(1)
@@ -92,27 +85,28 @@ class EliasFano:
         begin = np.where(bucket > 0, self._select(np.maximum(bucket - 1, 0), zeros=True) - bucket + 1, 0)
         end = self._select(bucket, zeros=True) - bucket
         lo, hi = begin.copy(), end.copy()
-        while (open_ := lo < hi).any():
-            mid = (lo + hi) >> 1
-            less = open_ & (self._low(np.minimum(mid, self.n - 1)) < low)
-            hi = np.where(open_ & ~less, mid, hi)
-            lo = np.where(less, mid + 1, lo)
+        open_ = np.flatnonzero(lo < hi)
+        while len(open_):
+            mid = (lo[open_] + hi[open_]) >> 1
+            less = self._low(mid) < low[open_]
+            lo[open_] = np.where(less, mid + 1, lo[open_])
+            hi[open_] = np.where(less, hi[open_], mid)
+            open_ = open_[lo[open_] < hi[open_]]
         hit = (lo < end) & (self._low(np.minimum(lo, self.n - 1)) == low)
         return np.where(hit, lo, -1)
 
 
-def _codes(values: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """8-bit codes and their table: means of 256 equally frequent classes."""
-    if not len(values):
-        return np.zeros(0, np.uint8), np.zeros(256)
-    edges = np.unique(np.quantile(values, np.arange(1, 256) / 256))
-    code = np.searchsorted(edges, values, side="right")
-    total, count = np.bincount(code, values, 256), np.bincount(code, minlength=256)
-    return code.astype(np.uint8), total / np.maximum(1, count)
+#: log10 units in a step of the 16-bit codes; they reach down to -16.
+_STEP = 16 / 65535
+
+
+def _codes(values: np.ndarray) -> np.ndarray:
+    """16-bit codes on one fixed grid: the same n-gram has the same code in every trie."""
+    return np.rint(np.clip(-values / _STEP, 0, 65535)).astype(np.uint16)
 
 
 class NgramTrie:
-    """Levels of a model over n-gram words 0..n_words-1 (0 begins a text); see :func:`build` for the probabilities."""
+    """Levels of a model over n-gram words 0..n_words-1; see :func:`build` for the probabilities."""
 
     def __init__(self, meta: dict, arrays: dict[str, np.ndarray]):
         self.meta, self.arrays = meta, arrays
@@ -125,95 +119,61 @@ class NgramTrie:
         self.n_words, self.span3 = meta["n_words"], meta["span3"]
 
     def _value(self, name: str, at: np.ndarray) -> np.ndarray:
-        return self.arrays[f"{name}.table"][self.arrays[f"{name}.code"][at]]
+        return self.arrays[f"{name}.code"][at] * -_STEP
 
-    def score(self, words: np.ndarray, unigram: np.ndarray, first: np.ndarray) -> np.ndarray:
-        """log10 probability of each token.
+    def score(self, before: np.ndarray, word: np.ndarray, unigram: np.ndarray, context: np.ndarray, inner: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """log10 probabilities of the last words of pairs and of triples.
 
-        ``words``: n-gram word of each token, -1 if it has none; ``unigram``: log10 probability without context;
-        ``first``: True at the first token of each text.
+        ``before`` and ``word``: n-gram words of each pair; ``unigram``: log10 probability of each word without context;
+        ``context`` and ``inner``: which pairs are the first two and the last two words of each triple.
         """
-        n = len(words)
-        before = np.concatenate([[-1], words[:-1]])
-        before[first] = 0
-        pair = np.full(n, -1, np.int64)
-        both = np.flatnonzero((before >= 0) & (words >= 0))
-        code, back = np.unique(before[both] * self.n_words + words[both], return_inverse=True)
-        pair[both] = self.words2.find(code)[back]
-        known = before >= 0
-        weight = np.zeros(n)
-        weight[known] = self._value("backoff1", before[known])
-        out = weight + unigram
-        hit = pair >= 0
-        out[hit] = self._value("prob2", pair[hit])
-        context = np.concatenate([[-1], pair[:-1]])
-        context[first] = -1
-        triple = np.full(n, -1, np.int64)
-        deep = np.flatnonzero((context >= 0) & hit)
-        rank = pair[deep] - self.begin2.access(before[deep])
-        code, back = np.unique(context[deep] * self.span3 + rank, return_inverse=True)
-        triple[deep] = self.words3.find(code)[back]
-        has_context = (context >= 0) & (triple < 0)
-        out[has_context] += self._value("backoff2", context[has_context])
+        place = self.words2.find(before * self.n_words + word)
+        two = self._value("backoff1", before) + unigram[word]
+        hit = place >= 0
+        two[hit] = self._value("prob2", place[hit])
+        rank = np.full(len(place), -1, np.int64)
+        rank[hit] = place[hit] - self.begin2.access(np.arange(self.n_words))[before[hit]]
+        three = two[inner]
+        deep = np.flatnonzero(hit[context])
+        three[deep] += self._value("backoff2", place[context[deep]])
+        deep = deep[hit[inner[deep]]]
+        triple = self.words3.find(place[context[deep]] * self.span3 + rank[inner[deep]])
         hit = triple >= 0
-        out[hit] = self._value("prob3", triple[hit])
-        return out
-
-    def to_bytes(self) -> bytes:
-        head, blobs, at = {}, [], 0
-        for name, a in self.arrays.items():
-            raw = a.tobytes()
-            head[name] = [a.dtype.str, at, len(a)]
-            blobs.append(raw + bytes(-len(raw) % 8))
-            at += len(blobs[-1])
-        text = json.dumps({"meta": self.meta, "arrays": head}).encode()
-        text += b" " * (-len(text) % 8)
-        return len(text).to_bytes(8, "little") + text + b"".join(blobs)
+        three[deep[hit]] = self._value("prob3", triple[hit])
+        return two, three
 
-    @classmethod
-    def mapped(cls, raw: bytes) -> "NgramTrie":
-        """The trie in ``raw``, mapped into memory from a file which is unlinked at once."""
-        with tempfile.TemporaryFile() as f:
-            f.write(raw)
-            f.flush()
-            view = mmap.mmap(f.fileno(), os.fstat(f.fileno()).st_size, access=mmap.ACCESS_READ)
-        size = int.from_bytes(view[:8], "little")
-        head = json.loads(view[8 : 8 + size])
-        arrays = {name: np.frombuffer(view, kind, n, 8 + size + at) for name, (kind, at, n) in head["arrays"].items()}
-        return cls(head["meta"], arrays)
-
-
-def build(n_words: int, context_count: np.ndarray, unigram: np.ndarray, pairs: tuple[np.ndarray, np.ndarray], triples: tuple[np.ndarray, np.ndarray], discount: float = 0.75) -> NgramTrie:
+
+def build(n_words: int, context_count: np.ndarray, unigram: np.ndarray, pairs: tuple[np.ndarray, np.ndarray], triples: tuple[np.ndarray, np.ndarray, np.ndarray], taken1: np.ndarray, taken2: np.ndarray, discount: float = 0.75) -> NgramTrie:
     """Interpolated absolute discounting over kept n-grams.
 
     ``context_count[w]``: tokens that follow word w in training; ``unigram[w]``: log10 probability without context.
-    ``pairs``: rising codes ``before * n_words + word`` and counts.  ``triples``: rising codes ``(before2 * n_words +
-    before) * n_words + word`` and counts; both pairs inside a triple must be kept.  A context's back-off weight is all
-    that its kept successors leave, so n-grams that were pruned weigh as if unseen.
+    ``pairs``: rising codes ``before * n_words + word`` and counts.  ``triples``: places in ``pairs`` of the first two
+    words and of the last two, and counts.  ``taken1`` and ``taken2``: discounted counts of all kept successors of each
+    word and each pair in the whole model, of which the trie may hold a part.  A context's back-off weight is all that
+    its kept successors leave, so n-grams that were not kept weigh as if unseen.
     """
     codes2, counts2 = pairs
-    codes3, counts3 = triples
+    context, inner, counts3 = triples
     before, word = codes2 // n_words, codes2 % n_words
     share2 = np.maximum(counts2 - discount, 0) / np.maximum(1, context_count[before])
-    backoff1 = np.clip(1 - np.bincount(before, share2, n_words), 1e-9, 1)
+    backoff1 = np.clip(1 - taken1 / np.maximum(1, context_count), 1e-9, 1)
     prob2 = share2 + backoff1[before] * 10.0 ** unigram[word]
     begin2 = np.searchsorted(before, np.arange(n_words + 1))
-    context = np.searchsorted(codes2, codes3 // n_words)
-    middle = (codes3 // n_words) % n_words
-    inner = np.searchsorted(codes2, middle * n_words + codes3 % n_words)
-    share3 = np.maximum(counts3 - discount, 0) / np.maximum(1, counts2[context] if len(codes3) else counts3)
-    backoff2 = np.clip(1 - np.bincount(context, share3, len(codes2))[: len(codes2)], 1e-9, 1)
-    prob3 = share3 + (backoff2[context] * prob2[inner] if len(codes3) else 0.0)
+    share3 = np.maximum(counts3 - discount, 0) / np.maximum(1, counts2[context])
+    backoff2 = np.clip(1 - taken2 / np.maximum(1, counts2), 1e-9, 1)
+    prob3 = share3 + backoff2[context] * prob2[inner]
     span3 = max(1, int(np.diff(begin2).max())) if n_words else 1
-    rank = inner - begin2[middle] if len(codes3) else codes3
+    codes3 = context * span3 + inner - begin2[before[inner]]
+    rising = np.argsort(codes3)
+    context, codes3, prob3 = context[rising], codes3[rising], prob3[rising]
     arrays, sequences = {}, {}
     for name, values, universe in (
         ("words2", codes2, n_words * n_words), ("begin2", begin2, len(codes2) + 1),
-        ("words3", context * span3 + rank, len(codes2) * span3), ("begin3", np.searchsorted(context, np.arange(len(codes2) + 1)), len(codes3) + 1),
+        ("words3", codes3, len(codes2) * span3), ("begin3", np.searchsorted(context, np.arange(len(codes2) + 1)), len(codes3) + 1),
     ):
-        ef = EliasFano.of(np.sort(values), max(1, universe))
+        ef = EliasFano.of(values, max(1, universe))
         sequences[name] = [ef.n, ef.low_bits]
         arrays |= {f"{name}.{k}": a for k, a in ef.arrays.items()}
     for name, values in (("prob2", np.log10(prob2)), ("backoff1", np.log10(backoff1)), ("prob3", np.log10(prob3)), ("backoff2", np.log10(backoff2))):
-        arrays[f"{name}.code"], arrays[f"{name}.table"] = _codes(values)
+        arrays[f"{name}.code"] = _codes(values)
     return NgramTrie({"n_words": n_words, "span3": span3, "sequences": sequences}, arrays)

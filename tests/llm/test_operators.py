@@ -366,3 +366,43 @@ def test_lm_scoring(spark, odd_docs, no_docs):
     assert np.mean(better) > 0.8
     assert lm_scoring.score_digest(no_docs).count() == 0
     assert lm_scoring.score_digest(odd_docs).count() == odd_docs.count()
+
+
+def test_lm_scoring_keeps_ngrams_at_any_size(spark, monkeypatch):
+    """Many tokens around a few rare phrases: they are kept by their count, not by their share of all tokens."""
+    rare = "blue ox walks"
+    rows = [(i, " ".join([text(i, 4000), rare] if i % 40 == 0 else [text(i, 4000)])) for i in range(120)]
+    rows += [(1000, rare), (1001, None), (1002, "once only here"), (1003, "once only here")]
+    ngrams = [collections.Counter() for _ in range(3)]
+    tokens_of = {i: ["<s>", *(t or "").lower().split(), ""] for i, t in rows}
+    for i, tokens in tokens_of.items():
+        if zlib.crc32(str(i).encode()) % 7 != 2:
+            for k in range(3):
+                ngrams[k].update(tuple(tokens[j : j + k + 1]) for j in range(len(tokens) - k))
+    after = collections.defaultdict(list)
+    for k in (1, 2):
+        for gram, n in ngrams[k].items():
+            if n >= 2:
+                after[gram[:-1]].append(n - 0.75)
+    total, words = sum(n for g, n in ngrams[0].items() if g != ("<s>",)), len(ngrams[0]) - 1
+
+    def prob(gram):
+        context, n = gram[:-1], ngrams[len(gram) - 1][gram]
+        if not context:
+            return (n + 1) / (total + words + 1)
+        seen = ngrams[len(context) - 1][context]
+        if len(context) == 2 and seen < 2:
+            return prob(gram[1:])
+        left = max(1 - sum(after[context]) / max(1, seen), 1e-9)
+        return (n - 0.75) / seen * (n >= 2) + left * prob(gram[1:])
+
+    df = spark.createDataFrame(rows, "doc_id long, text string").repartition(3)
+    found = {}
+    for chunk in (lm_scoring.CHUNK, 5_000):
+        monkeypatch.setattr(lm_scoring, "CHUNK", chunk)
+        monkeypatch.setattr(lm_scoring, "SHARD_TOKENS", max(chunk, 50_000))
+        got = {r["doc_id"]: r["score"] for r in lm_scoring.score_digest(df).collect()}
+        for i, tokens in tokens_of.items():
+            want = sum(math.log10(prob(tuple(tokens[max(0, j - 2) : j + 1]))) for j in range(1, len(tokens)))
+            assert got[i] == pytest.approx(want, abs=4e-4 * len(tokens))
+        assert found.setdefault("scores", got) == pytest.approx(got, rel=1e-12)
