@@ -30,10 +30,10 @@ def _ranked(pairs: DataFrame, k: int, order: list[Column | str] | None = None) -
     return pairs.withColumn("rank", F.row_number().over(w)).where(F.col("rank") <= k).select("query_id", "id", "d2", "rank")
 
 
-def scan_knn(vectors: DataFrame, queries: DataFrame, k: int, skip_self: bool = True) -> DataFrame:
-    """Exact k nearest by comparing every query with every row: the truth for small query sets."""
+def scan_knn(vectors: DataFrame, queries: DataFrame, k: int, skip_self: bool = True, send: str | None = "queries") -> DataFrame:
+    """Exact k nearest by comparing every query with every row; ``send`` as in :func:`search.seed`, None for queries that grow."""
     asked = queries.select(F.col("id").alias("query_id"), F.col("q").alias("qq"))
-    pairs = vectors.join(F.broadcast(asked), F.col("id") != F.col("query_id") if skip_self else F.lit(True))
+    pairs = vectors.join(F.broadcast(asked) if send == "queries" else asked, F.col("id") != F.col("query_id") if skip_self else F.lit(True))
     return _ranked(pairs.select("query_id", "id", squared("q", "qq").alias("d2")), k)
 
 
@@ -46,27 +46,27 @@ def with_codes(df: DataFrame, id_col: str, vec_col: str, bits: int, dims: int, s
     return encode_projection(df, vec_col, bits, dims, seed).where(F.col(vec_col).isNotNull()).select(F.col(id_col).cast("long").alias("id"), "code", quantised(vec_col).alias("q"))
 
 
-def enough_radius(codes: DataFrame, queries: DataFrame, k: int, bits: int, h0: int = 3) -> DataFrame:
+def enough_radius(codes: DataFrame, queries: DataFrame, k: int, bits: int, h0: int = 3, send: str | None = "queries") -> DataFrame:
     """``query_id, h``: the least radius of the ladder within which a query finds k rows.
 
-    One histogram of distances between distinct codes and queries; queries are a stated set.
+    One histogram of distances between distinct codes and queries; a stated set of queries is sent.
     """
     ladder = [x for x in RADII if h0 <= x < bits] + [bits]
     heavy = codes.groupBy("code").agg(F.count(F.lit(1)).alias("n"))
-    asked = F.broadcast(queries.select(F.col("id").alias("query_id"), F.col("code").alias("qc")))
-    near = heavy.join(asked, hamming("code", "qc") <= bits)
+    asked = queries.select(F.col("id").alias("query_id"), F.col("code").alias("qc"))
+    near = heavy.join(F.broadcast(asked) if send == "queries" else asked, hamming("code", "qc") <= bits)
     counts = near.groupBy("query_id").agg(*[F.sum(F.when(hamming("code", "qc") <= h, F.col("n")).otherwise(0)).alias(f"h{h}") for h in ladder])
     return counts.select("query_id", F.coalesce(*[F.when(F.col(f"h{h}") > k, F.lit(h)) for h in ladder], F.lit(bits)).alias("h"))
 
 
-def hamming_knn(coded: DataFrame, queries: DataFrame, k: int, bits: int, h0: int = 3, exact_rerank: bool = True) -> DataFrame:
+def hamming_knn(coded: DataFrame, queries: DataFrame, k: int, bits: int, h0: int = 3, exact_rerank: bool = True, send: str | None = "queries") -> DataFrame:
     """Approximate k nearest: rows within the least sufficient Hamming radius, reranked by true distance.
 
     ``exact_rerank=False`` ranks by Hamming distance alone.
     """
-    radius = enough_radius(coded, queries, k, bits, h0)
+    radius = enough_radius(coded, queries, k, bits, h0, send)
     asked = queries.join(radius, F.col("id") == F.col("query_id")).select("query_id", F.col("code").alias("qc"), F.col("q").alias("qq"), "h")
-    near = coded.join(F.broadcast(asked), (hamming("code", "qc") <= F.col("h")) & (F.col("id") != F.col("query_id")))
+    near = coded.join(F.broadcast(asked) if send == "queries" else asked, (hamming("code", "qc") <= F.col("h")) & (F.col("id") != F.col("query_id")))
     score = squared("q", "qq") if exact_rerank else hamming("code", "qc").cast("long")
     return _ranked(near.select("query_id", "id", score.alias("d2")), k)
 

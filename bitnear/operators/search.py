@@ -74,18 +74,18 @@ def select_batch(index: CodeIndex, queries: DataFrame, h: int, send: str | None
     return select_codes(index, queries, h, verify=False, send=send).join(index.leaves, "code").select("query_id", "id", "dist")
 
 
-def trace(index: CodeIndex, queries: DataFrame, h: int) -> DataFrame:
+def trace(index: CodeIndex, queries: DataFrame, h: int, send: str | None = "queries") -> DataFrame:
     """``step, query_id, node_id, mask, value, dist``: the queue's content per level."""
     out = None
-    for step, frontier in enumerate(levels(index, queries, h)):
+    for step, frontier in enumerate(levels(index, queries, h, send)):
         rows = frontier.select(F.lit(step).alias("step"), "query_id", "node_id", "mask", "value", "dist")
         out = rows if out is None else out.unionByName(rows)
     return out
 
 
-def search_stats(index: CodeIndex, queries: DataFrame, h: int) -> DataFrame:
+def search_stats(index: CodeIndex, queries: DataFrame, h: int, send: str | None = "queries") -> DataFrame:
     """``step, visited, distances, kept``: edges visited, distinct (query, node) distances, and walks kept, per level."""
-    frontiers = levels(index, queries, h)
+    frontiers = levels(index, queries, h, send)
     n_queries = queries.where("code is not null").select(F.count(F.lit(1)).alias("n"))
     roots = index.roots.select(F.count(F.lit(1)).alias("r"))
     out = n_queries.crossJoin(roots).select(F.lit(0).alias("step"), (F.col("n") * F.col("r")).alias("visited"), (F.col("n") * F.col("r")).alias("distances"))  # one row each

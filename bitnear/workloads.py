@@ -22,6 +22,7 @@ QUERIES: dict[str, Query] = {}
 ORACLES: dict[str, str] = {}
 H = 3
 K = 10
+K_SELECT = 50
 
 
 def registered(name: str, oracle: str | None = None) -> Callable[[Query], Query]:
@@ -58,6 +59,15 @@ def asked(codes: DataFrame, n: int = 10) -> DataFrame:
     return partition.sample_rows(codes, "id", n, "q").select(F.col("id").alias("query_id"), "code")
 
 
+def every_fiftieth(df: DataFrame) -> DataFrame:
+    """The rows whose id is divisible by 50, as queries: they grow with the table, so no side of their joins is sent."""
+    return df.where("id % 50 = 0")
+
+
+def _asked_all(codes: DataFrame) -> DataFrame:
+    return every_fiftieth(codes).select(F.col("id").alias("query_id"), "code")
+
+
 def vectors(spark: SparkSession, sf_dir: str) -> DataFrame:
     return knn.quantised_vectors(load(spark, sf_dir, "embeddings", ["vec_id", "embedding"]), "vec_id", "embedding")
 
@@ -251,13 +261,13 @@ def select_h0(spark, sf_dir):
 @registered("search_stats")
 def search_stats(spark, sf_dir):
     codes = v_codes(spark, sf_dir)
-    return search.search_stats(index.build_pattern(codes, 16), asked(codes), H)
+    return search.search_stats(index.build_pattern(codes, 16), _asked_all(codes), H, send=None)
 
 
 @registered("search_trace")
 def search_trace(spark, sf_dir):
     codes = v_codes(spark, sf_dir)
-    return search.trace(index.build_pattern(codes, 16), asked(codes), H)
+    return search.trace(index.build_pattern(codes, 16), _asked_all(codes), H, send=None)
 
 
 # --- joins
@@ -417,14 +427,14 @@ def sampling_sweep(spark, sf_dir):
     """Balance of Gray ranges and recall of the approximate join's codes, by the size of the sample they are learned on."""
     df = load(spark, sf_dir, "embeddings", ["vec_id", "embedding"])
     v = vectors(spark, sf_dir)
-    some = _some(v)
-    exact = knn.scan_knn(v, some, K)
+    some = every_fiftieth(v)
+    exact = knn.scan_knn(v, some, K_SELECT, send=None)
     out = None
     for size in (25, 100, 400):
         model = encoders.fit_spectral(partition.sample_rows(df, "vec_id", size, "fit"), "embedding", 32)
         coded = model.encode(df, "embedding").select(F.col("vec_id").alias("id"), "code", encoders.quantised("embedding").alias("q"))
         skew = partition.partition_skew(partition.assign_partition(coded, partition.gray_pivots(partition.sample_rows(coded, "id", size), 8)))
-        found = knn.hamming_knn(coded, coded.join(some.select("id"), "id"), K, 32)
+        found = knn.hamming_knn(coded, every_fiftieth(coded.where("q is not null")), K_SELECT, 32, send=None)
         row = skew.crossJoin(knn.precision_recall(found, exact)).select(F.lit(size).alias("sample"), "parts", "skew", "precision", "recall")
         out = row if out is None else out.unionByName(row)
     return out
@@ -455,19 +465,19 @@ def knn_scan(spark, sf_dir):
 @registered("knn_hamming")
 def knn_hamming(spark, sf_dir):
     coded = knn.with_codes(load(spark, sf_dir, "embeddings", ["vec_id", "embedding"]), "vec_id", "embedding", 32, 64)
-    return knn.hamming_knn(coded, _some(coded), K, 32)
+    return knn.hamming_knn(coded, every_fiftieth(coded), K_SELECT, 32, send=None)
 
 
 @registered("knn_lsh")
 def knn_lsh(spark, sf_dir):
     v = vectors(spark, sf_dir)
-    return knn.lsh_knn(v, _some(v), K, 64)
+    return knn.lsh_knn(v, every_fiftieth(v), K_SELECT, 64)
 
 
 @registered("knn_zforest")
 def knn_zforest(spark, sf_dir):
     v = vectors(spark, sf_dir)
-    return knn.zforest_knn(v, _some(v), K, 64)
+    return knn.zforest_knn(v, every_fiftieth(v), K_SELECT, 64)
 
 
 @registered("knn_join_pivot", _knn_sql("SELECT * FROM quant", K))
@@ -494,7 +504,7 @@ def knn_join_hamming(spark, sf_dir):
 @registered("precision_recall")
 def precision_recall(spark, sf_dir):
     v = vectors(spark, sf_dir)
-    return knn.precision_recall(knn_hamming(spark, sf_dir), knn.scan_knn(v, _some(v), K))
+    return knn.precision_recall(knn_hamming(spark, sf_dir), knn.scan_knn(v, every_fiftieth(v), K_SELECT, send=None))
 
 
 # --- scale-up, measures, sweeps
@@ -557,11 +567,11 @@ def threshold_sweep(spark, sf_dir):
 def window_depth_sweep(spark, sf_dir):
     """Nodes, edges and distances per query of the pattern index for window x depth."""
     codes = v_codes(spark, sf_dir)
-    queries, out = asked(codes), None
+    queries, out = _asked_all(codes), None
     for window in (2, 8, 32):
         for depth in (1, 2):
             built = index.build_pattern(codes, 16, window=window, max_depth=depth)
-            visits = search.search_stats(built, queries, H).agg(F.sum("distances").alias("distances"), F.sum("visited").alias("visited"))
+            visits = search.search_stats(built, queries, H, send=None).agg(F.sum("distances").alias("distances"), F.sum("visited").alias("visited"))
             row = metrics.index_stats(built).crossJoin(visits).select(F.lit(window).alias("window"), F.lit(depth).alias("depth"), "nodes", "edges", "distances", "visited")
             out = row if out is None else out.unionByName(row)
     return out
