@@ -23,6 +23,7 @@ ORACLES: dict[str, str] = {}
 H = 3
 K = 10
 K_SELECT = 50
+TOPICS = 250
 
 
 def registered(name: str, oracle: str | None = None) -> Callable[[Query], Query]:
@@ -168,8 +169,8 @@ def encode_features_16(spark, sf_dir):
 @registered("encode_topics")
 def encode_topics(spark, sf_dir):
     """Topic mixtures of the documents, then projection codes of 16 bits."""
-    topics = encoders.topic_vectors(load(spark, sf_dir, "documents", ["doc_id", "text"]), "doc_id", "text", 8, vocabulary=500, iterations=2)
-    return encoders.encode_projection(topics, "vec", 16, 8).select("id", "code")
+    topics = encoders.topic_vectors(load(spark, sf_dir, "documents", ["doc_id", "text"]), "doc_id", "text", TOPICS)
+    return encoders.encode_projection(topics, "vec", 16, TOPICS).select("id", "code")
 
 
 @registered("gray_rank_codes", f"WITH {_v()} SELECT id, code, {_gray_rank_sql('code', 16)} AS gray_rank, xor(code, code >> 1) AS gray_forward FROM codes")

@@ -23,3 +23,18 @@ def test_searches_ask_every_fiftieth_row(spark, sf_dir):
     assert (measured["found"], measured["wanted"]) == (1000, 1000)
     asked = workloads.search_trace(spark, sf_dir).where("step = 0").select("query_id").distinct().count()
     assert asked == 20
+
+
+def test_topics_use_all_documents(spark, tmp_path, monkeypatch):
+    from pyspark.ml import clustering
+
+    spark.createDataFrame([(i, f"river stone w{i} w{i + 1} w{i + 2}") for i in range(30)], "doc_id long, text string").write.parquet(f"{tmp_path}/documents.parquet")
+    made, fit = [], clustering.LDA.fit
+
+    def recorded(lda, df):
+        made.append((lda.getK(), lda.getMaxIter(), lda.getSubsamplingRate()))
+        return fit(lda, df)
+
+    monkeypatch.setattr(clustering.LDA, "fit", recorded)
+    assert workloads.encode_topics(spark, str(tmp_path)).count() == 30
+    assert made == [(250, 10, 1.0)]
