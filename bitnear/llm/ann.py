@@ -10,7 +10,7 @@ Buckets can be hot, so both sides of a bucket are cut into blocks of at most abo
 block of it in some task.  A task returns at most k candidates per query.
 
 Edge cases: ties go to the smaller vec_id; a query's own id is no candidate; fewer candidates than k give those found;
-null, empty, zero or non-finite vectors and null ids take no part; rows repeated under one id count once; vectors
+null, empty, zero or non-finite vectors and null ids take no part; of rows under one id the least vector counts; vectors
 shorter than the longest are padded with zeros, as are dimensions up to a power of two.
 """
 
@@ -104,11 +104,23 @@ def _nearest(k: int, width: int):
 
 def nearest(vectors: DataFrame, queries: DataFrame, k: int, tables: int = TABLES, probes: float = PROBES) -> DataFrame:
     """``query_id, rank, vec_id, score`` over ``(vec_id long, vec array<double>)`` rows, ids unique on either side."""
-    longest = vectors.agg(F.max(F.size("vec"))).first()[0] or 1
-    width = 1 << (int(longest) - 1).bit_length()
+    sizes = vectors.agg(F.max(F.size("vec")).alias("longest"), F.count(F.lit(1)).alias("n")).first()
+    width = 1 << (int(sizes["longest"] or 1) - 1).bit_length()
+    found, _ = stage(_probed(vectors, queries, k, width, tables, max(1, min(2 * width, round(probes * 2 * width)))), "neighbours")
+    is_row = vectors.select(F.col("vec_id").alias("query_id"), F.lit(1).alias("own"))
+    asked = queries.select(F.col("vec_id").alias("query_id"), "vec").join(found.groupBy("query_id").agg(F.count(F.lit(1)).alias("hits")), "query_id", "left")
+    short = asked.where(F.coalesce("hits", F.lit(0)) < k).join(is_row, "query_id", "left")
+    short, _ = stage(short.where(F.coalesce("hits", F.lit(0)) < sizes["n"] - F.coalesce("own", F.lit(0))).select(F.col("query_id").alias("vec_id"), "vec"), "short-queries")
+    if short.isEmpty():
+        return found
+    exact = _probed(vectors, short, k, width, 1, 2 * width)
+    return found.join(short.select(F.col("vec_id").alias("query_id")), "query_id", "left_anti").select("query_id", "rank", "vec_id", "score").unionByName(exact)
+
+
+def _probed(vectors: DataFrame, queries: DataFrame, k: int, width: int, tables: int, probes: int) -> DataFrame:
     schema = "table int, axis int, vec_id long, vec array<double>"
     index, _ = stage(vectors.select("vec_id", "vec").mapInArrow(_axes(width, tables, 1), schema), "buckets")
-    asked, _ = stage(queries.select("vec_id", "vec").mapInArrow(_axes(width, tables, max(1, min(2 * width, round(probes * 2 * width)))), schema), "probes")
+    asked, _ = stage(queries.select("vec_id", "vec").mapInArrow(_axes(width, tables, probes), schema), "probes")
     counts = index.groupBy("table", "axis").agg(F.count(F.lit(1)).alias("n")).join(asked.groupBy("table", "axis").agg(F.count(F.lit(1)).alias("m")), ["table", "axis"])
     blocks = F.broadcast(counts.select("table", "axis", F.ceil(F.col("n") / BLOCK).cast("int").alias("row_blocks"), F.ceil(F.col("m") / BLOCK).cast("int").alias("query_blocks")))  # 2 x width x tables rows
     salt = F.xxhash64("vec_id", "table")
@@ -127,7 +139,7 @@ def nearest(vectors: DataFrame, queries: DataFrame, k: int, tables: int = TABLES
 
 def search_vectors(embeddings: DataFrame) -> DataFrame:
     valid = valid_vectors(embeddings, "vec_id", "embedding", nonzero=True)
-    return valid.groupBy("vec_id").agg(F.first("vec").alias("vec"))
+    return valid.groupBy("vec_id").agg(F.min("vec").alias("vec"))
 
 
 def twenty_nearest(embeddings: DataFrame) -> DataFrame:
