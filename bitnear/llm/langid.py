@@ -9,9 +9,10 @@ the uniform distribution.  A text's language is the one whose frozen tree codes
 All trees are laid over the union of their contexts, and each (context, byte) has its code length in every language
 ready in a table: scoring walks contexts for all bytes of many texts at once.
 
-The trees are fitted on a bounded sample: for every language the ``SAMPLE_DOCS`` labelled documents with the smallest
-hashed id among those of at most ``SAMPLE_CHARS`` characters.  Contexts seen fewer than ``LEAST_SEEN`` times in every
-language are left out.  Scoring reads whole texts and nothing but texts.
+The trees are fitted on a bounded sample: of the ``MOST_LANGUAGES`` languages with the most labels, the ``SAMPLE_DOCS``
+different labelled documents with the smallest hashed id among those of at most ``SAMPLE_CHARS`` characters.  Repeated
+rows count once, so never more than ``MOST_LANGUAGES * SAMPLE_DOCS`` texts reach the driver.  Contexts seen fewer than
+``LEAST_SEEN`` times in every language are left out.  Scoring reads whole texts and nothing but texts.
 
 Edge cases: a null text or one without any letter is ``und`` with score 0; so is every text if nothing was learned;
 documents with a null doc_id count as held out (they have no remainder); ties go to the language that sorts first.
@@ -34,6 +35,7 @@ from bitnear.llm.common import slices
 ORDER = 3
 SAMPLE_DOCS = 200
 SAMPLE_CHARS = 65_536
+MOST_LANGUAGES = 32
 LEAST_SEEN = 8
 FOLDS = 5
 UNKNOWN = "und"
@@ -137,17 +139,23 @@ def fold(doc_id: Column, folds: int) -> Column:
     return F.crc32(doc_id.cast("string").cast("binary")) % folds
 
 
-def fit(docs: DataFrame, sample_docs: int = SAMPLE_DOCS, sample_chars: int = SAMPLE_CHARS) -> ContextTrees:
-    """Trees from the labelled documents outside the held-out fold."""
+def sample(docs: DataFrame, sample_docs: int = SAMPLE_DOCS, sample_chars: int = SAMPLE_CHARS, most_languages: int = MOST_LANGUAGES) -> DataFrame:
+    """``lang, text`` of the labelled documents outside the held-out fold to learn from, a bounded number."""
     picked = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"), F.col("lang").cast("string").alias("lang"))
-    usable = picked.where((F.length("text") <= sample_chars) & F.col("lang").isNotNull() & (fold(F.col("doc_id"), FOLDS) != 0))
-    order = Window.partitionBy("lang").orderBy(F.xxhash64("doc_id"), "doc_id")
-    chosen = usable.select("doc_id", "lang").withColumn("nth", F.row_number().over(order)).where(F.col("nth") <= sample_docs).select("doc_id", "lang")
-    ids = chosen.collect()  # sample_docs a language
-    small = docs.sparkSession.createDataFrame(ids, chosen.schema)
-    rows = usable.join(F.broadcast(small), ["doc_id", "lang"], "left_semi").select("lang", "text").collect()
+    labelled = picked.where(F.col("lang").isNotNull() & (fold(F.col("doc_id"), FOLDS) != 0))
+    common = labelled.groupBy("lang").agg(F.count(F.lit(1)).alias("n")).orderBy(F.desc("n"), "lang").limit(most_languages).select("lang")
+    usable = labelled.join(F.broadcast(common), "lang", "left_semi").where(F.length("text") <= sample_chars).withColumn("print", F.xxhash64("text"))
+    order = Window.partitionBy("lang").orderBy(F.xxhash64("doc_id"), "doc_id", "print")
+    key = ["lang", "doc_id", "print"]
+    chosen = usable.select(*key).withColumn("nth", F.dense_rank().over(order)).where(F.col("nth") <= sample_docs).select(*key).distinct()
+    small = docs.sparkSession.createDataFrame(chosen.collect(), chosen.schema)  # sample_docs a language
+    return usable.join(F.broadcast(small), key, "left_semi").groupBy(*key).agg(F.min("text").alias("text")).select("lang", "text")
+
+
+def fit(docs: DataFrame, **bounds: int) -> ContextTrees:
+    """Trees from the sample; ``bounds`` are those of :func:`sample`."""
     samples: dict[str, list[str]] = {}
-    for row in rows:
+    for row in sample(docs, **bounds).collect():
         samples.setdefault(row["lang"], []).append(row["text"])
     return ContextTrees({name: sorted(texts) for name, texts in samples.items()})
 
