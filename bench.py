@@ -22,6 +22,10 @@ from bitnear.operators import baselines, index, join, knn, maintenance, search
 from bitnear.plans import metrics, partition  # noqa: E402
 
 
+#: Seconds past which a run is cut off and counted as not finished.
+LIMIT = 120.0
+
+
 def main() -> None:
     sf_dir, cpus, runs = os.environ.get("BENCH_SF_DIR", "/root/testdata/sf0.1"), os.environ.get("BENCH_CPUS", "4"), int(os.environ.get("BENCH_RUNS", "3"))
     spark = (
@@ -34,12 +38,15 @@ def main() -> None:
     codes.count(), rows.count()
     many = partition.sample_rows(rows.dropDuplicates(["id"]), "id", 1000, "q").select(F.col("id").alias("query_id"), "code").cache()
     many.count()
-    built = {
-        "pattern": index.build_pattern(rows, 32).cached(), "segment": index.build_segment(rows, 32, 8).cached(), "trie": index.build_trie(rows, 32, stride=8).cached(),
-    }
-    for one in built.values():
-        one.nodes.count(), one.edges.count(), one.roots.count(), one.codes.count(), one.leaves.count()
-    kept = maintenance.MaintainedIndex(built["pattern"], spark.createDataFrame([], maintenance.DELTA))
+    phases: dict[str, float] = {}
+    built = {}
+    for name, make in (("pattern", lambda: index.build_index(rows, 32)), ("segment", lambda: index.build_segment(rows, 32, 8)), ("trie", lambda: index.build_trie(rows, 32, stride=8))):
+        with metrics.phase(phases, f"build_{name}"):
+            built[name] = make().ready()
+    rows_codes = built["pattern"].codes.select(F.col("code").alias("id"), "code").cache()
+    rows_codes.count()
+    with metrics.phase(phases, "store_maintained"):
+        kept = maintenance.MaintainedIndex.build(rows, 32)
     one_row = rows.limit(1)
     v = w.vectors(spark, sf_dir).cache()
     v.count()
@@ -50,24 +57,28 @@ def main() -> None:
         "encode_vectors_32": lambda: w.v_codes(spark, sf_dir, 32),
         "encode_features_32": lambda: w.f_codes(spark, sf_dir, 32),
         "encode_documents_60": lambda: w.d_codes(spark, sf_dir),
-        "build_pattern": lambda: index.build_pattern(rows, 32).edges,
+        "build_pattern": lambda: index.build_index(rows, 32).edges,
         "build_segment": lambda: index.build_segment(rows, 32, 8).edges,
         **{f"select1000_{k}_h3": (lambda i=i: search.select_codes(i, many, 3)) for k, i in built.items()},
-        "select1000_scan_h3": lambda: baselines.scan_select(rows.select("code").distinct().select(F.col("code").alias("id"), "code"), many, 3),
-        "select1000_block10_h3": lambda: baselines.block_select(rows.select("code").distinct().select(F.col("code").alias("id"), "code"), many, 32, 3, 5),
-        "select1000_oneflip_h3": lambda: baselines.one_flip_select(rows.select("code").distinct().select(F.col("code").alias("id"), "code"), many, 32, 3),
+        "select1000_scan_h3": lambda: baselines.scan_select(rows_codes, many, 3),
+        "select1000_block10_h3": lambda: baselines.block_select(rows_codes, many, 32, 3, 5),
+        "select1000_oneflip_h3": lambda: baselines.one_flip_select(rows_codes, many, 32, 3),
+        "select1000_block4_h3": lambda: baselines.block_select(rows_codes, many, 32, 3, 4),
         "update_one_then_select": lambda: kept.update(one_row).select(many.limit(1), 3),
         "selfjoin_pattern_leafless_h8": lambda: join.pattern_join(codes, codes, 32, 8, mode="leafless"),
+        "selfjoin_pattern_leafless_h3": lambda: join.pattern_join(codes, codes, 32, 3, mode="leafless"),
         "selfjoin_block10_h3": lambda: baselines.block_join(codes, codes, 32, 3),
         "selfjoin_scan_h8": lambda: baselines.scan_join(codes, codes, 8),
         "knn100_hamming_k50": lambda: knn.hamming_knn(coded, some, 50, 32),
+        "knn100_lsh_k50": lambda: knn.lsh_knn(v, some.select("id", "q"), 50, 64),
+        "knn100_zforest_k50": lambda: knn.zforest_knn(v, some.select("id", "q"), 50, 64),
         "knn100_scan_k50": lambda: knn.scan_knn(v, some.select("id", "q"), 50),
-        "knn_join_pivot_k10": lambda: knn.pivot_knn_join(v, v, partition.sample_rows(v, "id", 8, "p"), 10),
+        "knn_join_pivot_k10": lambda: knn.pivot_knn_join(v, v, partition.sample_rows(v, "id", 32, "p"), 10),
         "dup_documents": lambda: w.dup_documents(spark, sf_dir),
     }
-    seconds = {name: round(metrics.time_runs(run, runs)["mean"], 3) for name, run in work.items()}
+    seconds = {name: round(metrics.time_runs(run, runs, timeout=LIMIT)["mean"] or LIMIT, 3) for name, run in work.items()}
     sizes = {k: i.edges.count() + i.nodes.count() for k, i in built.items()}
-    print(json.dumps({"metric": "bitnear_total", "value": round(sum(seconds.values()), 3), "unit": "sec", "queries": seconds, "sf": Path(sf_dir).name, "index_nodes_and_edges": sizes, "distinct_codes": built["pattern"].codes.count()}))
+    print(json.dumps({"metric": "bitnear_total", "value": round(sum(seconds.values()), 3), "unit": "sec", "queries": seconds, "sf": Path(sf_dir).name, "index_nodes_and_edges": sizes, "distinct_codes": built["pattern"].codes.count(), "phases": {k: round(x, 3) for k, x in phases.items()}, "cut_off": [k for k, x in seconds.items() if x >= LIMIT]}))
     spark.stop()
 
 

@@ -8,13 +8,16 @@ scan: no shuffle, no Python.  A null vector or text gives a null code, which nev
 from __future__ import annotations
 
 import hashlib
+import re
+from collections.abc import Callable
 from dataclasses import dataclass
 
 import numpy as np
+import pandas as pd
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from bitnear.functions.codes import col, lit
+from bitnear.functions.codes import col, lit, signed
 
 QUANTUM = 1 << 20
 
@@ -125,26 +128,50 @@ def shingles(text: Column | str, size: int = 1) -> Column:
     return F.when(F.size(words) > 0, F.transform(starts, lambda i: F.array_join(F.slice(words, i, size), " "))).otherwise(words)
 
 
+_WORDS_KEPT = 200_000
+_WORD = re.compile("[a-z0-9]+").findall
+
+
+def _text_codes(bits: int, shingle: int) -> Callable[[pd.Series], pd.Series]:
+    """Codes of texts by counting the bits of all unit hashes at once; a unit is hashed once per worker."""
+    salts = ["", *[f"{lo}:" for lo in range(60, bits, 60)]]  # 15 hexadecimal digits of an md5 are 60 bits
+    memo: dict[str, bytes] = {}
+
+    def hashed(unit: str) -> bytes:
+        found = memo.get(unit)
+        if found is None:
+            if len(memo) >= _WORDS_KEPT:
+                memo.clear()
+            found = memo[unit] = b"".join((_md5_number(salt + unit) << 4).to_bytes(8, "big") for salt in salts)
+        return found
+
+    def code(text: str | None) -> int | None:
+        units = _WORD(text.lower()) if text else []
+        if shingle > 1 and units:
+            units = [" ".join(units[k : k + shingle]) for k in range(max(1, len(units) - shingle + 1))]
+        if not units:
+            return None
+        votes = np.zeros(64 * len(salts), np.int64)
+        for lo in range(0, len(units), 1 << 16):
+            raw = np.frombuffer(b"".join(map(hashed, units[lo : lo + (1 << 16)])), np.uint8).reshape(-1, 8 * len(salts))
+            votes += np.unpackbits(raw, axis=1).sum(axis=0, dtype=np.int64)
+        won = np.concatenate([(2 * votes[64 * k : 64 * k + 60] > len(units)) for k in range(len(salts))])[:bits]
+        return signed(int("".join("1" if w else "0" for w in won), 2))
+
+    return lambda texts: pd.Series([code(t) for t in texts], dtype="Int64")
+
+
 def encode_text(df: DataFrame, text_col: str, bits: int, shingle: int = 1, out: str = "code") -> DataFrame:
     """Majority vote of the hash bits of all shingles: near copies get near codes.
 
-    Votes are counted inside the row, so texts neither explode nor shuffle.  A text without words gives null.
+    Votes are counted inside the row, so texts neither explode nor shuffle: 60 counters over all words of a text have no
+    built-in form that walks the words once, so this is an Arrow-batched function.  Words are runs of a-z and 0-9 after
+    lower-casing.  A null text or one without words gives null.
     """
-    if bits > 60:
-        parts = [(0, 60), (60, bits)]
-    else:
-        parts = [(0, bits)]
-    units, hashes, n = "__units", "__hashes", "__n"
-    df = df.withColumn(units, shingles(text_col, shingle)).withColumn(n, F.size(units))
-    code = F.lit(0).cast("long")
-    for lo, hi in parts:  # 15 hexadecimal digits of an md5 are 60 bits
-        salt = "" if lo == 0 else f"{lo}:"
-        own = F.transform(units, lambda s: F.conv(F.substring(F.md5(F.concat(F.lit(salt), s)), 1, 15), 16, 10).cast("long"))
-        df = df.withColumn(f"{hashes}{lo}", own)
-        for k in range(lo, hi):
-            votes = F.expr(f"size(filter({hashes}{lo}, h -> shiftrightunsigned(h, {59 - (k - lo)}) & 1 = 1))")
-            code = code.bitwiseOR(F.when(2 * votes > F.col(n), lit(1 << (bits - 1 - k))).otherwise(F.lit(0).cast("long")))
-    return df.withColumn(out, F.when(F.col(n) > 0, code)).drop(units, n, *[f"{hashes}{lo}" for lo, _ in parts])
+    if not 1 <= bits <= 64:
+        raise ValueError("a code in one word has 1 to 64 bits")
+    votes = F.pandas_udf(_text_codes(bits, shingle), "long")
+    return df.withColumn(out, votes(F.col(text_col).cast("string")))
 
 
 def encode_features(df: DataFrame, cols: dict[str, float], bits: int, seed: int = 1, out: str = "code") -> DataFrame:

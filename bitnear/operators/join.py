@@ -7,10 +7,9 @@ from dataclasses import replace
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from bitnear.functions.codes import full_mask, lit
 from bitnear.operators import baselines
-from bitnear.operators.index import CodeIndex, build_pattern, build_segment, build_trie
-from bitnear.operators.search import check_threshold, expand, seed, select_codes
+from bitnear.operators.index import CodeIndex, build_index, build_segment, build_trie
+from bitnear.operators.search import check_threshold, select_codes
 
 #: Bytes of an index part which may be broadcast.
 BROADCAST_BYTES = 256 << 20
@@ -18,10 +17,16 @@ BROADCAST_BYTES = 256 << 20
 LEAFLESS_ROWS = 1_000_000
 
 
+def index_cost(nodes: int, edges: int, codes: int, rows: int) -> tuple[int, int]:
+    """Bytes of the index without and with its leaves, as they are sent: a node in 28, an edge in four longs."""
+    inner = 28 * nodes + 32 * edges
+    return inner, inner + 8 * codes + 8 * rows
+
+
 def choose_mode(nodes: int, edges: int, codes: int, rows: int, cap: int = BROADCAST_BYTES) -> str:
     """'leafy', 'leafless' or 'sharded' by the bytes that a broadcast would take."""
-    inner = 28 * nodes + 32 * edges
-    if rows < LEAFLESS_ROWS and inner + 8 * codes + 8 * rows <= cap:
+    inner, whole = index_cost(nodes, edges, codes, rows)
+    if rows < LEAFLESS_ROWS and whole <= cap:
         return "leafy"
     return "leafless" if inner <= cap else "sharded"
 
@@ -31,45 +36,34 @@ def _queries(s: DataFrame) -> DataFrame:
     return s.where("code is not null").select("code").distinct().select(F.col("code").alias("query_id"), "code")
 
 
-def _sent(index: CodeIndex) -> CodeIndex:
-    return replace(index, edges=F.broadcast(index.edges))
-
-
-def pattern_join(r: DataFrame, s: DataFrame, bits: int, h: int, mode: str = "auto", attach: str = "auto", parts: int = 1, sample_size: int = 10_000, window: int = 8, max_depth: int = 2, cap: int = BROADCAST_BYTES, index: CodeIndex | None = None) -> DataFrame:
+def pattern_join(r: DataFrame, s: DataFrame, bits: int, h: int, mode: str = "auto", attach: str = "auto", window: int | None = None, max_depth: int | None = None, cap: int = BROADCAST_BYTES, index: CodeIndex | None = None) -> DataFrame:
     """``r_id, s_id, dist`` of all pairs within ``h`` bits: index on R, distinct codes of S search it.
 
     * ``leafy``: nodes, edges and leaves are broadcast; S never moves.
     * ``leafless``: leaves stay; candidate codes find R's ids by an equality join, broadcast or shuffled (``attach``).
     * ``sharded``: for an index beyond the broadcast bound; survivors of the roots shuffle to the edges.
-    * ``auto``: by the index's size, which is counted first.
-    """
-    from bitnear.plans.partition import build_partitioned, preprocess
+    * ``auto``: by the index's size.
 
+    The index is counted before anything is sent; a mode that would send more than ``cap`` bytes is refused.
+    """
     check_threshold(h)
-    if index is None:
-        pivots = preprocess(r, s, sample_size, parts).pivots if parts > 1 else []
-        index = build_partitioned(r, bits, pivots, window=window, max_depth=max_depth)
-    if mode == "auto":
-        mode = choose_mode(index.nodes.count(), index.edges.count(), index.codes.count(), r.count(), cap)
+    if mode not in ("auto", "leafy", "leafless", "sharded"):
+        raise ValueError("mode is auto, leafy, leafless or sharded")
+    index = index if index is not None and index.sizes else (index or build_index(r, bits, window, max_depth)).ready()
+    n_rows = r.count()
+    size = (index.nodes.count(), index.sizes["edges"], index.sizes["codes"], n_rows)
+    mode = choose_mode(*size, cap) if mode == "auto" else mode
+    inner, whole = index_cost(*size)
+    if (mode == "leafy" and whole > cap) or (mode == "leafless" and inner > cap):
+        raise ValueError(f"the index takes {whole if mode == 'leafy' else inner} bytes, more than {cap} that may be sent; use sharded")
     queries = _queries(s)
     rows = r.where("code is not null").select(F.col("id").alias("r_id"), F.col("code").alias("r_code"))
-    if mode == "leafy":
+    sent = replace(index, edges=F.broadcast(index.edges), roots=F.broadcast(index.roots)) if mode != "sharded" else replace(index, sizes=None)
+    found = select_codes(sent, queries, h, verify=False, send=None)
+    if mode == "leafy" or (mode == "leafless" and attach == "broadcast" and 16 * n_rows <= cap):
         rows = F.broadcast(rows)
-        found = select_codes(_sent(index), queries, h, verify=False, send="roots")
-    elif mode == "leafless":
-        found = select_codes(_sent(index), queries, h, verify=False, send="roots")
-        rows = F.broadcast(rows) if attach == "broadcast" else rows.hint("shuffle_hash") if attach == "shuffle" else rows
-    elif mode == "sharded":
-        frontier = seed(index, queries, h, send=None)
-        found = None
-        for step in range(index.depth):
-            done = frontier.where(F.col("mask") == lit(full_mask(bits))).select("query_id", F.col("value").alias("code"), "dist")
-            found = done if found is None else found.unionByName(done)
-            if step < index.depth - 1:
-                frontier = expand(index, frontier.where(F.col("mask") != lit(full_mask(bits))), h)
-        found = found.distinct()
-    else:
-        raise ValueError("mode is auto, leafy, leafless or sharded")
+    elif attach == "shuffle":
+        rows = rows.hint("merge")  # spills, whatever R's size
     pairs = found.join(rows, F.col("code") == F.col("r_code")).select("query_id", "r_id", "dist")
     own = s.select(F.col("id").alias("s_id"), F.col("code").alias("query_id"))
     return pairs.join(own, "query_id").select("r_id", "s_id", "dist")
@@ -77,13 +71,13 @@ def pattern_join(r: DataFrame, s: DataFrame, bits: int, h: int, mode: str = "aut
 
 def index_join(r: DataFrame, s: DataFrame, bits: int, h: int, index: CodeIndex | None = None) -> DataFrame:
     """The centralised join: one index on R, one search per row of S."""
-    index = index or build_pattern(r, bits)
-    found = select_codes(index, _queries(s), h, verify=False, send="roots")
+    index = index if index is not None and index.sizes else (index or build_index(r, bits)).ready()
+    found = select_codes(index, _queries(s), h, verify=False)
     rows = r.where("code is not null").select(F.col("id").alias("r_id"), F.col("code").alias("code"))
     return found.join(rows, "code").join(s.select(F.col("id").alias("s_id"), F.col("code").alias("query_id")), "query_id").select("r_id", "s_id", "dist")
 
 
-METHODS = ("scan", "block4", "block10", "one_flip", "trie", "segment", "pattern", "pattern_tree")
+METHODS = ("scan", "block4", "block10", "one_flip", "ball", "trie", "segment", "pattern", "pattern_tree")
 
 
 def hamming_select(codes: DataFrame, queries: DataFrame, bits: int, h: int, method: str = "auto", **options: object) -> DataFrame:
@@ -105,51 +99,56 @@ def hamming_select(codes: DataFrame, queries: DataFrame, bits: int, h: int, meth
     if method == "ball":
         return baselines.ball_select(codes, queries, bits, h)
     if method == "trie":
-        return select_batch(build_trie(codes, bits, **options), queries, h)
+        return select_batch(build_trie(codes, bits, **options).ready(), queries, h)
     if method == "segment":
-        return select_batch(build_segment(codes, bits, **({"width": 8} | options)), queries, h)
+        return select_batch(build_segment(codes, bits, **({"width": 8} | options)).ready(), queries, h)
     if method in ("pattern", "pattern_tree"):
-        return select_batch(build_pattern(codes, bits, layout="tree" if method == "pattern_tree" else "dag", **options), queries, h)
+        return select_batch(build_index(codes, bits, layout="tree" if method == "pattern_tree" else "dag", **options).ready(), queries, h)
     raise ValueError(f"unknown method {method}")
 
 
-def hamming_join(r: DataFrame, s: DataFrame, bits: int, h: int, method: str = "auto", pairs: str = "ordered", **options: object) -> DataFrame:
+def hamming_join(r: DataFrame, s: DataFrame, bits: int, h: int, method: str = "auto", pairs: str = "ordered", limits: dict[str, int] | None = None, **options: object) -> DataFrame:
     """``r_id, s_id, dist`` of all pairs within ``h`` bits; the smaller side is indexed and columns are swapped back.
 
-    ``pairs='unordered'`` is for a self-join: each pair once, no row with itself.
+    ``pairs='unordered'`` is for a self-join: each pair once, no row with itself.  ``limits`` are those of
+    :func:`bitnear.plans.planner.explain_choice`, ``options`` those of :func:`pattern_join`.
     """
     from bitnear.plans.planner import explain_choice
 
     check_threshold(h)
+    turned = False
     if method == "auto":
         n_r, n_s = r.count(), s.count()
-        method = str(explain_choice(n_r, n_s, bits, h)["method"])
-        if method == "pattern" and n_s < n_r:
-            swapped = pattern_join(s, r, bits, h, **options)
-            out = swapped.select(F.col("s_id").alias("r_id"), F.col("r_id").alias("s_id"), "dist")
-            return out.where("r_id < s_id") if pairs == "unordered" else out
+        method = str(explain_choice(max(n_r, n_s), min(n_r, n_s), bits, h, **(limits or {}))["method"])
+        turned = n_s < n_r if method == "pattern" else n_s > n_r if method == "ball" else False
+    left, right = (s, r) if turned else (r, s)
     if method == "scan":
-        out = baselines.scan_join(r, s, h)
+        out = baselines.scan_join(left, right, h)
     elif method in ("block4", "block10"):
-        out = baselines.block_join(r, s, bits, h, h + (1 if method == "block4" else 2))
+        out = baselines.block_join(left, right, bits, h, h + (1 if method == "block4" else 2))
     elif method == "one_flip":
-        out = baselines.one_flip_join(r, s, bits, h)
+        out = baselines.one_flip_join(left, right, bits, h)
+    elif method == "ball":  # the right side offers its balls
+        found = baselines.ball_select(left, right.select(F.col("id").alias("query_id"), "code"), bits, h)
+        out = found.select(F.col("id").alias("r_id"), F.col("query_id").alias("s_id"), "dist")
     elif method == "pattern":
-        out = pattern_join(r, s, bits, h, **options)
+        out = pattern_join(left, right, bits, h, **options)
     elif method == "index":
-        out = index_join(r, s, bits, h)
+        out = index_join(left, right, bits, h)
     else:
         raise ValueError(f"unknown method {method}")
+    if turned:
+        out = out.select(F.col("s_id").alias("r_id"), F.col("r_id").alias("s_id"), "dist")
     return out.where("r_id < s_id") if pairs == "unordered" else out
 
 
-def hamming_intersect(r: DataFrame, s: DataFrame, bits: int, h: int) -> DataFrame:
+def hamming_intersect(r: DataFrame, s: DataFrame, bits: int, h: int, method: str = "auto") -> DataFrame:
     """Rows of R with a partner in S."""
-    partners = baselines.block_join(r, s, bits, h).select(F.col("r_id").alias("id")).distinct()
+    partners = hamming_join(r, s, bits, h, method).select(F.col("r_id").alias("id")).distinct()
     return r.join(partners, "id", "left_semi")
 
 
-def hamming_except(r: DataFrame, s: DataFrame, bits: int, h: int) -> DataFrame:
+def hamming_except(r: DataFrame, s: DataFrame, bits: int, h: int, method: str = "auto") -> DataFrame:
     """Rows of R without a partner in S; null codes have none."""
-    partners = baselines.block_join(r, s, bits, h).select(F.col("r_id").alias("id")).distinct()
+    partners = hamming_join(r, s, bits, h, method).select(F.col("r_id").alias("id")).distinct()
     return r.join(partners, "id", "left_anti")

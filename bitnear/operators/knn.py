@@ -6,6 +6,8 @@ and sums are the same everywhere.  Answers are ``query_id, id, d2, rank``, ties
 
 from __future__ import annotations
 
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
@@ -13,7 +15,10 @@ from pyspark.sql.window import Window
 from bitnear.functions.codes import hamming
 from bitnear.operators.baselines import attach, block_join
 from bitnear.operators.encoders import _dot, _md5_number, encode_projection, projection_weights, quantised
+from bitnear.operators.index import CodeIndex
 from bitnear.operators.join import pattern_join
+from bitnear.operators.search import select_codes
+from bitnear.sources.staging import staged
 
 
 def quantised_vectors(df: DataFrame, id_col: str, vec_col: str) -> DataFrame:
@@ -71,6 +76,30 @@ def hamming_knn(coded: DataFrame, queries: DataFrame, k: int, bits: int, h0: int
     return _ranked(near.select("query_id", "id", score.alias("d2")), k)
 
 
+def index_knn(index: CodeIndex, coded: DataFrame, queries: DataFrame, k: int, h0: int = 3, exact_rerank: bool = True) -> DataFrame:
+    """Approximate k nearest by searches of an index on the codes of ``coded``, with a growing radius.
+
+    Queries that have found more than k rows stop; the others search again with the next radius.  What a query found
+    last is reranked by true distance, or by Hamming distance alone.  Rows are attached to codes at the end only.
+    """
+    heavy = staged(coded.where("code is not null").groupBy("code").agg(F.count(F.lit(1)).alias("n")), "code-counts")
+    left = staged(queries.where("code is not null").select(F.col("id").alias("query_id"), "code"), "knn-queries")
+    ladder = [x for x in RADII if h0 <= x < index.bits] + [index.bits]
+    found = None
+    for h in ladder:
+        near = staged(select_codes(index, left, h).select("query_id", F.col("code").alias("near_code"), "dist"), "knn-near")
+        if h < index.bits:
+            enough = near.join(heavy, F.col("near_code") == F.col("code")).groupBy("query_id").agg(F.sum("n").alias("n")).where(F.col("n") > k).select("query_id")
+            near, left = near.join(enough, "query_id", "left_semi"), staged(left.join(enough, "query_id", "left_anti"), "knn-queries")
+        found = near if found is None else found.unionByName(near)
+        if h == index.bits or left.isEmpty():
+            break
+    rows = found.join(coded.select("id", F.col("code").alias("near_code"), "q"), "near_code").where("id != query_id")
+    asked = queries.select(F.col("id").alias("query_id"), F.col("q").alias("qq"))
+    score = squared("q", "qq") if exact_rerank else F.col("dist").cast("long")
+    return _ranked(rows.join(asked, "query_id").select("query_id", "id", score.alias("d2")), k)
+
+
 def hamming_knn_join(coded_r: DataFrame, coded_s: DataFrame, k: int, bits: int, h: int, method: str = "pattern", **options: object) -> DataFrame:
     """Approximate kNN join: Hamming join on codes, ranked by Hamming distance and id; shuffles codes, not vectors."""
     r, s = coded_r.select("id", "code"), coded_s.select("id", "code")
@@ -164,9 +193,8 @@ def pivot_knn_join(r: DataFrame, s: DataFrame, pivots: DataFrame, k: int, skip_s
     p = F.broadcast(pivots.select(F.col("id").alias("pivot"), F.col("q").alias("pq")))  # a bounded sample, by its caller
 
     def celled(df: DataFrame) -> DataFrame:
-        w = Window.partitionBy("id").orderBy("pd", "pivot")
         near = df.join(p).select("id", "q", "pivot", F.sqrt(squared("q", "pq").cast("double")).alias("pd"))
-        return near.groupBy("id", "q").agg(F.min(F.struct("pd", "pivot")).alias("c")).select("id", "q", "c.pivot", "c.pd") if w is not None else near
+        return staged(near.groupBy("id", "q").agg(F.min(F.struct("pd", "pivot")).alias("c")).select("id", "q", "c.pivot", "c.pd"), "cells")
 
     rc, sc = celled(r), celled(s)
     gaps = p.select(F.col("pivot").alias("r_cell"), F.col("pq").alias("a")).join(F.broadcast(pivots.select(F.col("id").alias("s_cell"), F.col("q").alias("b")))).select("r_cell", "s_cell", F.sqrt(squared("a", "b").cast("double")).alias("gap"))
@@ -179,10 +207,52 @@ def pivot_knn_join(r: DataFrame, s: DataFrame, pivots: DataFrame, k: int, skip_s
     bounds = radius.join(theta, "r_cell", "left").join(gaps, "r_cell").select("r_cell", "s_cell", "gap", "radius", F.coalesce("theta", F.lit(float("inf"))).alias("theta"))
     low, high = F.col("gap") - F.col("radius") - F.col("theta"), F.col("gap") + F.col("radius") + F.col("theta")
     sent = sc.select(F.col("id").alias("id"), "q", "pd", F.col("pivot").alias("s_cell")).join(F.broadcast(bounds), "s_cell").where((F.col("pd") >= low - slack * (1 + F.abs(low))) & (F.col("pd") <= high + slack * (1 + F.abs(high))))
-    local = rc.select(F.col("id").alias("query_id"), F.col("q").alias("qq"), F.col("pivot").alias("r_cell")).join(sent.select("r_cell", "id", "q"), "r_cell")
-    if skip_self:
-        local = local.where("id != query_id")
-    return _ranked(local.select("query_id", "id", squared("q", "qq").alias("d2")), k)
+    sizes = rc.groupBy(F.col("pivot").alias("r_cell")).agg(F.ceil(F.count(F.lit(1)) / CELL_ROWS).cast("int").alias("blocks"))
+    asked = rc.select(F.col("id").alias("query_id"), F.col("q").alias("qq"), F.col("pivot").alias("r_cell")).join(sizes, "r_cell")
+    asked = asked.withColumn("block", F.pmod(F.xxhash64("query_id"), F.col("blocks")).cast("int")).select("r_cell", "block", "query_id", "qq")
+    met = sent.select("r_cell", "id", "q").withColumn("part", F.pmod(F.xxhash64("id"), F.lit(CELL_PARTS)).cast("int")).join(sizes, "r_cell").withColumn("block", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
+    spread = asked.withColumn("part", F.explode(F.sequence(F.lit(0), F.lit(CELL_PARTS - 1))))
+    cell = ["r_cell", "block", "part"]
+    pairs = spread.groupBy(*cell).cogroup(met.select("r_cell", "block", "part", "id", "q").groupBy(*cell)).applyInArrow(_nearest_in_cell(k, skip_self), "query_id long, id long, d2 long")
+    return _ranked(pairs, k)
+
+
+#: Queries of a cell that go to one task, and the shares into which the rows sent to a cell are dealt.
+CELL_ROWS, CELL_PARTS = 2048, 4
+
+
+def _nearest_in_cell(k: int, skip_self: bool):
+    """The k nearest rows of a share of a cell for each query of a block, by exact matrix products."""
+
+    def matrix(column: pa.ChunkedArray) -> np.ndarray:
+        values = column.combine_chunks()
+        return values.flatten().to_numpy(zero_copy_only=False).reshape(len(values), -1)
+
+    def run(left: pa.Table, right: pa.Table) -> pa.Table:
+        out: list[list[np.ndarray]] = [[], [], []]
+        if left.num_rows and right.num_rows:
+            a, b = matrix(left.column("qq")), matrix(right.column("q"))
+            exact = float(np.abs(a).max()) * float(np.abs(b).max()) * a.shape[1] < 2.0**51  # doubles hold every sum
+            a, b = (a.astype(np.float64), b.astype(np.float64)) if exact else (a, b)
+            ids, rows = left.column("query_id").to_numpy(), right.column("id").to_numpy()
+            order = np.argsort(rows, kind="stable")
+            b, rows = b[order], rows[order]
+            square = (b * b).sum(axis=1)
+            for lo in range(0, len(a), 256):
+                some = a[lo : lo + 256]
+                d2 = ((some * some).sum(axis=1)[:, None] + square[None, :] - 2 * (some @ b.T)).astype(np.int64)
+                if skip_self:
+                    d2[ids[lo : lo + 256, None] == rows[None, :]] = np.iinfo(np.int64).max
+                best = np.argsort(d2, axis=1, kind="stable")[:, :k]  # rows rise, so ties go to the smaller id
+                near = np.take_along_axis(d2, best, 1)
+                real = near < np.iinfo(np.int64).max
+                out[0].append(np.repeat(ids[lo : lo + 256], real.sum(axis=1)))
+                out[1].append(rows[best][real])
+                out[2].append(near[real])
+        columns = [np.concatenate(x) if x else np.zeros(0, np.int64) for x in out]
+        return pa.table({"query_id": columns[0], "id": columns[1], "d2": columns[2]})
+
+    return run
 
 
 def zcurve_knn_join(r: DataFrame, s: DataFrame, k: int, dims: int, shifts: int = 4) -> DataFrame:

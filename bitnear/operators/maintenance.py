@@ -14,8 +14,9 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from bitnear.functions.codes import hamming
-from bitnear.operators.index import CodeIndex, build_pattern, merge_indexes
-from bitnear.operators.search import check_threshold, select_batch
+from bitnear.operators.index import CodeIndex, build_index, kept_apart, merge_indexes, with_rows, without_codes
+from bitnear.operators.search import check_threshold, select_batch, select_codes
+from bitnear.sources.staging import staged
 
 DELTA = "seq long, op string, id long, code long"
 
@@ -27,11 +28,11 @@ class MaintainedIndex:
     seq: int = 0
     version: int = 0
     window: int = 8
-    max_depth: int = 2
+    max_depth: int | None = None
 
     @classmethod
-    def build(cls, rows: DataFrame, bits: int, window: int = 8, max_depth: int = 2) -> "MaintainedIndex":
-        return cls(build_pattern(rows, bits, window=window, max_depth=max_depth), rows.sparkSession.createDataFrame([], DELTA), window=window, max_depth=max_depth)
+    def build(cls, rows: DataFrame, bits: int, window: int = 8, max_depth: int | None = None) -> "MaintainedIndex":
+        return cls(kept_apart(build_index(rows, bits, window, max_depth)), rows.sparkSession.createDataFrame([], DELTA), window=window, max_depth=max_depth)
 
     def _with(self, rows: DataFrame) -> "MaintainedIndex":
         return replace(self, delta=self.delta.unionByName(rows), seq=self.seq + 1)
@@ -72,21 +73,55 @@ class MaintainedIndex:
         old = select_batch(self.index, queries, h).join(touched.select("id"), "id", "left_anti")
         live = touched.where("op = 'insert'").select("id", "code")
         asked = queries.select("query_id", F.col("code").alias("q"))
-        fresh = live.join(F.broadcast(asked), hamming("code", "q") <= h).select("query_id", "id", hamming("code", "q").alias("dist"))  # a buffer by a query batch
+        fresh = live.join(asked, hamming("code", "q") <= h).select("query_id", "id", hamming("code", "q").alias("dist"))  # a buffer by a query batch
         return old.select("query_id", "id", "dist").unionByName(fresh)
 
+    def select_codes(self, queries: DataFrame, h: int) -> DataFrame:
+        """``query_id, code, dist`` of the codes that rows have now."""
+        found = select_codes(self.index, queries, h).select("query_id", "code", "dist")
+        touched = self.newest()
+        lost = self.index.leaves.join(touched.select("id"), "id", "left_semi").select("code").distinct()
+        kept = self.index.leaves.join(lost, "code", "left_semi").join(touched.select("id"), "id", "left_anti").select("code").distinct()
+        live = touched.where("op = 'insert'").select("code").distinct()
+        asked = queries.select("query_id", F.col("code").alias("q")).where("q is not null")
+        fresh = live.join(asked, hamming("code", "q") <= h).select("query_id", "code", hamming("code", "q").alias("dist"))
+        return found.join(lost.join(kept, "code", "left_anti"), "code", "left_anti").select("query_id", "code", "dist").unionByName(fresh).distinct()
+
     def flush(self, buffer_max: int = 0) -> "MaintainedIndex":
-        """Builds an index on the live inserts and merges it, if they are more than ``buffer_max``."""
-        live = self.live_inserts()
-        if live.count() <= buffer_max:
+        """Takes the delta into the index if it touches more than ``buffer_max`` ids, deletes included."""
+        newest = self.newest()
+        if newest.count() <= buffer_max:
             return self
-        touched = self.newest().select("id")
-        old = replace(self.index, leaves=self.index.leaves.join(touched, "id", "left_anti").select("code", "id"))
-        added = build_pattern(live, self.index.bits, window=self.window, max_depth=self.max_depth)
-        merged = merge_indexes([old, added])
-        return replace(self, index=merged, delta=self.delta.where("false"), version=self.version + 1)
+        touched = newest.select("id")
+        now = kept_apart(without_rows(self.index, touched))
+        inserts = staged(newest.where("op = 'insert'").select("id", "code"), "inserts")
+        if not inserts.isEmpty():
+            now, rest = with_rows(now, inserts)
+            if not rest.isEmpty():
+                now = merge_indexes([now, build_index(rest, self.index.bits, self.window, self.index.depth - 1, layout=self.index.layout)])
+            now = kept_apart(now)
+        return replace(self, index=now, delta=self.delta.where("false"), version=self.version + 1)
 
     def compact(self) -> "MaintainedIndex":
         """The index of the rows that are left, by a new build."""
-        fresh = build_pattern(self.rows(), self.index.bits, window=self.window, max_depth=self.max_depth)
+        fresh = kept_apart(build_index(self.rows(), self.index.bits, self.window, self.max_depth))
         return replace(self, index=fresh, delta=self.delta.where("false"), version=self.version + 1)
+
+
+def without_rows(index: CodeIndex, ids: DataFrame) -> CodeIndex:
+    """The index without the rows ``(id)``: their leaves go, and the codes that no other row has."""
+    gone = ids.select("id").distinct()
+    leaves = index.leaves.join(gone, "id", "left_anti").select("code", "id")
+    had = index.leaves.join(gone, "id", "left_semi").select("code").distinct()
+    dead = had.join(leaves, "code", "left_anti")
+    return replace(without_codes(replace(index, leaves=None), dead), leaves=leaves)
+
+
+def stored(kept: MaintainedIndex, path: str) -> MaintainedIndex:
+    """The same state with its index written to ``path`` (a folder that all executors share) and read again."""
+    from bitnear.sources.tables import read_index, write_index
+
+    spark = kept.index.nodes.sparkSession
+    at = write_index(kept.index, path, kept.version)
+    back = read_index(spark, at)
+    return replace(kept, index=replace(back, layout=kept.index.layout), delta=kept.delta)

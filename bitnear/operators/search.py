@@ -6,6 +6,9 @@ levels is fixed by the index, so the whole search is one plan without a driver r
 
 Joined layers can hold walks that are no row's code; walks whose positions overlap are dropped at once and
 complete ones are verified against the code table.
+
+Edge cases: queries with a null code find nothing; queries that repeat an id and a code are one; one id with several codes
+finds the union; a threshold over the length finds all; a negative one raises; an empty index or batch gives no rows.
 """
 
 from __future__ import annotations
@@ -22,16 +25,16 @@ def check_threshold(h: int) -> None:
         raise ValueError("the threshold is 0 or more")
 
 
-def seed(index: CodeIndex, queries: DataFrame, h: int, send: str | None = "queries") -> DataFrame:
+def seed(index: CodeIndex, queries: DataFrame, h: int, send: str | None = "auto") -> DataFrame:
     """Queries against the roots.
 
-    ``send`` names the side to broadcast: a stated batch of queries, the roots of an index of checked size (for
-    streams and joins), or neither.
+    ``send``: ``auto`` sends the roots if they are counted and below the bound, else nothing; ``queries`` is for a
+    stated batch, ``roots`` for a caller who has checked their size (a stream), None for neither.
     """
     roots = index.roots.select("node_id", "mask", "value")
     if send == "queries":
         queries = F.broadcast(queries)
-    elif send == "roots":
+    elif send == "roots" or (send == "auto" and index.small("roots")):
         roots = F.broadcast(roots)
     near = pattern_distance("q", "mask", "value")
     return queries.select(F.col("query_id"), F.col("code").alias("q")).where("q is not null").join(roots, near <= h, "inner").withColumn("dist", near)
@@ -40,12 +43,13 @@ def seed(index: CodeIndex, queries: DataFrame, h: int, send: str | None = "queri
 def expand(index: CodeIndex, frontier: DataFrame, h: int) -> DataFrame:
     """The children of the frontier's nodes that stay within the threshold."""
     below = index.edges.select("parent_id", "child_id", F.col("mask").alias("c_mask"), F.col("value").alias("c_value"))
+    below = F.broadcast(below) if index.small("edges") else below
     met = frontier.join(below, frontier["node_id"] == below["parent_id"]).where(F.col("mask").bitwiseAND(F.col("c_mask")) == 0)
     dist = F.col("dist") + pattern_distance("q", "c_mask", "c_value")
     return met.where(dist <= h).select("query_id", "q", F.col("child_id").alias("node_id"), F.col("mask").bitwiseOR(F.col("c_mask")).alias("mask"), F.col("value").bitwiseOR(F.col("c_value")).alias("value"), dist.alias("dist"))
 
 
-def levels(index: CodeIndex, queries: DataFrame, h: int, send: str | None = "queries") -> list[DataFrame]:
+def levels(index: CodeIndex, queries: DataFrame, h: int, send: str | None = "auto") -> list[DataFrame]:
     """The frontier after each step."""
     check_threshold(h)
     out = [seed(index, queries, h, send)]
@@ -54,7 +58,7 @@ def levels(index: CodeIndex, queries: DataFrame, h: int, send: str | None = "que
     return out
 
 
-def select_codes(index: CodeIndex, queries: DataFrame, h: int, verify: bool = True, send: str | None = "queries") -> DataFrame:
+def select_codes(index: CodeIndex, queries: DataFrame, h: int, verify: bool = True, send: str | None = "auto") -> DataFrame:
     """``query_id, code, dist``: qualifying codes, without row ids.
 
     ``verify=False`` leaves spurious walks in, for a caller who joins with the rows' codes anyway.
@@ -67,14 +71,14 @@ def select_codes(index: CodeIndex, queries: DataFrame, h: int, verify: bool = Tr
     return whole.join(index.codes, "code", "left_semi").select("query_id", "code", "dist") if verify else whole
 
 
-def select_batch(index: CodeIndex, queries: DataFrame, h: int, send: str | None = "queries") -> DataFrame:
+def select_batch(index: CodeIndex, queries: DataFrame, h: int, send: str | None = "auto") -> DataFrame:
     """``query_id, id, dist`` of all rows within ``h`` bits of each query ``(query_id, code)``."""
     if not index.leafy:
         raise ValueError("a leafless index answers with codes only")
     return select_codes(index, queries, h, verify=False, send=send).join(index.leaves, "code").select("query_id", "id", "dist")
 
 
-def trace(index: CodeIndex, queries: DataFrame, h: int, send: str | None = "queries") -> DataFrame:
+def trace(index: CodeIndex, queries: DataFrame, h: int, send: str | None = "auto") -> DataFrame:
     """``step, query_id, node_id, mask, value, dist``: the queue's content per level."""
     out = None
     for step, frontier in enumerate(levels(index, queries, h, send)):
@@ -83,7 +87,7 @@ def trace(index: CodeIndex, queries: DataFrame, h: int, send: str | None = "quer
     return out
 
 
-def search_stats(index: CodeIndex, queries: DataFrame, h: int, send: str | None = "queries") -> DataFrame:
+def search_stats(index: CodeIndex, queries: DataFrame, h: int, send: str | None = "auto") -> DataFrame:
     """``step, visited, distances, kept``: edges visited, distinct (query, node) distances, and walks kept, per level."""
     frontiers = levels(index, queries, h, send)
     n_queries = queries.where("code is not null").select(F.count(F.lit(1)).alias("n"))

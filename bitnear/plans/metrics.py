@@ -14,8 +14,8 @@ from pyspark.sql import functions as F
 
 from bitnear.operators.index import CodeIndex
 
-#: Bytes of a node (id, mask, value, count), an edge (two ids), a code and a leaf entry.
-NODE, EDGE, CODE, LEAF = 28, 16, 8, 8
+#: Bytes of a node (id, mask, value, count), an edge (two ids and a pattern), a code and a leaf entry, as joins send them.
+NODE, EDGE, CODE, LEAF = 28, 32, 8, 8
 
 
 def index_stats(index: CodeIndex) -> DataFrame:

@@ -2,7 +2,6 @@
 
 from __future__ import annotations
 
-from bisect import bisect_right
 from dataclasses import dataclass
 
 from pyspark.sql import Column, DataFrame
@@ -20,11 +19,6 @@ def sample_rows(df: DataFrame, id_col: str, size: int, seed: str = "s") -> DataF
     return df.withColumn("__draw", F.md5(F.concat_ws(":", F.lit(seed), F.col(id_col).cast("string")))).orderBy("__draw", id_col).limit(size).drop("__draw")
 
 
-def reservoir(df: DataFrame, size: int, seed: int = 1) -> DataFrame:
-    """A reservoir sample: one reservoir of random priorities per task, merged by their least priorities."""
-    return df.withColumn("__draw", F.rand(seed)).orderBy("__draw").limit(size).drop("__draw")
-
-
 def gray_pivots(sample: DataFrame, parts: int) -> list[int]:
     """Keys of equal-depth borders, at most parts - 1: the floor(i * size / parts)-th of the sorted sample."""
     keys = sorted(r[0] for r in sample.where("code is not null").select(unsigned_key(gray_rank("code")).alias("key")).collect())
@@ -43,10 +37,6 @@ def part_of(key: Column, pivots: list[int]) -> Column:
     return search(0, len(pivots))
 
 
-def local_part(key: int, pivots: list[int]) -> int:
-    return bisect_right(pivots, key)
-
-
 def assign_partition(codes: DataFrame, pivots: list[int]) -> DataFrame:
     """Rows with ``part_id``; equal codes always share one."""
     return codes.withColumn("__key", unsigned_key(gray_rank("code"))).withColumn("part_id", part_of(F.col("__key"), pivots)).drop("__key")
@@ -80,3 +70,19 @@ def build_partitioned(codes: DataFrame, bits: int, pivots: list[int], **build: o
     key = unsigned_key(gray_rank("code"))
     part = part_of(key, pivots) if pivots else F.lit(0)
     return build_pattern(codes, bits, part=part, **build)
+
+
+def join_vectors(r: DataFrame, s: DataFrame, vec_col: str, bits: int, h: int, sample_size: int = 10_000, parts: int = 16, **options: object) -> DataFrame:
+    """``r_id, s_id, dist`` of vectors ``(id, vec_col)`` whose learned codes lie within ``h`` bits: all three phases.
+
+    A code learned on a sample of both sides, pivots from the sample's codes, both sides encoded, local indexes of R's
+    ranges merged, and S joined with them.  The smaller side should be R.
+    """
+    from bitnear.operators.encoders import fit_spectral
+    from bitnear.operators.join import pattern_join
+
+    sample = sample_rows(r.select("id", vec_col), "id", sample_size, "r").unionByName(sample_rows(s.select("id", vec_col), "id", sample_size, "s"))
+    model = fit_spectral(sample, vec_col, bits)
+    pivots = gray_pivots(model.encode(sample, vec_col), parts)
+    left, right = model.encode(r, vec_col).select("id", "code"), model.encode(s, vec_col).select("id", "code")
+    return pattern_join(left, right, bits, h, index=build_partitioned(left, bits, pivots), **options)

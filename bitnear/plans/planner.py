@@ -15,14 +15,18 @@ def expected_pairs(n: int, q: int, bits: int, h: int) -> float:
     return n * q * ball_size(bits, h) / 2.0**bits
 
 
-def explain_choice(n: int, q: int, bits: int, h: int) -> dict[str, object]:
-    """The method for n rows and q queries, with the numbers it was chosen by."""
+def explain_choice(n: int, q: int, bits: int, h: int, scan_comparisons: int = SCAN_COMPARISONS, ball_codes: int = BALL_CODES, few_queries: int = FEW_QUERIES) -> dict[str, object]:
+    """The method for n rows and q queries, with the numbers it was chosen by.
+
+    A scan for few comparisons; balls for few queries whose balls are small; the pattern index while the threshold is at
+    most an eighth of the code, where patterns still prune; else ten block tables.
+    """
     size = ball_size(bits, h)
-    if n * q <= SCAN_COMPARISONS:
+    if n * q <= scan_comparisons:
         method = "scan"
-    elif size <= BALL_CODES and q <= FEW_QUERIES:
+    elif size <= ball_codes and q <= few_queries:
         method = "ball"
-    elif 4 * h <= bits // 4:
+    elif 8 * h <= bits:
         method = "pattern"
     else:
         method = "block10" if h + 2 <= bits else "scan"

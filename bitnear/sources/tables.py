@@ -38,9 +38,9 @@ def write_codes(codes: DataFrame, path: str, parts: int) -> None:
 def write_index(index: CodeIndex, path: str, version: int) -> str:
     """Writes one immutable version; its description is written last, so a half-written version is never found."""
     at = f"{path}/v{version}-{uuid.uuid4().hex}"
-    for name in ("nodes", "edges", "roots", "codes", *(["leaves"] if index.leafy else [])):
+    for name in ("nodes", "edges", "roots", "codes", *(["leaves"] if index.leafy else []), *(["walks"] if index.walks is not None else [])):
         getattr(index, name).write.parquet(f"{at}/{name}")
-    meta = {"kind": index.kind, "bits": index.bits, "depth": index.depth, "leafy": index.leafy, "version": version}
+    meta = {"kind": index.kind, "bits": index.bits, "depth": index.depth, "leafy": index.leafy, "walks": index.walks is not None, "version": version}
     index.nodes.sparkSession.createDataFrame([(json.dumps(meta),)], "meta string").coalesce(1).write.parquet(f"{at}/meta")
     return at
 
@@ -58,6 +58,7 @@ def read_index(spark: SparkSession, at: str) -> CodeIndex:
         part("roots", "node_id long, mask long, value long"),
         part("codes", "code long"),
         part("leaves", "code long, id long") if meta["leafy"] else None,
+        walks=part("walks", "code long, level int, node_id long, parent_id long") if meta.get("walks") else None,
     )
 
 

@@ -26,8 +26,14 @@ def coded_events(events: DataFrame, bits: int = 32) -> DataFrame:
 
 
 def stream_select(stream: DataFrame, index: CodeIndex, h: int) -> DataFrame:
-    """``query_id, id, dist`` for every stream row ``(query_id, code)``: stateless joins with the static index."""
-    return select_batch(index, stream, h, send="roots")
+    """``query_id, id, dist`` for every stream row ``(query_id, code)``: stateless joins with the static index.
+
+    The roots are counted and sent; an index with more of them than may be sent has to be built deeper.
+    """
+    index = index if index.sizes else index.ready()
+    if not index.small("roots"):
+        raise ValueError("too many roots to send; build the index with more levels")
+    return select_batch(index, stream, h)
 
 
 def window_counts(matches: DataFrame, width: str = "1 hour", late: str = "1 hour") -> DataFrame:

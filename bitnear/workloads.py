@@ -55,18 +55,13 @@ def d_codes(spark: SparkSession, sf_dir: str, bits: int = 60) -> DataFrame:
     return encoders.encode_text(df, "text", bits).select(F.col("doc_id").alias("id"), "code")
 
 
-def asked(codes: DataFrame, n: int = 10) -> DataFrame:
-    """The n rows with the smallest hashed ids, as queries."""
-    return partition.sample_rows(codes, "id", n, "q").select(F.col("id").alias("query_id"), "code")
-
-
 def every_fiftieth(df: DataFrame) -> DataFrame:
     """The rows whose id is divisible by 50, as queries: they grow with the table, so no side of their joins is sent."""
     return df.where("id % 50 = 0")
 
 
-def _asked_all(codes: DataFrame) -> DataFrame:
-    return every_fiftieth(codes).select(F.col("id").alias("query_id"), "code")
+def asked(codes: DataFrame) -> DataFrame:
+    return every_fiftieth(codes).select(F.col("id").alias("query_id"), "code").distinct()
 
 
 def vectors(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -90,7 +85,7 @@ def _weights(bits: int, dims: int, seed: int = 1) -> str:
 def _codes_from(quant: str, bits: int, dims: int, seed: int = 1) -> str:
     return f"""{quant}, {_weights(bits, dims, seed)}, codes AS (
     SELECT id, sum(CASE WHEN list_sum(list_transform(range(1, {dims + 1}), lambda i: q[i] * w[i])) > 0
-        THEN 1::BIGINT << ({bits - 1} - b)::INTEGER ELSE 0 END)::BIGINT AS code
+        THEN 1::{'BIGINT' if bits < 63 else 'HUGEINT'} << ({bits - 1} - b)::INTEGER ELSE 0 END)::{'BIGINT' if bits < 63 else 'HUGEINT'} AS code
     FROM (SELECT *, row_number() OVER () AS rn FROM quant), weights GROUP BY rn, id)"""
 
 
@@ -113,7 +108,7 @@ _D = """words AS (
         SELECT id, b, count(*) AS n, sum((h >> (59 - b)::INTEGER) & 1) AS votes FROM hashed, range(60) t(b) GROUP BY id, b)
     GROUP BY id)"""
 
-_ASKED = "asked AS (SELECT id AS query_id, code FROM codes ORDER BY md5('q:' || id), id LIMIT 10)"
+_ASKED = "asked AS (SELECT DISTINCT id AS query_id, code FROM codes WHERE id % 50 = 0)"
 _DIST = "CAST(bit_count(xor({a}, {b})) AS INTEGER)"
 _NEAR = _DIST.format(a="a.code", b="c.code")
 
@@ -216,13 +211,15 @@ _select("scan", lambda c, q: baselines.scan_select(c, q, H))
 _select("block4", lambda c, q: baselines.block_select(c, q, 16, H, H + 1))
 _select("block10", lambda c, q: baselines.block_select(c, q, 16, H, H + 2))
 _select("oneflip", lambda c, q: baselines.one_flip_select(c, q, 16, H))
-_select("trie", lambda c, q: search.select_batch(index.build_trie(c, 16), q, H))
-_select("trie_bytes", lambda c, q: search.select_batch(index.build_trie(c, 16, stride=8), q, H))
-_select("segment", lambda c, q: search.select_batch(index.build_segment(c, 16, 4), q, H))
-_select("pattern", lambda c, q: search.select_batch(index.build_pattern(c, 16), q, H))
-_select("pattern_tree", lambda c, q: search.select_batch(index.build_pattern(c, 16, layout="tree"), q, H))
-_select("pattern_forward_order", lambda c, q: search.select_batch(index.build_pattern(c, 16, order="gray_forward"), q, H))
-_select("pattern_overlap", lambda c, q: search.select_batch(index.build_pattern(c, 16, window=8, step=4), q, H))
+_select("trie", lambda c, q: search.select_batch(index.build_trie(c, 16).ready(), q, H))
+_select("trie_bytes", lambda c, q: search.select_batch(index.build_trie(c, 16, stride=8).ready(), q, H))
+_select("segment", lambda c, q: search.select_batch(index.build_segment(c, 16, 4).ready(), q, H))
+_select("pattern", lambda c, q: search.select_batch(index.build_index(c, 16).ready(), q, H))
+_select("pattern_deep", lambda c, q: search.select_batch(index.build_index(c, 16, window=4, max_depth=4).ready(), q, H))
+_select("pattern_suggested", lambda c, q: search.select_batch(index.build_index(c, 16, window=index.suggest_window(c.count(), 16)).ready(), q, H))
+_select("pattern_tree", lambda c, q: search.select_batch(index.build_index(c, 16, layout="tree").ready(), q, H))
+_select("pattern_forward_order", lambda c, q: search.select_batch(index.build_index(c, 16, order="gray_forward").ready(), q, H))
+_select("pattern_overlap", lambda c, q: search.select_batch(index.build_index(c, 16, window=8, step=4).ready(), q, H))
 _select("pattern_partitioned", lambda c, q: search.select_batch(partition.build_partitioned(c, 16, partition.gray_pivots(partition.sample_rows(c, "id", 200, "r"), 4)), q, H))
 _select("ball", lambda c, q: baselines.ball_select(c, q, 16, H))
 _select("auto", lambda c, q: join.hamming_select(c, q, 16, H))
@@ -231,13 +228,15 @@ _select("auto", lambda c, q: join.hamming_select(c, q, 16, H))
 @registered("select_pattern_codes_only", f"WITH {_v()}, {_ASKED} SELECT DISTINCT a.query_id, c.code, {_NEAR} AS dist FROM asked a, codes c WHERE {_NEAR} <= {H}")
 def select_pattern_codes_only(spark, sf_dir):
     codes = v_codes(spark, sf_dir)
-    return search.select_codes(index.build_pattern(codes, 16, leafy=False), asked(codes), H)
+    return search.select_codes(index.build_index(codes, 16, leafy=False).ready(), asked(codes), H)
 
 
-@registered("select_features_pattern", _select_sql(_codes_from(_F_QUANT, 16, 4), 1))
+@registered("select_features_pattern", f"SELECT query_id, dist, count(*) AS n FROM ({_select_sql(_codes_from(_F_QUANT, 16, 4), 1)}) GROUP BY query_id, dist")
 def select_features_pattern(spark, sf_dir):
+    """Answers counted by query and distance: hot codes have very many."""
     codes = f_codes(spark, sf_dir)
-    return search.select_batch(index.build_pattern(codes, 16), asked(codes), 1)
+    found = search.select_batch(index.build_index(codes, 16).ready(), asked(codes), 1)
+    return found.groupBy("query_id", "dist").agg(F.count(F.lit(1)).alias("n"))
 
 
 @registered("select_text_block10", _select_sql(_D, H))
@@ -250,7 +249,7 @@ def select_text_block10(spark, sf_dir):
 def select_no_match_rows(spark, sf_dir):
     codes = v_codes(spark, sf_dir, 32)
     odd = asked(codes).withColumn("code", F.col("code").bitwiseXOR(C.lit(2147418112)))
-    return search.select_with_misses(index.build_pattern(codes, 32), odd, H)
+    return search.select_with_misses(index.build_index(codes, 32).ready(), odd, H)
 
 
 @registered("select_h0", f"WITH {_v()}, {_ASKED} SELECT a.query_id, c.id, 0 AS dist FROM asked a JOIN codes c ON a.code = c.code")
@@ -262,13 +261,13 @@ def select_h0(spark, sf_dir):
 @registered("search_stats")
 def search_stats(spark, sf_dir):
     codes = v_codes(spark, sf_dir)
-    return search.search_stats(index.build_pattern(codes, 16), _asked_all(codes), H, send=None)
+    return search.search_stats(index.build_pattern(codes, 16), asked(codes), H)
 
 
 @registered("search_trace")
 def search_trace(spark, sf_dir):
     codes = v_codes(spark, sf_dir)
-    return search.trace(index.build_pattern(codes, 16), _asked_all(codes), H, send=None)
+    return search.trace(index.build_pattern(codes, 16), asked(codes), H)
 
 
 # --- joins
@@ -288,7 +287,26 @@ _join("pattern_leafy", lambda c: join.pattern_join(c, c, 16, H, mode="leafy"))
 _join("pattern_leafless_broadcast", lambda c: join.pattern_join(c, c, 16, H, mode="leafless", attach="broadcast"))
 _join("pattern_leafless_shuffle", lambda c: join.pattern_join(c, c, 16, H, mode="leafless", attach="shuffle"))
 _join("pattern_sharded", lambda c: join.pattern_join(c, c, 16, H, mode="sharded"))
-_join("pattern_auto", lambda c: join.pattern_join(c, c, 16, H, parts=4))
+_join("pattern_auto", lambda c: join.pattern_join(c, c, 16, H))
+_join("pattern_partitioned", lambda c: join.pattern_join(c, c, 16, H, index=partition.build_partitioned(c, 16, partition.preprocess(c, c, 200, 4).pivots)))
+_join("auto", lambda c: join.hamming_join(c, c, 16, H))
+_join("auto_ball", lambda c: join.hamming_join(c, c, 16, H, limits={"scan_comparisons": 0}))
+_join("auto_block", lambda c: join.hamming_join(c, c, 16, H, limits={"scan_comparisons": 0, "few_queries": 0}))
+
+
+@registered("join_auto_pattern", f"WITH {_v(32)} SELECT r.id AS r_id, s.id AS s_id, {_PAIR} AS dist FROM codes r, codes s WHERE {_PAIR} <= {H}")
+def join_auto_pattern(spark, sf_dir):
+    """The default threshold and code length of the choice: the pattern index."""
+    codes = v_codes(spark, sf_dir, 32)
+    return join.hamming_join(codes, codes, 32, H, limits={"scan_comparisons": 0, "few_queries": 0})
+
+
+@registered("selfjoin_vectors_learned")
+def selfjoin_vectors_learned(spark, sf_dir):
+    """The whole distributed join on vectors: code learned on a sample of both sides, pivots, build by ranges, join."""
+    df = load(spark, sf_dir, "embeddings", ["vec_id", "embedding"]).select(F.col("vec_id").alias("id"), "embedding")
+    return partition.join_vectors(df, df, "embedding", 32, H, sample_size=500, parts=4)
+
 
 
 @registered("join_text_block10", f"WITH {_D} SELECT r.id AS r_id, s.id AS s_id, {_PAIR} AS dist FROM codes r, codes s WHERE {_PAIR} <= {H}")
@@ -399,6 +417,32 @@ _changed("update", lambda m, c: m.update(c.where("id % 7 = 0").select("id", F.co
 _changed("flush", lambda m, c: m.insert(_new(c)).flush(), f"SELECT id, code FROM codes UNION ALL {_NEW}")
 _changed("compact", lambda m, c: m.delete(c.where("id % 7 = 0").select("id")).insert(_new(c)).compact(), f"SELECT id, code FROM codes WHERE id % 7 <> 0 UNION ALL {_NEW}")
 
+@registered("codes_after_delete", f"WITH {_v()}, {_ASKED} SELECT DISTINCT a.query_id, c.code, {_NEAR} AS dist FROM asked a, (SELECT * FROM codes WHERE id % 7 <> 0) c WHERE {_NEAR} <= {H}")
+def codes_after_delete(spark, sf_dir):
+    codes = v_codes(spark, sf_dir)
+    kept = maintenance.MaintainedIndex.build(codes, 16).delete(codes.where("id % 7 = 0").select("id")).flush()
+    return search.select_codes(kept.index, asked(codes), H)
+
+
+_CHANGED_WINDOWS = f"WITH {_v()}, {{windows}} SELECT 65535 & xor(65535, pmask) AS mask, code & xor(65535, pmask) AS value, count(*) AS freq FROM placed JOIN patterns USING (win) WHERE code IN (SELECT code FROM codes WHERE id % 7 <> 0) GROUP BY 1, 2"
+
+
+@registered("delete_nodes", _CHANGED_WINDOWS.format(windows=_WINDOWS))
+def delete_nodes(spark, sf_dir):
+    """Bottom nodes and their counts after a delete by walks."""
+    codes = v_codes(spark, sf_dir)
+    shrunk = maintenance.without_rows(index.build_index(codes, 16, max_depth=2), codes.where("id % 7 = 0").select("id"))
+    return shrunk.nodes.where("level = 0").select("mask", "value", "freq")
+
+
+@registered("insert_nodes", f"""WITH {_v()} SELECT DISTINCT code FROM (SELECT id, code FROM codes UNION ALL {_NEW})""")
+def insert_nodes(spark, sf_dir):
+    """Codes that the index has after inserts by walks, with those that found no place."""
+    codes = v_codes(spark, sf_dir)
+    grown, rest = index.with_rows(index.build_index(codes, 16, max_depth=2), _new(codes))
+    return grown.walks.select("code").union(rest.select("code")).distinct()
+
+
 # --- partitions
 
 _SAMPLE = "sampled AS (SELECT id, code FROM codes ORDER BY md5('s:' || id), id LIMIT 100)"
@@ -453,17 +497,38 @@ def _knn_sql(queries: str, k: int) -> str:
 SELECT query_id, id, d2, rank FROM ranked WHERE rank <= {k}"""
 
 
-def _some(df: DataFrame) -> DataFrame:
-    return partition.sample_rows(df, "id", 10, "q")
-
-
-@registered("knn_scan", _knn_sql("SELECT * FROM quant ORDER BY md5('q:' || id), id LIMIT 10", K))
+@registered("knn_scan", _knn_sql("SELECT * FROM quant WHERE id % 50 = 0", K_SELECT))
 def knn_scan(spark, sf_dir):
     v = vectors(spark, sf_dir)
-    return knn.scan_knn(v, _some(v), K)
+    return knn.scan_knn(v, every_fiftieth(v), K_SELECT, send=None)
+
+
+def _radius_sql(bits: int, k: int = K_SELECT, h0: int = 3) -> str:
+    """k nearest among the rows within the least radius of the ladder that holds more than k."""
+    ladder = ", ".join(str(x) for x in [*[x for x in knn.RADII if h0 <= x < bits], bits])
+    return f"""WITH {_v(bits)}, c AS (SELECT codes.id, code, q FROM codes JOIN quant USING (id)), near AS (
+    SELECT a.id AS query_id, v.id, {_DIST.format(a='a.code', b='v.code')} AS dist, {_D2} AS d2 FROM (SELECT * FROM c WHERE id % 50 = 0) a, c v
+), counts AS (SELECT query_id, h, count(*) FILTER (WHERE dist <= h) AS n FROM near, (SELECT unnest([{ladder}]) AS h) GROUP BY query_id, h
+), radius AS (SELECT query_id, coalesce(min(h) FILTER (WHERE n > {k}), {bits}) AS h FROM counts GROUP BY query_id
+), ranked AS (
+    SELECT query_id, id, d2, CAST(row_number() OVER (PARTITION BY query_id ORDER BY d2, id) AS INTEGER) AS rank FROM near JOIN radius USING (query_id) WHERE dist <= h AND id <> query_id
+) SELECT query_id, id, d2, rank FROM ranked WHERE rank <= {k}"""
+
+
+def _index_knn(bits: int, build: Callable[[DataFrame], index.CodeIndex]) -> Query:
+    def query(spark, sf_dir):
+        coded = knn.with_codes(load(spark, sf_dir, "embeddings", ["vec_id", "embedding"]), "vec_id", "embedding", bits, 64)
+        return knn.index_knn(build(coded.select("id", "code")).ready(), coded, every_fiftieth(coded), K_SELECT)
+
+    return query
+
 
+for _bits in (32, 64):
+    registered(f"knn_pattern_{_bits}", _radius_sql(_bits))(_index_knn(_bits, lambda c, n=_bits: index.build_index(c, n)))
+    registered(f"knn_segment_{_bits}", _radius_sql(_bits))(_index_knn(_bits, lambda c, n=_bits: index.build_segment(c, n, 8)))
 
-@registered("knn_hamming")
+
+@registered("knn_hamming", _radius_sql(32))
 def knn_hamming(spark, sf_dir):
     coded = knn.with_codes(load(spark, sf_dir, "embeddings", ["vec_id", "embedding"]), "vec_id", "embedding", 32, 64)
     return knn.hamming_knn(coded, every_fiftieth(coded), K_SELECT, 32, send=None)
@@ -484,7 +549,7 @@ def knn_zforest(spark, sf_dir):
 @registered("knn_join_pivot", _knn_sql("SELECT * FROM quant", K))
 def knn_join_pivot(spark, sf_dir):
     v = vectors(spark, sf_dir)
-    return knn.pivot_knn_join(v, v, partition.sample_rows(v, "id", 8, "p"), K)
+    return knn.pivot_knn_join(v, v, partition.sample_rows(v, "id", 32, "p"), K)
 
 
 @registered("knn_join_zcurve")
@@ -502,7 +567,9 @@ def knn_join_hamming(spark, sf_dir):
     return knn.hamming_knn_join(coded, coded, K, 16, H)
 
 
-@registered("precision_recall")
+@registered("precision_recall", f"""WITH found AS ({_radius_sql(32)}), wanted AS ({_knn_sql('SELECT * FROM quant WHERE id % 50 = 0', K_SELECT)}),
+n AS (SELECT (SELECT count(*) FROM found) AS found, (SELECT count(*) FROM wanted) AS wanted, (SELECT count(*) FROM found JOIN wanted USING (query_id, id)) AS common)
+SELECT found, wanted, common, round(common / found, 6) AS precision, round(common / wanted, 6) AS recall FROM n""")
 def precision_recall(spark, sf_dir):
     v = vectors(spark, sf_dir)
     return knn.precision_recall(knn_hamming(spark, sf_dir), knn.scan_knn(v, every_fiftieth(v), K_SELECT, send=None))
@@ -568,11 +635,11 @@ def threshold_sweep(spark, sf_dir):
 def window_depth_sweep(spark, sf_dir):
     """Nodes, edges and distances per query of the pattern index for window x depth."""
     codes = v_codes(spark, sf_dir)
-    queries, out = _asked_all(codes), None
+    queries, out = asked(codes), None
     for window in (2, 8, 32):
         for depth in (1, 2):
             built = index.build_pattern(codes, 16, window=window, max_depth=depth)
-            visits = search.search_stats(built, queries, H, send=None).agg(F.sum("distances").alias("distances"), F.sum("visited").alias("visited"))
+            visits = search.search_stats(built, queries, H).agg(F.sum("distances").alias("distances"), F.sum("visited").alias("visited"))
             row = metrics.index_stats(built).crossJoin(visits).select(F.lit(window).alias("window"), F.lit(depth).alias("depth"), "nodes", "edges", "distances", "visited")
             out = row if out is None else out.unionByName(row)
     return out
@@ -591,28 +658,59 @@ def report_cube(spark, sf_dir):
 @registered("dup_documents", f"WITH {_D} SELECT r.id AS r_id, s.id AS s_id, {_PAIR} AS dist FROM codes r, codes s WHERE r.id < s.id AND {_PAIR} <= {H}")
 def dup_documents(spark, sf_dir):
     codes = d_codes(spark, sf_dir)
-    return join.hamming_join(codes, codes, 60, H, "block10", pairs="unordered")
+    return join.hamming_join(codes, codes, 60, H, "pattern", pairs="unordered")
+
 
+def _text_codes_sql(rows: str, bits: int) -> str:
+    """Codes of texts ``(id, text)``: majority of the leading bits of the words' hashes."""
+    return f"""texts AS ({rows}), words AS (SELECT id, unnest(list_filter(string_split_regex(lower(text), '[^a-z0-9]+'), lambda x: x <> '')) AS word FROM texts
+), hashed AS (SELECT id, ('0x' || substr(md5(word), 1, 15))::BIGINT AS h FROM words
+), codes AS (SELECT id, sum(CASE WHEN 2 * votes > n THEN 1::BIGINT << ({bits - 1} - b)::INTEGER ELSE 0 END)::BIGINT AS code FROM (
+        SELECT id, b, count(*) AS n, sum((h >> (59 - b)::INTEGER) & 1) AS votes FROM hashed, range({bits}) t(b) GROUP BY id, b) GROUP BY id)"""
 
-@registered("dup_pages")
+
+_PLAIN_PAGES = "SELECT page_id AS id, regexp_replace(html, '<[^>]*>', ' ', 'g') AS text FROM pages"
+
+
+@registered("dup_pages", f"WITH {_text_codes_sql(_PLAIN_PAGES, 32)} SELECT r.id AS r_id, s.id AS s_id, {_PAIR} AS dist FROM codes r, codes s WHERE r.id < s.id AND {_PAIR} <= {H}")
 def dup_pages(spark, sf_dir):
     """Near-equal pages: tags taken out, 32-bit text codes within 3 bits."""
     pages = load(spark, sf_dir, "pages", ["page_id", "html"]).withColumn("plain", F.regexp_replace("html", "<[^>]*>", " "))
     codes = encoders.encode_text(pages, "plain", 32).select(F.col("page_id").alias("id"), "code")
-    return join.hamming_join(codes, codes, 32, H, "block10", pairs="unordered")
+    return join.hamming_join(codes, codes, 32, H, "pattern", pairs="unordered")
+
+
+def _units_sql(table: str, key: str) -> str:
+    """Sentences and lines of at least six words, numbered, as ids of their own."""
+    cut = f"SELECT {key} AS owner, string_split_regex(text, '[.!?]\\s+|\\n') AS parts FROM {table} WHERE text IS NOT NULL"
+    return f"""SELECT owner, [owner, nth] AS id, part AS text FROM (SELECT owner, unnest(parts) AS part, generate_subscripts(parts, 1) AS nth FROM ({cut}))
+    WHERE len(list_filter(string_split_regex(trim(part), '\\s+'), lambda w: w <> '')) >= 6"""
+
+
+def _unit_codes(df: DataFrame, key: str) -> DataFrame:
+    """``owner, id, code`` of the units; equal units share a code and an id, which is the code."""
+    units = encoders.split_units(df, key, "text")
+    return encoders.encode_text(units, "text", 60).where("code is not null").select(F.col("id").alias("owner"), F.col("code").alias("id"), "code").distinct()
+
+
+_LEAK = f"""WITH item_units AS ({_units_sql('benchmark', 'item_id')}), doc_units AS ({_units_sql('documents', 'doc_id')}),
+r AS (WITH {_text_codes_sql('SELECT id, text FROM item_units', 60)} SELECT DISTINCT id[1] AS item_id, code FROM codes),
+s AS (WITH {_text_codes_sql('SELECT id, text FROM doc_units', 60)} SELECT DISTINCT id[1] AS doc_id, code FROM codes)
+SELECT item_id, doc_id, min({_PAIR}) AS dist FROM r, s WHERE {_PAIR} <= 8 GROUP BY item_id, doc_id"""
 
 
-@registered("benchmark_leak")
+@registered("benchmark_leak", _LEAK)
 def benchmark_leak(spark, sf_dir):
     """Sentences of the benchmark that documents hold nearly word by word."""
-    items = encoders.split_units(load(spark, sf_dir, "benchmark", ["item_id", "text"]), "item_id", "text")
-    docs = encoders.split_units(load(spark, sf_dir, "documents", ["doc_id", "text"]), "doc_id", "text")
-    r = encoders.encode_text(items, "text", 60).select((F.col("id") * 100000 + F.col("unit_no")).alias("id"), "code")
-    s = encoders.encode_text(docs, "text", 60).select((F.col("id") * 100000 + F.col("unit_no")).alias("id"), "code")
-    return baselines.block_join(r, s, 60, 8, blocks=10).select(F.floor(F.col("r_id") / 100000).alias("item_id"), F.floor(F.col("s_id") / 100000).alias("doc_id"), "dist").groupBy("item_id", "doc_id").agg(F.min("dist").alias("dist"))
+    r = _unit_codes(load(spark, sf_dir, "benchmark", ["item_id", "text"]), "item_id")
+    s = _unit_codes(load(spark, sf_dir, "documents", ["doc_id", "text"]), "doc_id")
+    near = baselines.block_join(r.select("id", "code").distinct(), s.select("id", "code").distinct(), 60, 8, blocks=10)
+    items, docs = r.select(F.col("owner").alias("item_id"), F.col("id").alias("r_id")), s.select(F.col("owner").alias("doc_id"), F.col("id").alias("s_id"))
+    return near.join(items, "r_id").join(docs, "s_id").groupBy("item_id", "doc_id").agg(F.min("dist").alias("dist"))
 
 
-@registered("label_agreement")
+@registered("label_agreement", f"""WITH {_v()}, p AS (SELECT r.id AS a, s.id AS b, {_PAIR} AS dist FROM codes r, codes s WHERE r.id < s.id AND {_PAIR} <= {H})
+SELECT dist, count(*) AS pairs, round(avg(CASE WHEN x.label = y.label THEN 1.0 ELSE 0.0 END), 6) AS agreement FROM p JOIN embeddings x ON x.vec_id = a JOIN embeddings y ON y.vec_id = b GROUP BY dist""")
 def label_agreement(spark, sf_dir):
     """Share of Hamming neighbours with the query's label, by distance."""
     labels = load(spark, sf_dir, "embeddings", ["vec_id", "label"])

@@ -23,14 +23,15 @@ def test_equalities_carry_the_joins(s):
 
 def test_search_stays_in_the_jvm(spark, s):
     built = index.build_pattern(s, BITS, window=2)
-    text = plan(search.select_batch(built, queries(spark, [(1, 3)]), 2))
+    text = plan(search.select_batch(built.ready(), queries(spark, [(1, 3)]), 2))
     assert "Python" not in text and "Pandas" not in text and "CartesianProduct" not in text
 
 
 def test_broadcast_modes(s):
     built = index.build_pattern(s, BITS, window=2)
     assert "BroadcastHashJoin" in plan(join.pattern_join(s, s, BITS, 2, mode="leafy", index=built))
-    assert "ShuffledHashJoin" in plan(join.pattern_join(s, s, BITS, 2, mode="leafless", attach="shuffle", index=built))
+    spilling = plan(join.pattern_join(s, s, BITS, 2, mode="leafless", attach="shuffle", index=built))
+    assert "SortMergeJoin" in spilling and "ShuffledHashJoin" not in spilling
     assert join.choose_mode(10, 10, 10, 10) == "leafy"
     assert join.choose_mode(10, 10, 10, 2_000_000) == "leafless"
     assert join.choose_mode(10**8, 10**8, 10, 10) == "sharded"
