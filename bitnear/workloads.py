@@ -231,7 +231,9 @@ def select_pattern_codes_only(spark, sf_dir):
     return search.select_codes(index.build_index(codes, 16, leafy=False).ready(), asked(codes), H)
 
 
-@registered("select_features_pattern", f"SELECT query_id, dist, count(*) AS n FROM ({_select_sql(_codes_from(_F_QUANT, 16, 4), 1)}) GROUP BY query_id, dist")
+@registered("select_features_pattern", f"""WITH {_codes_from(_F_QUANT, 16, 4)}, {_ASKED}, heavy AS (SELECT code, count(*) AS n FROM codes GROUP BY code),
+near AS (SELECT DISTINCT a.query_id, c.code, {_NEAR} AS dist FROM asked a, heavy c WHERE {_NEAR} <= 1)
+SELECT query_id, dist, CAST(sum(n) AS BIGINT) AS n FROM near JOIN heavy USING (code) GROUP BY query_id, dist""")
 def select_features_pattern(spark, sf_dir):
     """Answers counted by query and distance: hot codes have very many."""
     codes = f_codes(spark, sf_dir)
