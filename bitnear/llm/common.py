@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-import tempfile
+import gc
 import uuid
 from collections.abc import Iterator
 
@@ -10,22 +10,12 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from bitnear.sources.staging import shared_dir
+
 #: The white space that the contracts name: space and 0x09-0x0D.
 BLANKS = " \t\n\x0b\x0c\r"
 
 
-def shared_dir(spark: SparkSession) -> str:
-    """The folder which driver and executors share: ``spark.checkpoint.dir`` of the session.
-
-    Only where the session names none (tests, one machine) a temporary folder is set.
-    """
-    found = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
-    if not found:
-        found = tempfile.mkdtemp(prefix="checkpoints-")
-        spark.sparkContext.setCheckpointDir(found)
-    return found.rstrip("/")
-
-
 def stage(df: DataFrame, tag: str, *, by: str | None = None) -> tuple[DataFrame, str]:
     """Writes ``df`` as Parquet into the shared folder and reads it again: cuts the lineage, survives lost executors."""
     path = f"{shared_dir(df.sparkSession)}/{tag}-{uuid.uuid4().hex}"
@@ -41,6 +31,17 @@ def discard(spark: SparkSession, path: str) -> None:
     where.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(where, True)
 
 
+def release(spark: SparkSession) -> None:
+    """Has the shuffle files of finished plans deleted now.
+
+    Spark deletes them once the driver's plan objects are collected; those of the last job are held until another one
+    has run, so a job of one row goes first.
+    """
+    spark.range(1).count()
+    gc.collect()
+    spark.sparkContext._jvm.System.gc()
+
+
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 

@@ -1,7 +1,7 @@
 """Language-model scores of whole texts, learned from all training documents.
 
 Tokens are words with A-Z lower-cased, known by 64-bit hashes (two of a thousand million words share one with odds of
-2 %), and one end per document.  An n-gram is known by a 64-bit hash of its words' hashes.
+2 %), and one end per document.  A pair or triple is known by ``KEY_BITS`` bits of a hash of its words' hashes.
 
 Every word counts, and every pair and triple seen ``LEAST`` times in training is kept, at any size: nothing of the model
 is broadcast or collected.  Documents are staged in chunks of about ``CHUNK`` tokens.  A chunk asks the shards (ranges of
@@ -31,7 +31,7 @@ from pyspark import TaskContext
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from bitnear.llm.common import rows_per_part, slices, stage
+from bitnear.llm.common import release, rows_per_part, slices, stage
 from bitnear.llm.ngram_trie import build
 
 FOLDS, HELD_OUT = 7, 2
@@ -39,6 +39,8 @@ LEAST = 2
 DISCOUNT = 0.75
 CHUNK = 1_000_000
 SHARD_TOKENS = 1_500_000
+#: Bits of a pair's or triple's key; fewer would save shuffled bytes, and mix up more than one of 10^5 among 10^10.
+KEY_BITS = 52
 _MEMO_WORDS = 100_000
 
 
@@ -135,6 +137,29 @@ def _mixed(a: np.ndarray, b: np.ndarray, order: int) -> np.ndarray:
     return x ^ (x >> np.uint64(31))
 
 
+def _numbered(values: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Rising distinct values, and the number of each place's value among them.
+
+    Places are sorted in the low bits of the values' own leading bits, which is much faster than an indirect sort; values
+    that differ in the bits below only are told apart by a full sort, which hardly ever is needed.
+    """
+    n = len(values)
+    if not n:
+        return values, np.zeros(0, np.int64)
+    mask = np.uint64((1 << max(1, n - 1).bit_length()) - 1)
+    leading = values << np.uint64(64 - max(1, int(values.max()).bit_length()))
+    at = (np.sort((leading & ~mask) | np.arange(n, dtype=np.uint64)) & mask).astype(np.int64)
+    rising = values[at]
+    if (rising[1:] < rising[:-1]).any():
+        at = np.argsort(values)
+        rising = values[at]
+    fresh = np.ones(n, bool)
+    np.not_equal(rising[1:], rising[:-1], out=fresh[1:])
+    number = np.empty(n, np.int64)
+    number[at] = np.cumsum(fresh) - 1
+    return rising[fresh], number
+
+
 class _Chunk:
     """The texts of a chunk and the n-grams in them.
 
@@ -152,38 +177,31 @@ class _Chunk:
         self.seq = np.insert(_unpacked(row["tokens"]), self.begins[:-1], len(words) - 1)
         self.is_start = np.zeros(len(self.seq), bool)
         self.is_start[self.starts] = True
-        counted = np.repeat(self.trains, np.diff(self.begins) + 1)
         hashes = words[self.seq]
         one = _mixed(words, np.zeros(len(words), np.int64), 1)
         two = _mixed(hashes[:-1], hashes[1:], 2)
         three = _mixed(two[:-1].view(np.int64), hashes[2:], 3)
-        rising = np.argsort(one)
-        rank = np.empty(len(one), np.int64)
-        rank[rising] = np.arange(len(one))
-        self.keys, self.of = [one[rising]], [rank[self.seq]]
-        self.counts = [np.bincount(self.of[0], counted, len(one)).astype(np.int64)]
+        rising, rank = _numbered(one)
+        self.keys, self.of = [rising], [rank[self.seq]]
         for order, found in ((2, two), (3, three)):
             ends = np.arange(order - 1, len(self.seq))
             inside = np.ones(len(ends), bool)
             for back in range(order - 1):
                 inside &= ~self.is_start[ends - back]
-            keys, number = np.unique(found[inside], return_inverse=True)
+            keys, number = _numbered(found[inside] >> np.uint64(64 - KEY_BITS))
             of = np.full(len(self.seq), -1, np.int64)
             of[ends[inside]] = number
             self.keys.append(keys)
             self.of.append(of)
-            self.counts.append(np.bincount(number, counted[ends[inside]], len(keys)).astype(np.int64))
-        sizes = np.cumsum([0, *map(len, self.keys)])
-        every = np.concatenate(self.keys)
-        self.order = np.argsort(every, kind="stable")
-        self.sorted = every[self.order]
-        self.cuts = sizes[1:-1]
-
-    def by_order(self, values: np.ndarray) -> list[np.ndarray]:
-        """Values in the order of ``sorted`` dealt to words, pairs, triples."""
-        out = np.empty_like(values)
-        out[self.order] = values
-        return np.split(out, self.cuts)
+
+    def counts(self) -> list[np.ndarray]:
+        """Occurrences of the keys in the chunk's training texts, by order."""
+        counted = np.repeat(self.trains, np.diff(self.begins) + 1)
+        out = []
+        for keys, of in zip(self.keys, self.of, strict=True):
+            at = counted & (of >= 0)
+            out.append(np.bincount(of[at], minlength=len(keys)))
+        return out
 
     def context_of(self, order: int) -> np.ndarray:
         """Number of the context (of the order below) by n-gram of this order."""
@@ -200,33 +218,38 @@ class _Chunk:
         return out
 
 
-_ASKS = "shard long, chunk long, keys binary, a binary, b binary, owned long"
-_SAYS = "chunk long, round int, shard long, a binary, b binary, owned long"
-
+_ASKS = "shard long, chunk long, n int, keys binary, a binary, b binary, owned long"
+_SAYS = "chunk long, round int, shard long, n int, a binary, b binary, owned long"
+_LONG, _INT, _BYTES = pa.int64(), pa.int32(), pa.binary()
 
-def _asks(chunk: int, keys: np.ndarray, a: np.ndarray, b: np.ndarray, shards: int, owned: int) -> Iterator[tuple]:
-    shard = ((keys >> np.uint64(32)) * np.uint64(shards) >> np.uint64(32)).astype(np.int64)
-    found, begin = np.unique(shard, return_index=True)
-    for k, (s, lo, hi) in enumerate(zip(found, begin, [*begin[1:], len(keys)])):
-        yield int(s), chunk, _packed_keys(keys[lo:hi]), _packed(a[lo:hi]), _packed(b[lo:hi]), 0 if k else owned
 
-
-def _batch(rows: list[tuple], names: list[str], kinds: list) -> pa.RecordBatch:
-    columns = list(zip(*rows)) if rows else [()] * len(names)
-    return pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(columns, kinds)], names)
+def _asks(chunk: int, order: int, keys: np.ndarray, a: np.ndarray, b: np.ndarray, shards: int, owned: int = 0) -> Iterator[tuple]:
+    """One question per shard, that is a range of the order's keys; ``owned`` goes with the first."""
+    top = keys >> np.uint64((64 if order == 1 else KEY_BITS) - 32)
+    bounds = np.searchsorted(top * np.uint64(shards) >> np.uint64(32), np.arange(shards + 1, dtype=np.uint64))
+    for s in np.flatnonzero(np.diff(bounds)).tolist():
+        lo, hi = bounds[s], bounds[s + 1]
+        yield s, chunk, order, _packed_keys(keys[lo:hi]), _packed(a[lo:hi]), _packed(b[lo:hi]), owned
+        owned = 0
+    if owned:
+        nothing = _packed(np.zeros(0, np.int64))
+        yield 0, chunk, order, nothing, nothing, nothing, owned
 
 
-def _ask_batch(rows: list[tuple]) -> pa.RecordBatch:
-    return _batch(rows, ["shard", "chunk", "keys", "a", "b", "owned"], [pa.int64(), pa.int64(), pa.binary(), pa.binary(), pa.binary(), pa.int64()])
+def _batch(rows: list[tuple], schema: str) -> pa.RecordBatch:
+    names, kinds = zip(*[c.split() for c in schema.split(", ")], strict=True)
+    columns = list(zip(*rows, strict=True)) if rows else [()] * len(names)
+    types = {"long": _LONG, "int": _INT, "binary": _BYTES}
+    return pa.RecordBatch.from_arrays([pa.array(c, types[k]) for c, k in zip(columns, kinds, strict=True)], list(names))
 
 
 def _first_asks(shards: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        nothing = np.zeros(0, np.int64)
         for batch in slices(batches, 1):
             row = batch.to_pylist()[0]
             chunk = _Chunk(row)
-            counts = np.concatenate(chunk.counts)[chunk.order]
-            yield _ask_batch(list(_asks(row["chunk"], chunk.sorted, counts, np.zeros(0, np.int64), shards, 0)))
+            yield _batch([ask for k, (keys, n) in enumerate(zip(chunk.keys, chunk.counts(), strict=True)) for ask in _asks(row["chunk"], k + 1, keys, n, nothing, shards)], _ASKS)
 
     return run
 
@@ -236,51 +259,50 @@ def _answered(round_: int):
 
     def run(asks: pa.Table) -> pa.Table:
         rows = sorted(asks.to_pylist(), key=lambda r: r["chunk"])
-        keys = [_unpacked_keys(r["keys"]) for r in rows]
-        found, first, number = np.unique(np.concatenate(keys), return_index=True, return_inverse=True)
-        cuts = np.cumsum([len(k) for k in keys])[:-1]
-        sums = [np.bincount(number, np.concatenate([_unpacked(r[c]) for r in rows]), len(found)).astype(np.int64)[number] for c in ("a", "b")[:round_]]
+        lists = [_unpacked_keys(r["keys"]) for r in rows]
+        found, number = _numbered(np.concatenate(lists))
+        cuts = np.cumsum([len(k) for k in lists])[:-1]
+        sums = [np.bincount(number, np.concatenate([_unpacked(r[c]) for r in rows]), len(found)).astype(np.int64) for c in ("a", "b")[:round_]]
         if round_ == 1:
+            first = np.empty(len(found), np.int64)
+            first[number[::-1]] = np.arange(len(number))[::-1]
             owner = np.zeros(len(number), np.int64)
-            owner[first] = sums[0][first] >= LEAST
-            sums.append(owner)
-        said = [(r["chunk"], round_, r["shard"], _packed(a), _packed(b), r["owned"]) for r, a, b in zip(rows, *(np.split(s, cuts) for s in sums))]
-        return pa.Table.from_batches([_batch(said, ["chunk", "round", "shard", "a", "b", "owned"], [pa.int64(), pa.int32(), pa.int64(), pa.binary(), pa.binary(), pa.int64()])])
+            owner[first] = sums[0] >= LEAST
+            sums = [sums[0][number], owner]
+        else:
+            sums = [x[number] for x in sums]
+        said = [(r["chunk"], round_, r["shard"], r["n"], _packed(a), _packed(b), r["owned"]) for r, a, b in zip(rows, *(np.split(x, cuts) for x in sums), strict=True)]
+        return pa.Table.from_batches([_batch(said, _SAYS)])
 
     return run
 
 
-def _said(answers: pa.Table, round_: int) -> list[np.ndarray]:
+def _said(answers: pa.Table, round_: int) -> list[list[np.ndarray]]:
+    """The two answers by order."""
     rows = sorted((r for r in answers.to_pylist() if r["round"] == round_), key=lambda r: r["shard"])
-    return [np.concatenate([np.zeros(0, np.int64), *(_unpacked(r[c]) for r in rows)]) for c in ("a", "b")]
-
-
-def _contexts(chunk: _Chunk, n: list[np.ndarray]) -> np.ndarray:
-    """Which of the chunk's keys, as sorted, are words or pairs that can be a kept context."""
-    kept = np.concatenate([n[0] >= LEAST, n[1] >= LEAST, np.zeros(len(n[2]), bool)])
-    return kept[chunk.order]
+    return [[np.concatenate([np.zeros(0, np.int64), *(_unpacked(r[c]) for r in rows if r["n"] == order)]) for order in (1, 2, 3)] for c in ("a", "b")]
 
 
 def _second_asks(shards: int):
+    """What follows the words and pairs that can be a kept context, as far as this chunk has to report it."""
+
     def run(chunks: pa.Table, answers: pa.Table) -> pa.Table:
         row = chunks.to_pylist()[0]
         chunk = _Chunk(row)
-        total, owner = _said(answers, 1)
-        n, own = chunk.by_order(total), chunk.by_order(owner)
-        sums, types = [], []
+        n, own = _said(answers, 1)
+        start = _mixed(np.array([START]), np.zeros(1, np.int64), 1)[0]
+        words = chunk.keys[0]
+        owned = int((((own[0] > 0) | ((n[0] == 1) & (np.bincount(chunk.of[0][np.repeat(chunk.trains, np.diff(chunk.begins) + 1)], minlength=len(words)) == 1))) & (words != start)).sum())
+        asks = []
         for order in (2, 3):
             mine = (n[order - 1] >= LEAST) & (own[order - 1] > 0)
             context, size = chunk.context_of(order)[mine], len(n[order - 2])
-            sums.append(np.bincount(context, n[order - 1][mine], size).astype(np.int64))
-            types.append(np.bincount(context, minlength=size).astype(np.int64))
-        rest = np.zeros(len(n[2]), np.int64)
-        wanted = _contexts(chunk, n)
-        a, b = (np.concatenate([*v, rest])[chunk.order][wanted] for v in (sums, types))
-        start = _mixed(np.array([START]), np.zeros(1, np.int64), 1)[0]
-        owned = int((((own[0] > 0) | ((n[0] == 1) & (chunk.counts[0] == 1))) & (chunk.keys[0] != start)).sum())
-        asks = list(_asks(row["chunk"], chunk.sorted[wanted], a, b, shards, owned))
+            wanted = n[order - 2] >= LEAST
+            sums = np.bincount(context, n[order - 1][mine], size).astype(np.int64)[wanted]
+            types = np.bincount(context, minlength=size)[wanted]
+            asks += _asks(row["chunk"], order - 1, chunk.keys[order - 2][wanted], sums, types, shards, owned if order == 2 else 0)
         nothing = _packed(np.zeros(0, np.int64))
-        return pa.Table.from_batches([_ask_batch(asks or [(0, row["chunk"], nothing, nothing, nothing, owned)])])
+        return pa.Table.from_batches([_batch(asks or [(0, row["chunk"], 1, nothing, nothing, nothing, 0)], _ASKS)])
 
     return run
 
@@ -290,23 +312,23 @@ def _scored(n_tokens: int, n_words: int):
 
     def run(chunks: pa.Table, answers: pa.Table) -> pa.Table:
         chunk = _Chunk(chunks.to_pylist()[0])
-        total, _ = _said(answers, 1)
-        n = chunk.by_order(total)
-        taken = np.zeros(len(chunk.sorted))
+        n, _ = _said(answers, 1)
+        kept = [x >= LEAST for x in n]
         sums, types = _said(answers, 2)
-        taken[_contexts(chunk, n)] = sums - DISCOUNT * types
-        taken = chunk.by_order(taken)
+        taken = [np.zeros(len(n[k])) for k in (0, 1)]
+        for k in (0, 1):
+            taken[k][kept[k]] = sums[k] - DISCOUNT * types[k]
         unigram = np.log10((n[0] + 1) / (n_tokens + n_words + 1))
-        kept2, kept3 = np.flatnonzero(n[1] >= LEAST), np.flatnonzero(n[2] >= LEAST)
+        before, word, context, inner = chunk.context_of(2), chunk.last_of(2), chunk.context_of(3), chunk.last_of(3)
+        kept[2] &= kept[1][context] & kept[1][inner]  # keys that two triples share may seem to occur more often than their pairs
+        kept2, kept3 = np.flatnonzero(kept[1]), np.flatnonzero(kept[2])
         size = len(n[0])
-        codes = chunk.context_of(2)[kept2] * size + chunk.last_of(2)[kept2]
-        rising = np.argsort(codes)
+        codes, rising = _sorted_places(before[kept2] * size + word[kept2])
         place = np.full(len(n[1]), -1, np.int64)
         place[kept2[rising]] = np.arange(len(kept2))
-        context, inner = place[chunk.context_of(3)[kept3]], place[chunk.last_of(3)[kept3]]
-        trie = build(size, n[0], unigram, (codes[rising], n[1][kept2[rising]]), (context, inner, n[2][kept3]), taken[0], taken[1][kept2[rising]], DISCOUNT)
+        trie = build(size, n[0], unigram, (codes, n[1][kept2[rising]]), (place[context[kept3]], place[inner[kept3]], n[2][kept3]), taken[0], taken[1][kept2[rising]], DISCOUNT)
         words = chunk.of[0][~chunk.is_start]
-        pairs, triples = trie.score(chunk.context_of(2), chunk.last_of(2), unigram, chunk.context_of(3), chunk.last_of(3))
+        pairs, triples = trie.score(before, word, unigram, context, inner, kept[1], kept[2])
         at, deep = chunk.of[1][~chunk.is_start], chunk.of[2][~chunk.is_start]
         scores = pairs[at]
         scores[deep >= 0] = triples[deep[deep >= 0]]
@@ -317,6 +339,14 @@ def _scored(n_tokens: int, n_words: int):
     return run
 
 
+def _sorted_places(values: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Distinct values, rising, and the place of each."""
+    rising, number = _numbered(values.astype(np.uint64))
+    at = np.empty(len(values), np.int64)
+    at[number] = np.arange(len(values))
+    return rising.astype(np.int64), at
+
+
 def score_documents(docs: DataFrame, trains: Column) -> DataFrame:
     """``doc_id, n_tokens, n_known, train_tokens, base_score, score`` of every whole text.
 
@@ -326,10 +356,12 @@ def score_documents(docs: DataFrame, trains: Column) -> DataFrame:
     chunks, _ = stage(picked.mapInArrow(_chunked(CHUNK), _CHUNKS), "chunks")
     n_tokens = int(chunks.agg(F.coalesce(F.sum("n_train"), F.lit(0))).first()[0])
     shards = rows_per_part(n_tokens, SHARD_TOKENS)
-    asks = chunks.mapInArrow(_first_asks(shards), _ASKS)
-    first, _ = stage(asks.groupBy("shard").applyInArrow(_answered(1), _SAYS), "counts")
+    first, _ = stage(chunks.mapInArrow(_first_asks(shards), _ASKS).groupBy("shard", "n").applyInArrow(_answered(1), _SAYS), "counts")
+    release(docs.sparkSession)  # the questions are the largest shuffle by far
     asks = chunks.groupBy("chunk").cogroup(first.groupBy("chunk")).applyInArrow(_second_asks(shards), _ASKS)
-    second, _ = stage(asks.groupBy("shard").applyInArrow(_answered(2), _SAYS), "contexts")
+    second, _ = stage(asks.groupBy("shard", "n").applyInArrow(_answered(2), _SAYS), "contexts")
+    del asks
+    release(docs.sparkSession)
     n_words = int(second.agg(F.coalesce(F.sum("owned"), F.lit(0))).first()[0])
     said = first.unionByName(second).groupBy("chunk")
     scored = chunks.groupBy("chunk").cogroup(said).applyInArrow(_scored(n_tokens, n_words), "doc_id long, n_tokens long, n_known long, base_score double, score double")

@@ -121,22 +121,30 @@ class NgramTrie:
     def _value(self, name: str, at: np.ndarray) -> np.ndarray:
         return self.arrays[f"{name}.code"][at] * -_STEP
 
-    def score(self, before: np.ndarray, word: np.ndarray, unigram: np.ndarray, context: np.ndarray, inner: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    def score(
+        self, before: np.ndarray, word: np.ndarray, unigram: np.ndarray, context: np.ndarray, inner: np.ndarray,
+        pairs_kept: np.ndarray | None = None, triples_kept: np.ndarray | None = None,
+    ) -> tuple[np.ndarray, np.ndarray]:
         """log10 probabilities of the last words of pairs and of triples.
 
         ``before`` and ``word``: n-gram words of each pair; ``unigram``: log10 probability of each word without context;
-        ``context`` and ``inner``: which pairs are the first two and the last two words of each triple.
+        ``context`` and ``inner``: which pairs are the first two and the last two words of each triple.  ``pairs_kept``
+        and ``triples_kept`` are false for n-grams known not to be in the trie, which are not searched for.
         """
-        place = self.words2.find(before * self.n_words + word)
+        asked = np.arange(len(before)) if pairs_kept is None else np.flatnonzero(pairs_kept)
+        place = np.full(len(before), -1, np.int64)
+        place[asked] = self.words2.find(before[asked] * self.n_words + word[asked])
         two = self._value("backoff1", before) + unigram[word]
-        hit = place >= 0
-        two[hit] = self._value("prob2", place[hit])
+        known = asked[place[asked] >= 0]
+        two[known] = self._value("prob2", place[known])
         rank = np.full(len(place), -1, np.int64)
-        rank[hit] = place[hit] - self.begin2.access(np.arange(self.n_words))[before[hit]]
+        rank[known] = place[known] - self.begin2.access(np.arange(self.n_words))[before[known]]
         three = two[inner]
-        deep = np.flatnonzero(hit[context])
+        deep = np.flatnonzero(place[context] >= 0)
         three[deep] += self._value("backoff2", place[context[deep]])
-        deep = deep[hit[inner[deep]]]
+        deep = deep[rank[inner[deep]] >= 0]
+        if triples_kept is not None:
+            deep = deep[triples_kept[deep]]
         triple = self.words3.find(place[context[deep]] * self.span3 + rank[inner[deep]])
         hit = triple >= 0
         three[deep[hit]] = self._value("prob3", triple[hit])
