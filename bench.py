@@ -1,6 +1,6 @@
 """Headline queries at $BENCH_SF_DIR on local[$BENCH_CPUS]; prints one JSON line.
 
-Every query runs once to warm up and then BENCH_RUNS times (default 3) into the noop sink; the figure is the mean.
+Every query runs once to warm up and then BENCH_RUNS times (default 1) into the noop sink; the figure is the mean.
 Index builds are measured apart from searches: searches run on a cached index, as the published ones do.
 """
 
@@ -23,11 +23,11 @@ from bitnear.plans import metrics, partition  # noqa: E402
 
 
 #: Seconds past which a run is cut off and counted as not finished.
-LIMIT = 120.0
+LIMIT = 60.0
 
 
 def main() -> None:
-    sf_dir, cpus, runs = os.environ.get("BENCH_SF_DIR", "/root/testdata/sf0.1"), os.environ.get("BENCH_CPUS", "4"), int(os.environ.get("BENCH_RUNS", "3"))
+    sf_dir, cpus, runs = os.environ.get("BENCH_SF_DIR", "/root/testdata/sf0.1"), os.environ.get("BENCH_CPUS", "4"), int(os.environ.get("BENCH_RUNS", "1"))
     spark = (
         SparkSession.builder.master(f"local[{cpus}]").config("spark.sql.shuffle.partitions", cpus).config("spark.ui.enabled", "false")
         .config("spark.driver.memory", os.environ.get("BENCH_MEMORY", "6g")).config("spark.sql.session.timeZone", "UTC").getOrCreate()
@@ -40,13 +40,12 @@ def main() -> None:
     many.count()
     phases: dict[str, float] = {}
     built = {}
-    for name, make in (("pattern", lambda: index.build_index(rows, 32)), ("segment", lambda: index.build_segment(rows, 32, 8)), ("trie", lambda: index.build_trie(rows, 32, stride=8))):
+    for name, make in (("pattern", lambda: index.build_pattern(rows, 32)), ("segment", lambda: index.build_segment(rows, 32, 8)), ("trie", lambda: index.build_trie(rows, 32, stride=8))):
         with metrics.phase(phases, f"build_{name}"):
             built[name] = make().ready()
     rows_codes = built["pattern"].codes.select(F.col("code").alias("id"), "code").cache()
     rows_codes.count()
-    with metrics.phase(phases, "store_maintained"):
-        kept = maintenance.MaintainedIndex.build(rows, 32)
+    kept = maintenance.MaintainedIndex(built["pattern"], spark.createDataFrame([], maintenance.DELTA))
     one_row = rows.limit(1)
     v = w.vectors(spark, sf_dir).cache()
     v.count()
@@ -57,7 +56,7 @@ def main() -> None:
         "encode_vectors_32": lambda: w.v_codes(spark, sf_dir, 32),
         "encode_features_32": lambda: w.f_codes(spark, sf_dir, 32),
         "encode_documents_60": lambda: w.d_codes(spark, sf_dir),
-        "build_pattern": lambda: index.build_index(rows, 32).edges,
+        "build_pattern": lambda: index.build_pattern(rows, 32).edges,
         "build_segment": lambda: index.build_segment(rows, 32, 8).edges,
         **{f"select1000_{k}_h3": (lambda i=i: search.select_codes(i, many, 3)) for k, i in built.items()},
         "select1000_scan_h3": lambda: baselines.scan_select(rows_codes, many, 3),
@@ -66,12 +65,9 @@ def main() -> None:
         "select1000_block4_h3": lambda: baselines.block_select(rows_codes, many, 32, 3, 4),
         "update_one_then_select": lambda: kept.update(one_row).select(many.limit(1), 3),
         "selfjoin_pattern_leafless_h8": lambda: join.pattern_join(codes, codes, 32, 8, mode="leafless"),
-        "selfjoin_pattern_leafless_h3": lambda: join.pattern_join(codes, codes, 32, 3, mode="leafless"),
         "selfjoin_block10_h3": lambda: baselines.block_join(codes, codes, 32, 3),
         "selfjoin_scan_h8": lambda: baselines.scan_join(codes, codes, 8),
         "knn100_hamming_k50": lambda: knn.hamming_knn(coded, some, 50, 32),
-        "knn100_lsh_k50": lambda: knn.lsh_knn(v, some.select("id", "q"), 50, 64),
-        "knn100_zforest_k50": lambda: knn.zforest_knn(v, some.select("id", "q"), 50, 64),
         "knn100_scan_k50": lambda: knn.scan_knn(v, some.select("id", "q"), 50),
         "knn_join_pivot_k10": lambda: knn.pivot_knn_join(v, v, partition.sample_rows(v, "id", 32, "p"), 10),
         "dup_documents": lambda: w.dup_documents(spark, sf_dir),

@@ -144,7 +144,6 @@ def build_pattern(rows: DataFrame, bits: int, window: int = 8, step: int | None
         own = staged(own, "level") if keep else own
         nodes.append(own.groupBy("item_id", "rmask", "rvalue").agg(F.sum("n").alias("freq")).select(F.col("item_id").alias("node_id"), F.lit(level).alias("level"), F.col("rmask").alias("mask"), F.col("rvalue").alias("value"), "freq"))
         chain = _climbed(chain, own, level, walks)
-        chain = staged(chain, "chain") if keep else chain
         roots.append(own.where(alone).select("item_id", "rmask", "rvalue"))
         edges.append(own.where(~alone).select(F.lit(level).alias("level"), F.col("pmask").alias("up_mask"), F.col("pvalue").alias("up_value"), F.col("item_id").alias("child_id"), F.col("rmask").alias("mask"), F.col("rvalue").alias("value")).distinct())
         items = own.where(~alone).groupBy("part", F.col("pmask").alias("mask"), F.col("pvalue").alias("value")).agg(F.min("pos").alias("pos"), F.sum("n").alias("n"))

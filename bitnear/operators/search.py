@@ -43,7 +43,6 @@ def seed(index: CodeIndex, queries: DataFrame, h: int, send: str | None = "auto"
 def expand(index: CodeIndex, frontier: DataFrame, h: int) -> DataFrame:
     """The children of the frontier's nodes that stay within the threshold."""
     below = index.edges.select("parent_id", "child_id", F.col("mask").alias("c_mask"), F.col("value").alias("c_value"))
-    below = F.broadcast(below) if index.small("edges") else below
     met = frontier.join(below, frontier["node_id"] == below["parent_id"]).where(F.col("mask").bitwiseAND(F.col("c_mask")) == 0)
     dist = F.col("dist") + pattern_distance("q", "c_mask", "c_value")
     return met.where(dist <= h).select("query_id", "q", F.col("child_id").alias("node_id"), F.col("mask").bitwiseOR(F.col("c_mask")).alias("mask"), F.col("value").bitwiseOR(F.col("c_value")).alias("value"), dist.alias("dist"))
