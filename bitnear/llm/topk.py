@@ -46,8 +46,8 @@ _LEAST, _LEAST_WIDE = np.iinfo(np.int64).min, -(1 << 126)
 _FRAGMENT = "block long, node int, ids binary, parts binary"
 
 
-def _fragments(nodes: int):
-    """Blocks of rows (vec_id, array of integers), one fragment per node."""
+def _fragments(nodes: int, kind: str):
+    """Blocks of rows (vec_id, array of integers), one fragment per node, in numbers of ``kind``."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         from pyspark import TaskContext
@@ -60,7 +60,7 @@ def _fragments(nodes: int):
             full = np.zeros((len(rows), width), "<i8")
             for k, row in enumerate(rows):
                 full[k, : len(row)] = row
-            parts = [np.ascontiguousarray(full[:, node::nodes]).tobytes() for node in range(nodes)]
+            parts = [full[:, node::nodes].astype(kind).tobytes() for node in range(nodes)]
             out = [[serial] * nodes, list(range(nodes)), [ids.tobytes()] * nodes, parts]
             yield pa.RecordBatch.from_arrays([pa.array(v, t) for v, t in zip(out, (pa.int64(), pa.int32(), pa.binary(), pa.binary()), strict=True)], ["block", "node", "ids", "parts"])
             serial += 1
@@ -68,25 +68,27 @@ def _fragments(nodes: int):
     return run
 
 
-def _partials(q_ids: bytes, q_parts: bytes, ids: bytes, parts: bytes, wide: bool) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+def _partials(q_ids: bytes, q_parts: bytes, ids: bytes, parts: bytes, kind: str, wide: bool) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     """Query ids, row ids and their exact integer partial scores; Python's integers where ``wide``."""
     a, b = np.frombuffer(q_ids, "<i8"), np.frombuffer(ids, "<i8")
-    x, y = np.frombuffer(q_parts, "<i8").reshape(len(a), -1), np.frombuffer(parts, "<i8").reshape(len(b), -1)
+    x, y = np.frombuffer(q_parts, kind).reshape(len(a), -1), np.frombuffer(parts, kind).reshape(len(b), -1)
     width = min(x.shape[1], y.shape[1])
     x, y = x[:, :width], y[:, :width]
-    if width and float(np.abs(x).max()) * float(np.abs(y).max()) * width < 2.0**53:  # doubles hold every sum exactly
-        part = (x.astype(np.float64) @ y.astype(np.float64).T).astype(np.int64)
+    most = max(map(abs, (int(x.min()), int(x.max())))) * max(map(abs, (int(y.min()), int(y.max())))) * width if width else 1 << 53
+    if most < 1 << 53:  # doubles hold every sum exactly; below 2^24 floats do
+        real = np.float32 if most < 1 << 24 else np.float64
+        part = (x.astype(real) @ y.astype(real).T).astype(np.int64)
         return a, b, part.astype(object) if wide else part
     if wide:
         return a, b, x.astype(object) @ y.astype(object).T if width else np.zeros((len(a), len(b)), np.int64).astype(object)
-    return a, b, x @ y.T
+    return a, b, x.astype(np.int64) @ y.astype(np.int64).T
 
 
 def _column(values: np.ndarray, wide: bool) -> pa.Array:
     return pa.array([Decimal(v) for v in values.tolist()], pa.decimal128(38, 0)) if wide else pa.array(values.astype(np.int64))
 
 
-def _local_tops(depth: int, wide: bool):
+def _local_tops(depth: int, kind: str, wide: bool):
     """Phase 1: per node and query block, the highest partial scores over all row blocks of the task."""
 
     least = _LEAST_WIDE if wide else _LEAST
@@ -107,7 +109,7 @@ def _local_tops(depth: int, wide: bool):
                     if best:
                         yield give()
                     key = (row["q_block"], row["node"])
-                q, ids, part = _partials(row["q_ids"], row["q_parts"], row["ids"], row["parts"], wide)
+                q, ids, part = _partials(row["q_ids"], row["q_parts"], row["ids"], row["parts"], kind, wide)
                 part = np.where(q[:, None] == ids[None, :], least, part)
                 ids = np.broadcast_to(ids[None, :], part.shape)
                 if part.shape[1] > depth:
@@ -125,13 +127,13 @@ def _local_tops(depth: int, wide: bool):
     return run
 
 
-def _above_share(nodes: int, wide: bool):
+def _above_share(nodes: int, kind: str, wide: bool):
     """Phase 2: all entries of a node whose partial score reaches the query's share of the cutoff."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for row in batch.to_pylist():
-                q, ids, part = _partials(row["q_ids"], row["q_parts"], row["ids"], row["parts"], wide)
+                q, ids, part = _partials(row["q_ids"], row["q_parts"], row["ids"], row["parts"], kind, wide)
                 cut = dict(zip(row["cut_ids"] or (), row["cuts"] or (), strict=True))
                 # no cutoff: fewer than k candidates are known, so all entries are needed
                 least = np.array([-(-int(cut[x]) // nodes) if x in cut else (_LEAST_WIDE if wide else _LEAST) for x in q.tolist()], object if wide else np.int64)
@@ -147,13 +149,13 @@ def _above_share(nodes: int, wide: bool):
     return run
 
 
-def _missing_parts(wide: bool):
+def _missing_parts(kind: str, wide: bool):
     """Phase 3: partial scores of listed pairs at one node."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for row in batch.to_pylist():
-                q, ids, part = _partials(row["q_ids"], row["q_parts"], row["ids"], row["parts"], wide)
+                q, ids, part = _partials(row["q_ids"], row["q_parts"], row["ids"], row["parts"], kind, wide)
                 q_at, at = {x: k for k, x in enumerate(q.tolist())}, {x: k for k, x in enumerate(ids.tolist())}
                 query, vec = [p["query_id"] for p in row["pairs"]], [p["vec_id"] for p in row["pairs"]]
                 found = part[[q_at[x] for x in query], [at[x] for x in vec]]
@@ -165,20 +167,24 @@ def _missing_parts(wide: bool):
 def top_k(vectors: DataFrame, queries: DataFrame, k: int, nodes: int = NODES, depth: int = DEPTH) -> DataFrame:
     """``query_id, rank, vec_id, score`` over ``(vec_id long, vec array<long>)`` rows, ids unique on either side."""
     spark = vectors.sparkSession
-    groups = max(1, int(spark.conf.get("spark.sql.shuffle.partitions")) // nodes)
     sizes = vectors.unionByName(queries.select("vec_id", "vec")).agg(F.max(F.size("vec")).alias("width"), F.max(F.array_max(F.transform("vec", lambda x: F.abs(x)))).alias("largest")).first()
     wide = 2 * nodes * (sizes["width"] or 0) * (sizes["largest"] or 0) ** 2 >= 1 << 63  # below, no sum of 2 x nodes scores leaves long
     number = "decimal(38,0)" if wide else "long"
-    rows, _ = stage(vectors.select("vec_id", "vec").mapInArrow(_fragments(nodes), _FRAGMENT), "row-fragments")
-    asked, _ = stage(queries.select("vec_id", "vec").mapInArrow(_fragments(nodes), _FRAGMENT).toDF("q_block", "node", "q_ids", "q_parts"), "query-fragments")
+    kind = "<i2" if (sizes["largest"] or 0) < 1 << 15 else "<i8"
+    rows, _ = stage(vectors.select("vec_id", "vec").mapInArrow(_fragments(nodes, kind), _FRAGMENT), "row-fragments")
+    asked, _ = stage(queries.select("vec_id", "vec").mapInArrow(_fragments(nodes, kind), _FRAGMENT).toDF("q_block", "node", "q_ids", "q_parts"), "query-fragments")
     blocks = asked.select("q_block").distinct()
-    to_query = F.broadcast(blocks) if blocks.count() <= 4096 else blocks
+    n_blocks = blocks.count()
+    to_query = F.broadcast(blocks) if n_blocks <= 4096 else blocks
+    # as many cells as partitions: queries are copied, and tops reported, once a group
+    groups = max(1, -(-int(spark.conf.get("spark.sql.shuffle.partitions")) // (nodes * max(1, n_blocks))))
     spread = rows.withColumn("group", F.pmod(F.xxhash64("block"), F.lit(groups)).cast("int")).crossJoin(to_query)  # blocks, a bounded number of rows each
-    sent = asked.withColumn("group", F.explode(F.sequence(F.lit(0), F.lit(groups - 1))))
+    # merged, never sent whole: Spark takes the exploded blocks for as small as the file they are read from
+    sent = asked.withColumn("group", F.explode(F.sequence(F.lit(0), F.lit(groups - 1)))).hint("merge")
     grid = spread.join(sent, ["q_block", "node", "group"])
 
     picked = ["q_block", "node", "block", "ids", "parts", "q_ids", "q_parts"]
-    tops = grid.select(*picked).sortWithinPartitions("q_block", "node").mapInArrow(_local_tops(depth, wide), f"node int, query_id long, vec_id long, partial {number}")
+    tops = grid.select(*picked).sortWithinPartitions("q_block", "node").mapInArrow(_local_tops(depth, kind, wide), f"node int, query_id long, vec_id long, partial {number}")
     by_node = Window.partitionBy("node", "query_id").orderBy(F.desc("partial"), "vec_id")
     first = tops.withColumn("nth", F.row_number().over(by_node)).where(F.col("nth") <= depth).select("query_id", "vec_id").distinct()
     left = queries.select(F.col("vec_id").alias("query_id"), F.col("vec").alias("q_vec"))
@@ -198,18 +204,18 @@ def top_k(vectors: DataFrame, queries: DataFrame, k: int, nodes: int = NODES, de
     placed = asked.where("node = 0").select("q_block", "q_ids").mapInArrow(ids_of, "q_block long, query_id long")
     cuts = placed.join(cutoff, "query_id").groupBy("q_block").agg(F.collect_list("query_id").alias("cut_ids"), F.collect_list("cutoff").alias("cuts"))  # at most BLOCK
     asked_again = asked.join(cuts, "q_block", "left")
-    sent = asked_again.withColumn("group", F.explode(F.sequence(F.lit(0), F.lit(groups - 1))))
-    entries = spread.join(sent, ["q_block", "node", "group"]).select(*picked, "cut_ids", "cuts").mapInArrow(_above_share(nodes, wide), f"node int, q_block long, block long, query_id long, vec_id long, partial {number}")
-    joined = entries.groupBy("query_id", "vec_id").agg(F.sum("partial").cast(number).alias("known"), F.collect_set("node").alias("nodes"), F.first("q_block").alias("q_block"), F.first("block").alias("block"))
+    sent = asked_again.withColumn("group", F.explode(F.sequence(F.lit(0), F.lit(groups - 1)))).hint("merge")
+    entries = spread.join(sent, ["q_block", "node", "group"]).select(*picked, "cut_ids", "cuts").mapInArrow(_above_share(nodes, kind, wide), f"node int, q_block long, block long, query_id long, vec_id long, partial {number}")
+    joined = entries.groupBy("query_id", "vec_id").agg(F.sum("partial").cast(number).alias("known"), F.bit_or(F.expr("shiftleft(1L, node)")).alias("nodes"), F.min("q_block").alias("q_block"), F.min("block").alias("block"))
     joined = joined.join(cutoff, "query_id", "left")
     below = F.col("cutoff") - 1
     share = below - F.pmod(below, F.lit(nodes))  # the most that a node which didn't report can hold, times the nodes
-    open_to = F.col("cutoff").isNull() | (nodes * F.col("known") + (nodes - F.size("nodes")) * share >= nodes * F.col("cutoff"))
+    open_to = F.col("cutoff").isNull() | (nodes * F.col("known") + (nodes - F.bit_count("nodes")) * share >= nodes * F.col("cutoff"))
     kept, _ = stage(joined.where(open_to).drop("cutoff"), "candidates")
-    wanted = kept.select("q_block", "block", "query_id", "vec_id", F.explode(F.array_except(F.array(*[F.lit(x) for x in range(nodes)]), "nodes")).alias("node"))
+    wanted = kept.select("q_block", "block", "query_id", "vec_id", F.explode(F.filter(F.array(*[F.lit(x) for x in range(nodes)]), lambda x: F.getbit("nodes", x) == 0)).alias("node"))
     pairs = wanted.groupBy("q_block", "block", "node").agg(F.collect_list(F.struct("query_id", "vec_id")).alias("pairs"))  # at most BLOCK x BLOCK
     lookups = pairs.join(rows, ["block", "node"]).join(asked, ["q_block", "node"]).select("q_block", "node", "ids", "parts", "q_ids", "q_parts", "pairs")
-    found = lookups.mapInArrow(_missing_parts(wide), f"query_id long, vec_id long, partial {number}")
+    found = lookups.mapInArrow(_missing_parts(kind, wide), f"query_id long, vec_id long, partial {number}")
     sums = kept.select("query_id", "vec_id", F.col("known").alias("partial")).unionByName(found).groupBy("query_id", "vec_id").agg(F.sum("partial").cast(number).alias("score"))
     ranked = sums.withColumn("rank", F.row_number().over(best)).where(F.col("rank") <= k)
     bound = (1 << 63) - 1

@@ -150,3 +150,17 @@ def test_code_lengths_are_those_of_a_plain_coder():
     for order, least in ((3, 2), (2, 1), (0, 1)):
         trees = langid.ContextTrees(samples, order=order, least_seen=least)
         assert trees.code_lengths([t.encode().lower() for t in texts]) == pytest.approx(brute_bits(samples, order, least, texts), rel=1e-4)
+
+
+def test_top_k_sends_no_exploded_blocks(spark, monkeypatch):
+    plans, kept = [], topk.stage
+
+    def recorded(df, tag):
+        plans.append(df._jdf.queryExecution().executedPlan().toString())
+        return kept(df, tag)
+
+    monkeypatch.setattr(topk, "stage", recorded)
+    rows = [(i, [float(i % 7), float(i % 5)]) for i in range(120)]
+    topk.top_five(spark.createDataFrame(rows, "vec_id long, embedding array<double>"))
+    assert sum("group#" in p for p in plans) == 2
+    assert not any("BroadcastHashJoin [q_block" in line and "group#" in line for p in plans for line in p.splitlines())
