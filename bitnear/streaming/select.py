@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from collections.abc import Callable
 
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from bitnear.functions.codes import hamming, lit
@@ -49,17 +49,20 @@ def first_of_code(stream: DataFrame, late: str = "1 hour") -> DataFrame:
 def near_in_time(left: DataFrame, right: DataFrame, bits: int, h: int, seconds: int) -> DataFrame:
     """``left_id, right_id, dist`` of rows within ``h`` bits and ``seconds`` of each other; batch, or two streams.
 
-    Equality on blocks of the code and a time bound carry the join; the distance is what is left to check.
+    Equality on blocks of the code and on slots of ``seconds`` (a row meets its own slot and the two beside it) carries the
+    join; the time bound and the distance are what is left to check.
     """
     masks = table_masks(bits, h + 1, h)
     keys = F.array(*[F.struct(F.lit(k).alias("table_no"), F.col("code").bitwiseAND(lit(m)).alias("key")) for k, m in enumerate(masks)])
 
-    def keyed(df: DataFrame, side: str) -> DataFrame:
-        return df.select(F.col("event_id").alias(f"{side}_id"), F.col("at").alias(f"{side}_at"), F.col("code").alias(f"{side}_code"), F.explode(keys).alias("t")).select(f"{side}_id", f"{side}_at", f"{side}_code", F.col("t.table_no").alias(f"{side}_no"), F.col("t.key").alias(f"{side}_key"))
+    slot = F.floor(F.unix_micros("at") / F.lit(1_000_000 * max(1, seconds))).cast("long")
 
-    a, b = keyed(left, "left"), keyed(right, "right")
+    def keyed(df: DataFrame, side: str, slots: Column) -> DataFrame:
+        return df.withColumn("slot", slots).select(F.col("event_id").alias(f"{side}_id"), F.col("at").alias(f"{side}_at"), F.col("code").alias(f"{side}_code"), F.col("slot").alias(f"{side}_slot"), F.explode(keys).alias("t")).select(f"{side}_id", f"{side}_at", f"{side}_code", f"{side}_slot", F.col("t.table_no").alias(f"{side}_no"), F.col("t.key").alias(f"{side}_key"))
+
+    a, b = keyed(left, "left", slot), keyed(right, "right", F.explode(F.sequence(slot - 1, slot + 1)))
     span = F.expr(f"INTERVAL {seconds} SECONDS")
-    met = a.join(b, (F.col("left_no") == F.col("right_no")) & (F.col("left_key") == F.col("right_key")) & (F.col("right_at") >= F.col("left_at") - span) & (F.col("right_at") <= F.col("left_at") + span))
+    met = a.join(b, (F.col("left_slot") == F.col("right_slot")) & (F.col("left_no") == F.col("right_no")) & (F.col("left_key") == F.col("right_key")) & (F.col("right_at") >= F.col("left_at") - span) & (F.col("right_at") <= F.col("left_at") + span))
     first = F.coalesce(*[F.when(F.col("left_code").bitwiseXOR(F.col("right_code")).bitwiseAND(lit(m)) == 0, F.lit(k)) for k, m in enumerate(masks)])
     near = hamming("left_code", "right_code")
     return met.where((near <= h) & (F.col("left_no") == first) & (F.col("left_id") != F.col("right_id"))).select("left_id", "right_id", near.alias("dist"))
