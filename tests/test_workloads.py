@@ -38,3 +38,18 @@ def test_topics_use_all_documents(spark, tmp_path, monkeypatch):
     monkeypatch.setattr(clustering.LDA, "fit", recorded)
     assert workloads.encode_topics(spark, str(tmp_path)).count() == 30
     assert made == [(250, 10, 1.0)]
+
+
+def test_feature_answers_are_counted_without_rows(spark, tmp_path):
+    rows = [(i // 4, i % 4, float(i % 3), 1000.0 * (i % 5), 0.01 * (i % 7), 0.02) for i in range(400)]
+    spark.createDataFrame(rows, "l_orderkey long, l_linenumber int, l_quantity double, l_extendedprice double, l_discount double, l_tax double").write.parquet(f"{tmp_path}/lineitem.parquet")
+    codes = [(r["id"], r["code"]) for r in workloads.f_codes(spark, str(tmp_path)).collect()]
+    expected = {}
+    for q, a in codes:
+        for _, b in codes if q % 50 == 0 else ():
+            if (d := (a ^ b).bit_count()) <= 1:
+                expected[q, d] = expected.get((q, d), 0) + 1
+    found = workloads.select_features_pattern(spark, str(tmp_path))
+    assert {(r["query_id"], r["dist"]): r["n"] for r in found.collect()} == expected
+    reads = [x for x in found._jdf.queryExecution().executedPlan().toString().splitlines() if "FileScan" in x and "l_extendedprice" in x]
+    assert not reads  # rows were counted by code before, and queries encoded once
