@@ -2,7 +2,10 @@
 
 import random
 
-from bitnear.operators import index, join, knn
+import numpy as np
+import pytest
+
+from bitnear.operators import index, join, knn, packed
 from bitnear.operators.packed import select_packed, walks_of
 from tests.samples import brute, rows_of, signed
 
@@ -27,3 +30,32 @@ def test_joins_and_neighbours_search_by_walks(spark, monkeypatch):
     table = spark.createDataFrame(rows, "id long, code long")
     assert rows_of(join.pattern_join(table, table, 16, 2).select("s_id", "r_id", "dist")) == brute(rows, rows, 2)
     assert calls == [2]
+
+
+@pytest.mark.parametrize("bits, size", [(9, 400), (32, 300), (64, 300), (64, 0)])
+def test_walks_built_in_arrays_are_those_of_the_index(spark, monkeypatch, bits, size):
+    monkeypatch.setattr(index, "CODES_PER_PART", 128)  # several ranges
+    rng = random.Random(bits)
+    codes = [signed(rng.getrandbits(bits)) for _ in range(size)] + ([signed((1 << bits) - 1)] * 5 if size else [])
+    rows = spark.createDataFrame([*enumerate(codes), (-1, None)], "id long, code long")
+    for own, built in [(packed.pattern_walks(rows, bits), index.build_index(rows, bits))]:
+        found = sorted((r["code"], r["n"], tuple(r["masks"])) for r in own.rows.collect())
+        assert [(c, m) for c, _, m in found] == sorted((r["code"], tuple(r["masks"])) for r in walks_of(built).rows.collect())
+        assert [(c, n) for c, n, _ in found] == sorted((c, codes.count(c)) for c in set(codes))
+        assert own.rows.select("part").distinct().count() <= own.shares
+        asked = spark.createDataFrame(list(enumerate(codes))[::37], "query_id long, code long")
+        same = [rows_of(select_packed(w, asked, bits // 4).select("query_id", "code", "dist")) for w in (own, walks_of(built))]
+        assert same[0] == same[1] and (same[0] or not size)
+
+
+@pytest.mark.parametrize("few", [0, 8, 10**9])
+def test_descent_by_whole_levels_and_by_nodes(monkeypatch, few):
+    monkeypatch.setattr(packed, "FEW", few)
+    rng = np.random.default_rng(4)
+    codes = np.unique(rng.integers(0, 1 << 20, 3000, dtype=np.uint64))
+    order, levels = packed._tree(codes, packed.pattern_masks(codes, 20, 8, 3)[0])
+    asked = codes[::50] ^ np.uint64(5)
+    for h in (0, 2, 6, 20):
+        who, at, dist = packed._descended(levels, asked, h)
+        near = np.bitwise_count(asked[:, None] ^ codes[None, :])
+        assert sorted(zip(who, order[at], dist)) == [(q, c, near[q, c]) for q, c in zip(*np.nonzero(near <= h))]
