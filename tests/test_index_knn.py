@@ -46,7 +46,7 @@ def test_batched_codes_equal_those_of_the_scan(spark):
         assert same[0] == same[1]
 
 
-@pytest.mark.parametrize("walks", [lambda c: packed.pattern_walks(c, 63)])
+@pytest.mark.parametrize("walks", [lambda c: packed.pattern_walks(c, 63), lambda c: packed.segment_walks(c, 63, 8)])
 def test_search_of_walks_without_an_index(spark, monkeypatch, walks):
     monkeypatch.setattr(index, "CODES_PER_PART", 100)  # several ranges
     monkeypatch.setattr(knn, "HOT_ROWS", 40)

@@ -38,7 +38,8 @@ def test_walks_built_in_arrays_are_those_of_the_index(spark, monkeypatch, bits,
     rng = random.Random(bits)
     codes = [signed(rng.getrandbits(bits)) for _ in range(size)] + ([signed((1 << bits) - 1)] * 5 if size else [])
     rows = spark.createDataFrame([*enumerate(codes), (-1, None)], "id long, code long")
-    for own, built in [(packed.pattern_walks(rows, bits), index.build_index(rows, bits))]:
+    pairs = (packed.pattern_walks(rows, bits), index.build_index(rows, bits)), (packed.segment_walks(rows, bits, 8), index.build_segment(rows, bits, 8))
+    for own, built in pairs:
         found = sorted((r["code"], r["n"], tuple(r["masks"])) for r in own.rows.collect())
         assert [(c, m) for c, _, m in found] == sorted((r["code"], tuple(r["masks"])) for r in walks_of(built).rows.collect())
         assert [(c, n) for c, n, _ in found] == sorted((c, codes.count(c)) for c in set(codes))
