@@ -53,3 +53,12 @@ def test_features_beyond_a_long_are_exact(spark):
     found = [r["code"] for r in encoders.encode_features_batched(table, {"x": 1.0, "y": 1.0}, 8).collect()]
     q = [[int((v - 0.5) * encoders.QUANTUM + 0.5) for v in r] for r in table.collect()]
     assert found == [sum((sum(a * b for a, b in zip(r, p)) > 0) << (7 - k) for k, p in enumerate(w)) for r in q]
+
+
+def test_streams_give_the_pairs_of_batches(spark, tmp_path):
+    rows, events = drawn(spark, random.Random(11), 60, lambda rng: rng.choice([5, 4, None, rng.randrange(256)]))
+    events.write.parquet(str(tmp_path / "events"))
+    stream = spark.readStream.schema(events.schema).parquet(str(tmp_path / "events"))
+    met = near_in_time(stream, stream, 8, 2, 600).writeStream.format("memory").queryName("near_streams").trigger(availableNow=True).start()
+    met.awaitTermination(120)
+    assert sorted(map(tuple, spark.table("near_streams").collect())) == pairs(rows, rows, 2, 600)
